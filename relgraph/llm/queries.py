@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import substring_dedup, suffix_dedup
+from . import bpe_replay, substring_dedup, suffix_dedup, token_counts
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -34,3 +34,17 @@ def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("op4_suffix_dedup")
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.digest(suffix_dedup.remove_repeated_strings(table(spark, sf_dir, "documents"), 200))
+
+
+@register("op6_byte_bpe")
+def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from relgraph import _tokenizer_assets as tokenizers
+
+    return bpe_replay.digest(table(spark, sf_dir, "documents"), tokenizers.path("byte_bpe_multi_50k.tiktoken"), tokenizers.PATTERN)
+
+
+@register("op10_token_counts")
+def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from relgraph import _tokenizer_assets as tokenizers
+
+    return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizers.path("piece_bpe_32k.model"))
