@@ -50,10 +50,11 @@ def layout(docs: DataFrame, text: str, chunk_bytes: tuple[int, int] = CHUNK_BYTE
     return Layout(int(total // size + 1), int(total // BUCKET_BYTES + 1))
 
 
-def chunked(docs: DataFrame, doc_id: str, text: str, plan: Layout) -> DataFrame:
-    """(chunk, doc_id, tie, text): the one exchange of the text.  ``tie`` orders rows that share an id."""
+def chunked(docs: DataFrame, doc_id: str, text: str, plan: Layout, carry: tuple[str, ...] = ()) -> DataFrame:
+    """(chunk, doc_id, tie, text, carry): the one exchange of the text.  ``tie`` orders rows that share an id."""
+    more = [F.struct(*[F.col(c) for c in carry]).alias("carry")] if carry else []
     return docs.select(
-        F.pmod(F.xxhash64(F.col(doc_id)), F.lit(plan.chunks)).alias("chunk"), F.col(doc_id).cast("long").alias("doc_id"), F.xxhash64(F.col(text)).alias("tie"), F.col(text).alias("text")
+        F.pmod(F.xxhash64(F.col(doc_id)), F.lit(plan.chunks)).alias("chunk"), F.col(doc_id).cast("long").alias("doc_id"), F.xxhash64(F.col(text), *more).alias("tie"), F.col(text).alias("text"), *more
     ).repartition("chunk")
 
 
@@ -67,6 +68,7 @@ class Chunk:
     texts: pa.Array
     buf: np.ndarray
     off: np.ndarray
+    carry: pa.Array | None = None
 
     @classmethod
     def of(cls, table: pa.Table) -> Chunk:
@@ -75,7 +77,8 @@ class Chunk:
         order = pa.array(np.lexsort((table["tie"].to_numpy(), plain)))
         texts = table["text"].combine_chunks().take(order)
         buf, off = flat(texts)
-        return cls(table["chunk"][0].as_py(), ids.take(order), plain[order.to_numpy()], texts, buf[off[0] : off[-1]], off - off[0])
+        carry = table["carry"].combine_chunks().take(order) if "carry" in table.column_names else None
+        return cls(table["chunk"][0].as_py(), ids.take(order), plain[order.to_numpy()], texts, buf[off[0] : off[-1]], off - off[0], carry)
 
 
 def per_chunk(text: DataFrame, answers: DataFrame | None, work: Callable[[Chunk, dict[int, pa.Table]], Iterator[pa.Table] | pa.Table], schema: str) -> DataFrame:

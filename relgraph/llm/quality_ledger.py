@@ -15,8 +15,10 @@ table gives an empty ledger; other columns of the input are dropped, so none can
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -76,16 +78,24 @@ def measure(slab: Slab) -> dict[str, np.ndarray]:
     return out
 
 
-def measurements(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    plain = docs.select(docs[doc_id].alias("doc_id"), docs[text].alias("text"))
+MEASURED = T.StructType([T.StructField(k, T.LongType()) for k in MEASURES])
+
+
+def measured(docs: DataFrame, text: str = "text", out: str = "quality") -> DataFrame:
+    """The rows of ``docs`` with a struct of measurements as a last column ``out``."""
+    if out in docs.columns:
+        raise ValueError(f"there is a column {out!r} already")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for slab in slabs(batch.column(1)):
+            at = batch.schema.get_field_index(text)
+            for slab in slabs(batch.column(at)):
                 m = measure(slab)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(slab.first_row, len(slab)), *[pa.array(m[k].astype(np.int64)) for k in MEASURES]], ["doc_id", *MEASURES])
+                found = pa.StructArray.from_arrays([pa.array(m[k].astype(np.int64)) for k in MEASURES], list(MEASURES))
+                part = batch.slice(slab.first_row, len(slab))
+                yield pa.RecordBatch.from_arrays([*part.columns, found], [*part.schema.names, out])
 
-    return plain.mapInArrow(work, T.StructType([plain.schema["doc_id"], *[T.StructField(k, T.LongType()) for k in MEASURES]]))
+    return docs.mapInArrow(work, T.StructType([*docs.schema.fields, T.StructField(out, MEASURED)]))
 
 
 @dataclass(frozen=True)
@@ -128,13 +138,16 @@ POLICIES = {
 PRODUCTION = "v1"
 
 
+def failures(rules: tuple[Rule, ...] = RULES) -> Column:
+    """The mask of failed rules, from columns of measurements."""
+    bits = [F.when(F.expr(r.fails), F.lit(1 << r.bit)).otherwise(F.lit(0)).cast("long") for r in rules]
+    return reduce(Column.bitwiseOR, bits)
+
+
 def ledger(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """(doc_id, measurements, failed): ``failed`` has the bit of every failed rule."""
-    bits = [F.when(F.expr(r.fails), F.lit(1 << r.bit)).otherwise(F.lit(0)).cast("long") for r in rules]
-    mask = bits[0]
-    for b in bits[1:]:
-        mask = mask.bitwiseOR(b)
-    return measurements(docs, doc_id, text).withColumn("failed", mask)
+    plain = docs.select(docs[doc_id].alias("doc_id"), docs[text].alias("text"))
+    return measured(plain).select("doc_id", "quality.*").withColumn("failed", failures(rules))
 
 
 def bits_of(names: tuple[str, ...], rules: tuple[Rule, ...] = RULES) -> int:
@@ -151,6 +164,14 @@ def apply_policy(book: DataFrame, policy: Policy, rules: tuple[Rule, ...] = RULE
     return book.withColumn("policy", F.lit(policy.version)).withColumn("kept", ~rejects(policy, F.col("failed"), rules))
 
 
+def keep_passing(docs: DataFrame, policy: Policy, text: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """The rows of ``docs`` that pass both the base rules and the policy, with their columns unchanged."""
+    name = "quality" if "quality" not in docs.columns else "quality_" + "_".join(docs.columns)
+    inside = tuple(Rule(r.name, r.bit, re.sub(r"\bn_\w+|\bword_chars\b", lambda m: f"`{name}`.{m[0]}", r.fails)) for r in rules)
+    failed = failures(inside)
+    return measured(docs, text, name).where(~rejects(POLICIES["base"], failed, inside) & ~rejects(policy, failed, inside)).drop(name)
+
+
 def ablation(book: DataFrame, policy: Policy, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """What each rule of a policy does: documents that fail it, that nothing else rejects, and that are kept without it.
 

@@ -195,24 +195,30 @@ def cut(chunk, answers, plan, shape):
     kept = chunk.buf[~gone].tobytes()
     left = np.r_[0, np.cumsum(~gone)][chunk.off]
     texts = [kept[i:j] for i, j in zip(left[:-1], left[1:], strict=True)]
-    return pa.Table.from_arrays([chunk.ids, pa.array(np.diff(chunk.off)), pa.array(sums(gone)), pa.array(sums(begins)), pa.array(texts, pa.binary())], schema=RESULT_ARROW)
+    out = pa.Table.from_arrays([chunk.ids, pa.array(np.diff(chunk.off)), pa.array(sums(gone)), pa.array(sums(begins)), pa.array(texts, pa.binary())], schema=RESULT_ARROW)
+    if chunk.carry is None:
+        return out
+    out = out.set_column(4, "kept", pa.array([t.decode("utf-8", "ignore") for t in texts]))
+    return out.append_column("carry", chunk.carry)
 
 
-def remove_repeated_strings(docs: DataFrame, length: int = 200, doc_id: str = "doc_id", text: str = "text", seed: int = 0, cell: int = 16) -> DataFrame:
+def remove_repeated_strings(docs: DataFrame, length: int = 200, doc_id: str = "doc_id", text: str = "text", seed: int = 0, cell: int = 16, carry: tuple[str, ...] = ()) -> DataFrame:
     """Removes every byte covered by a ``length``-byte string that also starts elsewhere.
 
     (doc_id, n_bytes, n_removed, n_spans, kept): ``kept`` holds the remaining UTF-8 bytes; a span may end inside a character.
+    With ``carry``, columns of ``docs`` that come along as a struct, ``kept`` is text, without what is left of cut characters.
     """
     seed = seed or max(1, min(24, length // 2))
     cell = max(1, min(cell, (length - seed) // 2 or 1))
     shape = (length, seed, cell)
     plan = layout(docs, text)
-    source = chunked(docs, doc_id, text, plan)
+    source = chunked(docs, doc_id, text, plan, carry)
     first = answered(per_chunk(source, None, partial(ask_seeds, plan=plan, shape=shape), ASK), 1, [], elsewhere)
     second = answered(per_chunk(source, first, partial(ask_cells, plan=plan, shape=shape), ASK), 2, [np.uint64, np.uint32, np.uint8], decide_cells)
     known = first.unionByName(second)
     third = answered(per_chunk(source, known, partial(ask_suffixes, plan=plan, shape=shape), ASK), 3, [], elsewhere)
-    return per_chunk(source, known.unionByName(third), partial(cut, plan=plan, shape=shape), RESULT)
+    schema = f"{RESULT.removesuffix('binary')}string, carry {source.schema['carry'].dataType.simpleString()}" if carry else RESULT
+    return per_chunk(source, known.unionByName(third), partial(cut, plan=plan, shape=shape), schema)
 
 
 def digest(result: DataFrame) -> DataFrame:
