@@ -1 +1,3 @@
 """Imports every module that registers queries."""
+
+from .queries import costs, methods  # noqa: F401
