@@ -1,3 +1,7 @@
 """Imports every module that registers queries."""
 
-from .queries import costs, methods  # noqa: F401
+from .functions import scalars, udfs  # noqa: F401
+from .operators import corpus, relational  # noqa: F401
+from .queries import costs, methods, training  # noqa: F401
+from .sources import connectors  # noqa: F401
+from .streaming import events  # noqa: F401

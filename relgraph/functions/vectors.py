@@ -85,6 +85,6 @@ def add(a: Column, b: Column) -> Column:
 
 
 def long_form(frame, key: Sequence[str], vector: str = "h", digits: int | None = 6):
-    """(key..., dim, val): what is compared with SQL."""
+    """(key..., dim, val): what is compared with SQL; the small shift keeps exact ties from rounding both ways."""
     flat = frame.select(*key, F.posexplode(vector).alias("dim", "val"))
-    return flat.withColumn("val", F.round(F.col("val"), digits) + 0.0) if digits is not None else flat
+    return flat.withColumn("val", F.round(F.col("val") + 1e-9, digits) + 0.0) if digits is not None else flat

@@ -151,7 +151,7 @@ def layer_of(graph: HeteroGraph, model: Model, layer: int, h: dict[str, DataFram
         else:
             parts = [finish_states(s, model.hidden) for s in states]
     else:
-        parts = [relation_message(graph, model, layer, r, graph.edges[r], h[r.src], h[r.dst]) for r in mine]
+        parts = [relation_message(graph, model, layer, r, graph.edges[r], h[r.src], h.get(r.dst)) for r in mine]
     everyone = graph.nodes[type_name].select("id")
     if not parts:
         return everyone.withColumn("h", zeros(model.hidden))

@@ -59,9 +59,9 @@ def comm_volume(spark, sf):
     return measures.comm_volume(g, parts.random_nodes(g, P))
 
 
-@query("prop3", """WITH e AS (SELECT o_custkey AS s, o_orderkey AS d FROM orders), far AS (SELECT * FROM e WHERE s % 2 <> d % 2)
-SELECT (SELECT count(*) FROM far) AS cut, count(DISTINCT d) FILTER (WHERE d % 2 = 0) + count(DISTINCT s) FILTER (WHERE s % 2 = 0) AS b0, count(DISTINCT d) FILTER (WHERE d % 2 = 1) + count(DISTINCT s) FILTER (WHERE s % 2 = 1) AS b1,
- greatest(b0, b1) <= cut AS holds FROM far""")
+@query("prop3", """WITH e AS (SELECT o_custkey AS s, o_orderkey AS d FROM orders), far AS (SELECT * FROM e WHERE s % 2 <> d % 2),
+n AS (SELECT count(*) AS cut, count(DISTINCT d) FILTER (WHERE d % 2 = 0) + count(DISTINCT s) FILTER (WHERE s % 2 = 0) AS b0, count(DISTINCT d) FILTER (WHERE d % 2 = 1) + count(DISTINCT s) FILTER (WHERE s % 2 = 1) AS b1 FROM far)
+SELECT cut, b0, b1, greatest(b0, b1) <= cut AS holds FROM n""")
 def prop3(spark, sf):
     """Largest boundary against cut edges, customers and orders parted by id mod 2."""
     g = catalog.commerce(spark, sf)

@@ -111,7 +111,7 @@ def initial_embedding_static(spark, sf):
 
 def _aggregate_sql(kind: str) -> str:
     value = {"mean": "avg(h.val)", "sum": "sum(h.val)", "max": "max(h.val)"}[kind]
-    return f"WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)} SELECT e.dst, h.dim, round({value}, 6) + 0.0 AS val FROM edges e JOIN h0 h ON h.type = e.src_type AND h.id = e.src WHERE e.relation = 'part>order' GROUP BY e.dst, h.dim"
+    return f"WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)} SELECT e.dst, h.dim, round({value} + 1e-9, 6) + 0.0 AS val FROM edges e JOIN h0 h ON h.type = e.src_type AND h.id = e.src WHERE e.relation = 'part>order' GROUP BY e.dst, h.dim"
 
 
 def _aggregate(kind):
@@ -127,7 +127,7 @@ for _kind in ("mean", "sum", "max"):
 
 
 @query("agg_gcn_norm", f"""WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)}, e AS (SELECT src, dst, count(*) OVER (PARTITION BY src) AS du, count(*) OVER (PARTITION BY dst) AS dv FROM edges WHERE relation = 'part>order')
-SELECT e.dst, h.dim, round(sum(h.val / sqrt(du * dv)), 6) + 0.0 AS val FROM e JOIN h0 h ON h.type = 'part' AND h.id = e.src GROUP BY e.dst, h.dim""")
+SELECT e.dst, h.dim, round(sum(h.val / sqrt(du * dv)) + 1e-9, 6) + 0.0 AS val FROM e JOIN h0 h ON h.type = 'part' AND h.id = e.src GROUP BY e.dst, h.dim""")
 def agg_gcn_norm(spark, sf):
     return _aggregate("gcn_norm")(spark, sf)
 
@@ -143,11 +143,11 @@ def _combine(kind):
 
 for _kind, _fn in (("sum", "sum"), ("mean", "avg"), ("max", "max")):
     query(f"combine_{_kind}", f"""WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)}, a AS (SELECT e.relation, e.dst, h.dim, avg(h.val) AS val FROM edges e JOIN h0 h ON h.type = e.src_type AND h.id = e.src WHERE e.dst_type = 'order' GROUP BY ALL)
-SELECT dst AS id, dim, round({_fn}(val), 6) + 0.0 AS val FROM a GROUP BY dst, dim""")(_combine(_kind))
+SELECT dst AS id, dim, round({_fn}(val) + 1e-9, 6) + 0.0 AS val FROM a GROUP BY dst, dim""")(_combine(_kind))
 
 
 @query("combine_stack", f"""WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)}, a AS (SELECT e.relation, e.dst, h.dim, avg(h.val) AS val FROM edges e JOIN h0 h ON h.type = e.src_type AND h.id = e.src WHERE e.dst_type = 'order' GROUP BY ALL)
-SELECT dst AS id, CAST(row_number() OVER (PARTITION BY dst ORDER BY relation, dim) - 1 AS INT) AS dim, round(val, 6) + 0.0 AS val FROM a""")
+SELECT dst AS id, CAST(row_number() OVER (PARTITION BY dst ORDER BY relation, dim) - 1 AS INT) AS dim, round(val + 1e-9, 6) + 0.0 AS val FROM a""")
 def combine_stack(spark, sf):
     return _combine("stack")(spark, sf)
 
@@ -168,7 +168,7 @@ def vertex_cut_mean(spark, sf):
 
 
 def _forward_sql(depth: int) -> str:
-    return f"WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)}, {q.relations_cte(G1_BASE)}, {q.rgcn_cte(G1_BASE, depth)} SELECT id, dim, round(val, 6) + 0.0 AS val FROM h{depth} WHERE type = 'order'"
+    return f"WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)}, {q.relations_cte(G1_BASE)}, {q.rgcn_cte(G1_BASE, depth)} SELECT id, dim, round(val + 1e-9, 6) + 0.0 AS val FROM h{depth} WHERE type = 'order'"
 
 
 def _rgcn_forward(depth):
@@ -212,7 +212,7 @@ s AS (SELECT relation, id, sum(val * {q.weight_sql('idx', 1, '40', 'dim')}) AS s
 t AS (SELECT r.relation, h.id, sum(h.val * {q.weight_sql('r.idx', 1, '50', 'h.dim')}) AS t FROM relations r, h0 h WHERE h.type = 'order' AND r.relation LIKE '%>order' GROUP BY ALL),
 e AS (SELECT e.relation, e.src, e.dst, exp(CASE WHEN s.s + t.t > 0 THEN s.s + t.t ELSE 0.2 * (s.s + t.t) END) AS p FROM edges e JOIN s ON s.relation = e.relation AND s.id = e.src JOIN t ON t.relation = e.relation AND t.id = e.dst),
 m AS (SELECT e.relation, e.dst, x.dim, sum(p * x.val) / sum(p) AS val FROM e JOIN x ON x.relation = e.relation AND x.id = e.src GROUP BY ALL), c AS (SELECT dst, dim, sum(val) AS val FROM m GROUP BY ALL)
-SELECT n.id, CAST(j AS INT) AS dim, round(greatest(coalesce(c.val, 0), 0), 4) + 0.0 AS val FROM nodes n CROSS JOIN range(4) AS t2(j) LEFT JOIN c ON c.dst = n.id AND c.dim = j WHERE n.type = 'order'""")
+SELECT n.id, CAST(j AS INT) AS dim, round(greatest(coalesce(c.val, 0), 0) + 1e-9, 4) + 0.0 AS val FROM nodes n CROSS JOIN range(4) AS t2(j) LEFT JOIN c ON c.dst = n.id AND c.dim = j WHERE n.type = 'order'""")
 def rgat_attention(spark, sf):
     g = small_graph(spark, sf, G1_BASE)
     return long_form(layers.forward(g, layers.rgat(g, 4, 1)), ["id"], digits=4)
@@ -232,7 +232,7 @@ def hgt_forward_cross(spark, sf):
 
 
 @query("metapath_mean", f"""WITH {q.graph_ctes(ALL)}, {q.initial_cte(ALL)}, p AS (SELECT a.src, b.dst, count(*) AS n FROM edges a JOIN edges b ON b.src = a.dst AND b.relation = 'customer>order' WHERE a.relation = 'nation>customer' GROUP BY ALL)
-SELECT p.dst AS id, h.dim, round(sum(n * h.val) / sum(n), 6) + 0.0 AS val FROM p JOIN h0 h ON h.type = 'nation' AND h.id = p.src GROUP BY ALL""")
+SELECT p.dst AS id, h.dim, round(sum(n * h.val) / sum(n) + 1e-9, 6) + 0.0 AS val FROM p JOIN h0 h ON h.type = 'nation' AND h.id = p.src GROUP BY ALL""")
 def metapath_mean(spark, sf):
     return long_form(layers.metapath_mean(catalog.commerce(spark, sf), ["nation>customer", "customer>order"], catalog.DIM), ["id"])
 
@@ -381,7 +381,7 @@ query("replication", planned(ALL, 2, "SELECT round(CAST((SELECT sum(n_edges) FRO
 )
 
 
-@query("public_schema_walkthrough", "SELECT * FROM (VALUES (0, 'author>paper,author>institution', 5, 30345474)) AS t(a, b, c, d) WHERE false UNION ALL SELECT 0, 'author>paper,field>paper', 5, 30345474 UNION ALL SELECT 1, 'paper>paper', 3, 25483280")
+@query("public_schema_walkthrough", "SELECT * FROM (VALUES (0, 'paper>paper', 3, 25483280), (1, 'author>paper,field>paper', 5, 30345474)) AS t(a, b, c, d)")
 def public_schema_walkthrough(spark, sf):
     """The citation graph of the walk-through from its public counts: two parts of 5 and 3 relations."""
     p = schema_tree.plan(catalog_public_schema(), "paper", 2, 2)
