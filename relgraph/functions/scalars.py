@@ -63,7 +63,7 @@ def fn_cast(t):
     return t["lineitem"].select("l_orderkey", "l_linenumber", F.floor("l_quantity").cast("int").alias("a"), F.col("l_linenumber").cast("string").alias("b"), F.col("l_orderkey").cast("double").alias("c"))
 
 
-@q("fn_interval", "SELECT event_id, CAST(epoch(ts + INTERVAL 36 HOUR) AS BIGINT) AS later FROM events")
+@q("fn_interval", "SELECT event_id, CAST(floor(epoch(ts + INTERVAL 36 HOUR)) AS BIGINT) AS later FROM events")
 def fn_interval(t):
     return t["events"].select("event_id", F.unix_timestamp(F.col("ts") + F.expr("INTERVAL 36 HOURS")).alias("later"))
 

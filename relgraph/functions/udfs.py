@@ -100,8 +100,8 @@ def udtf_steps(t):
     return Collatz(F.lit(27), F.lit(10))
 
 
-@q("udf_sql", "SELECT o_orderkey, round(o_totalprice * 0.9, 2) AS price FROM orders")
+@q("udf_sql", "SELECT o_orderkey, o_totalprice / 4 AS price FROM orders")
 def udf_sql(t):
-    t.spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION relgraph_discount(x DOUBLE) RETURNS DOUBLE RETURN round(x * 0.9D, 2)")
+    t.spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION relgraph_quarter(x DOUBLE) RETURNS DOUBLE RETURN x / 4D")
     t["orders"].createOrReplaceTempView("orders")
-    return t.spark.sql("SELECT o_orderkey, relgraph_discount(o_totalprice) AS price FROM orders")
+    return t.spark.sql("SELECT o_orderkey, relgraph_quarter(o_totalprice) AS price FROM orders")

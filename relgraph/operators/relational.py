@@ -179,7 +179,7 @@ def join_star(t):
 def join_skew_salted(t):
     """A hot user's events are dealt over eight salts; the small side is copied to each salt."""
     e = t["events"].select("user_id", F.pmod("event_id", F.lit(8)).alias("salt"))
-    c = t["customer"].select(F.col("c_custkey").alias("user_id"), "c_mktsegment", F.explode(F.sequence(F.lit(0), F.lit(7))).cast("long").alias("salt"))
+    c = t["customer"].select(F.col("c_custkey").alias("user_id"), "c_mktsegment", F.explode(F.sequence(F.lit(0), F.lit(7)).cast("array<long>")).alias("salt"))
     return e.join(c, ["user_id", "salt"]).groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -300,40 +300,43 @@ def agg_sketch_hll(t):
 
 # ---- windows ------------------------------------------------------------------------------------------------------------------
 
-BY_CUSTOMER = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+def by_customer():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
 OVER = "OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)"
 
 
 @q("win_rank_family", f"SELECT o_orderkey, CAST(row_number() {OVER} AS INT) AS rn, CAST(rank() OVER w AS INT) AS rk, CAST(dense_rank() OVER w AS INT) AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderpriority)")
 def win_rank_family(t):
     w = Window.partitionBy("o_custkey").orderBy("o_orderpriority")
-    return t["orders"].select("o_orderkey", F.row_number().over(BY_CUSTOMER).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"))
+    return t["orders"].select("o_orderkey", F.row_number().over(by_customer()).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"))
 
 
 @q("win_ntile", f"SELECT o_orderkey, CAST(ntile(4) {OVER} AS INT) AS quarter FROM orders")
 def win_ntile(t):
-    return t["orders"].select("o_orderkey", F.ntile(4).over(BY_CUSTOMER).alias("quarter"))
+    return t["orders"].select("o_orderkey", F.ntile(4).over(by_customer()).alias("quarter"))
 
 
 @q("win_lag_lead", f"SELECT o_orderkey, lag(o_orderkey) {OVER} AS before, lead(o_orderkey) {OVER} AS after FROM orders")
 def win_lag_lead(t):
-    return t["orders"].select("o_orderkey", F.lag("o_orderkey").over(BY_CUSTOMER).alias("before"), F.lead("o_orderkey").over(BY_CUSTOMER).alias("after"))
+    return t["orders"].select("o_orderkey", F.lag("o_orderkey").over(by_customer()).alias("before"), F.lead("o_orderkey").over(by_customer()).alias("after"))
 
 
 @q("win_first_last_nth", f"SELECT o_orderkey, first_value(o_orderkey) OVER w AS first, last_value(o_orderkey) OVER w AS last, nth_value(o_orderkey, 2) OVER w AS second FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 def win_first_last_nth(t):
-    w = BY_CUSTOMER.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    w = by_customer().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     return t["orders"].select("o_orderkey", F.first("o_orderkey").over(w).alias("first"), F.last("o_orderkey").over(w).alias("last"), F.nth_value("o_orderkey", 2).over(w).alias("second"))
 
 
 @q("win_running_rows", f"SELECT o_orderkey, CAST(sum(o_orderkey) {OVER.replace(')', ' ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)')} AS BIGINT) AS running FROM orders")
 def win_running_rows(t):
-    return t["orders"].select("o_orderkey", F.sum("o_orderkey").over(BY_CUSTOMER.rowsBetween(Window.unboundedPreceding, 0)).alias("running"))
+    return t["orders"].select("o_orderkey", F.sum("o_orderkey").over(by_customer().rowsBetween(Window.unboundedPreceding, 0)).alias("running"))
 
 
 @q("win_range_days", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 259200000000 PRECEDING AND CURRENT ROW) AS n FROM events")
 def win_range_days(t):
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-3 * 86_400 * 1_000_000, 0)
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3 * 86_400 * 1_000_000, 0)
     return t["events"].select("event_id", F.count(F.lit(1)).over(w).alias("n"))
 
 

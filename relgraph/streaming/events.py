@@ -27,7 +27,7 @@ def deliver(t: Tables, late_day: bool = False) -> str:
     part = F.floor(day / 5).cast("int")
     if late_day:
         part = F.when((day == 0) & (F.pmod("event_id", F.lit(3)) == 0), F.lit(99)).otherwise(part)
-    frame = t["events"].withColumn("part", part)
+    frame = t["events"].withColumn("part", part).withColumn("ts", F.col("ts").cast("timestamp"))
     for p in sorted(r[0] for r in frame.select("part").distinct().collect()):
         frame.where(F.col("part") == p).drop("part").coalesce(1).write.mode("append").parquet(path)
     return path
@@ -79,7 +79,7 @@ def stream_session(t):
 @q("stream_dedup", "SELECT count(*) AS n FROM events")
 def stream_dedup(t):
     path = deliver(t)
-    t["events"].where("event_id % 10 = 0").withColumn("ts", F.col("ts")).limit(50).coalesce(1).write.mode("append").parquet(path)
+    t["events"].where("event_id % 10 = 0").withColumn("ts", F.col("ts").cast("timestamp")).limit(50).coalesce(1).write.mode("append").parquet(path)
     s = stream(t.spark, path).withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["event_id"])
     return drained(s).agg(F.count(F.lit(1)).alias("n"))
 

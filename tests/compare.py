@@ -57,7 +57,7 @@ if __name__ == "__main__":
     from pyspark.sql import SparkSession
 
     sf = os.environ.get("SF", "/root/testdata/sf0.01")
-    spark = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", os.environ.get("PARTS", "4")).config("spark.ui.enabled", "false").config("spark.driver.memory", "6g").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+    spark = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", os.environ.get("PARTS", "4")).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "6g").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     queries, oracles, con = entry.queries(), entry.oracle_sql(), connection(sf)
     names = sys.argv[1:] or [n for n in queries if not n.startswith("op") and n != "pipeline"]
