@@ -42,13 +42,16 @@ def words(text: Column) -> Column:
 
 
 def _tokens(rows: DataFrame, key: str, text: str) -> DataFrame:
+    """(key, raw, shape, seen).  ``seen`` is a row number that keeps later filters above this projection, so that a text's template
+    is computed once."""
     plain = rows.select(F.col(key).alias("key"), F.col(text).alias("text")).where(F.col("text").isNotNull())
-    return plain.select("key", words("text").alias("raw"), words(template(F.col("text"))).alias("shape"))
+    return plain.select("key", words("text").alias("raw"), words(template(F.col("text"))).alias("shape"), F.monotonically_increasing_id().alias("seen"))
 
 
 def _windows(tokens: DataFrame, width: int) -> DataFrame:
-    placed = tokens.where(F.size("shape") >= width).withColumn("at", F.explode(F.sequence(F.lit(1), F.size("shape") - width + 1)))
-    return placed.withColumn("hash", F.xxhash64(F.slice("shape", F.col("at"), width)))
+    """A row for each window, with its place and hash; texts shorter than the window have none."""
+    places = F.when(F.size("shape") >= width, F.sequence(F.lit(1), F.size("shape") - width + 1)).otherwise(F.array().cast("array<int>"))
+    return tokens.withColumn("at", F.explode(places)).withColumn("hash", F.xxhash64(F.slice("shape", F.col("at"), width)))
 
 
 def _consistent(doc: Column, item: Column, shape: Column) -> Column:
@@ -74,11 +77,16 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, doc_id: s
         asked = asked.where(plain * 2 >= width).select(
             F.col("key").alias("item_id"), F.col("at").alias("place"), "hash", F.slice("shape", F.col("at"), width).alias("item_shape"), F.slice("raw", F.col("at"), width).alias("item_raw"), (F.size("shape") - width + 1).alias("of")
         )
+        here = _windows(source, width)
         if asked.count() <= BROADCAST_WINDOWS:
-            asked = F.broadcast(asked)
-        met = _windows(source, width).join(asked, "hash").where(F.slice("shape", F.col("at"), width) == F.col("item_shape"))
+            met = here.join(F.broadcast(asked), "hash")  # generate, hash and probe are one stage; only hits leave it
+        else:
+            here = here.select("key", "hash", F.slice("shape", F.col("at"), width).alias("shape"), F.slice("raw", F.col("at"), width).alias("raw"), F.lit(1).alias("at"), "seen")
+            met = here.join(asked, "hash")
+        # the number is not deterministic, so the comparison stays above the join instead of becoming part of it
+        met = met.withColumn("met", F.monotonically_increasing_id())
         held = F.slice("raw", F.col("at"), width)
-        met = met.where(_consistent(held, F.col("item_raw"), F.col("item_shape")))
+        met = met.where((F.col("met") >= 0) & (F.col("seen") >= 0) & (F.slice("shape", F.col("at"), width) == F.col("item_shape")) & _consistent(held, F.col("item_raw"), F.col("item_shape")))
         same = F.transform(held, F.lower) == F.transform(F.col("item_raw"), F.lower)
         found.append(met.select(F.col("key").alias("doc_id"), "item_id", "place", "of", same.alias("same")))
     each = reduce(DataFrame.unionByName, found).groupBy("doc_id", "item_id", "place", "of").agg(F.max("same").alias("same"))
