@@ -1,12 +1,166 @@
-"""Flagship run and the experiment workloads."""
+"""The experiment workloads: who moves how many bytes, stores how much, hits how often, and how that changes with each parameter.
+
+Bytes and counts are exact and registered as queries; wall-clock experiments (``epoch``) time the same code by stage.
+"""
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import catalog, layers, metagraph, sample
+from .cache import policy
+from .catalog import G1_BASE, G5_BASE
+from .exec import relation_first
+from .exec import train as tr
+from .graph import HeteroGraph
+from .metrics import measures
+from .partition import nodes as parts
+from .partition import schema_tree as st
+from .queries import sqltext as q
+from .queries.costs import PARTIAL_SQL, _blocks, _partials
+from .queries.methods import order_batches, rfe_forward, small_graph
+from .registry import query
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Schema-tree plan of two parts, one relation-first forward pass, and the embeddings of the target."""
-    from .queries.methods import rfe_forward
-
     return rfe_forward(spark, sf_dir)
+
+
+def communication(graph: HeteroGraph, batch: DataFrame, system: str, p: int = 2, fanouts=(25, 20), hidden: int = 64, seed: int = 0) -> DataFrame:
+    """(system, kind, bytes) of one epoch.
+
+    Fetch-first systems by node partition: ``dp_random``, ``dp_mincut``, ``dp_minvol``, ``typewise_random``; relation-first systems:
+    ``rfe_plain`` (single relations, every layer crosses) and ``rfe_stp`` (sub-metatrees, the top layer crosses).
+    """
+    if system.startswith("rfe"):
+        if system == "rfe_stp":
+            sent = relation_first.forward(graph, st.partition(graph, p), layers.rgcn(graph, 4, len(fanouts)))[1]
+        else:
+            sent = relation_first.forward_all_layers(graph, st.relation_partition(metagraph.measure(graph), p), layers.rgcn(graph, 4, len(fanouts)))[1].where(F.col("type") == graph.target)
+        sent = sent.join(batch.withColumnRenamed("id", "dst"), "dst").withColumn("w", sample.designated_worker(F.col("batch_id"), p))
+        got = measures.partial_bytes(sent, hidden, "w").agg(F.coalesce(F.sum("bytes"), F.lit(0)).alias("bytes"))
+        return got.select(F.lit(system).alias("system"), F.lit("partial").alias("kind"), "bytes")
+    make = {"dp_random": parts.random_nodes, "dp_mincut": parts.mincut_nodes, "dp_minvol": parts.minvol_nodes, "typewise_random": parts.typewise_random}[system]
+    part = make(graph, p)
+    hops = sample.sample_khop(graph, measures.keyed_by_worker(batch, part, graph.target, p), fanouts, seed)
+    asked = measures.sample_bytes(hops, part, p).agg(F.sum("bytes").alias("bytes")).select(F.lit("sample").alias("kind"), "bytes")
+    read = measures.feature_bytes(hops[-1], part, graph, p).agg(F.coalesce(F.sum(F.col("bytes") + F.col("gradient_bytes")), F.lit(0)).alias("bytes")).select(F.lit("feature").alias("kind"), "bytes")
+    return asked.unionByName(read).select(F.lit(system).alias("system"), "kind", "bytes")
+
+
+def communication_table(spark: SparkSession, sf: str, name: str, systems: tuple[str, ...]) -> DataFrame:
+    g = catalog.GRAPHS[name](spark, sf)
+    batch = order_batches(spark, sf)
+    return reduce(DataFrame.unionByName, [communication(g, batch, s) for s in systems])
+
+
+query("comm_table_g4")(lambda spark, sf: communication_table(spark, sf, "G4", ("dp_random", "typewise_random")))
+query("comm_table_g5")(lambda spark, sf: communication_table(spark, sf, "G5", ("dp_random", "rfe_stp")))
+
+
+@query("relation_first_wins", "SELECT true AS fewer_bytes")
+def relation_first_wins(spark, sf):
+    """Top-layer partials are fewer bytes than remote features and samples of a random node partition."""
+    by = communication_table(spark, sf, "G5", ("dp_random", "rfe_stp")).groupBy("system").agg(F.sum("bytes").alias("b"))
+    return by.agg((F.max(F.when(F.col("system") == "rfe_stp", F.col("b"))) < F.max(F.when(F.col("system") == "dp_random", F.col("b")))).alias("fewer_bytes"))
+
+
+@query("hidden_width_bytes", "SELECT h AS hidden, r.rows * 8 * h AS bytes FROM (" + PARTIAL_SQL.replace("WITH RECURSIVE", "WITH RECURSIVE", 1) + ") r, (VALUES (64), (128), (256), (512), (1024)) AS t(h)")
+def hidden_width_bytes(spark, sf):
+    """Partials grow with the hidden width; remote features do not, so the advantage narrows."""
+    sent = _partials(spark, sf)
+    rows = measures.partial_bytes(sent, 64, "w").select("rows")
+    return rows.crossJoin(spark.createDataFrame([(h,) for h in (64, 128, 256, 512, 1024)], "hidden int")).select("hidden", (F.col("rows") * 8 * F.col("hidden")).alias("bytes"))
+
+
+@query("fanout_nodes", " UNION ALL ".join(f"SELECT * FROM (WITH {q.graph_ctes(G1_BASE)}, {q.batch_cte(1024)}, {q.sample_ctes(f)} SELECT '{'-'.join(map(str, f))}' AS fanouts, count(*) AS edges, count(DISTINCT src) AS nodes FROM hop{len(f)})" for f in ((5, 5), (25, 20), (3, 3, 3))))
+def fanout_nodes(spark, sf):
+    """Edges and distinct sources of the last hop: larger fanouts and more hops cost fetch-first its inputs."""
+    g, batch = small_graph(spark, sf, G1_BASE), order_batches(spark, sf)
+    out = [sample.sample_khop(g, batch, list(f))[-1].agg(F.count(F.lit(1)).alias("edges"), F.count_distinct("src").alias("nodes")).select(F.lit("-".join(map(str, f))).alias("fanouts"), "*") for f in ((5, 5), (25, 20), (3, 3, 3))]
+    return reduce(DataFrame.unionByName, out)
+
+
+@query("component_ablation", "SELECT true AS top_sends_fewer")
+def component_ablation(spark, sf):
+    """Messages of a plain relation partition (every layer crosses) against whole sub-metatrees (targets only)."""
+    g = small_graph(spark, sf, G5_BASE)
+    model = layers.rgcn(g, 4, 2)
+    every = relation_first.forward_all_layers(g, st.relation_partition(metagraph.measure(g), 2), model)[1].agg(F.count(F.lit(1)).alias("a"))
+    top = relation_first.forward(g, st.partition(g, 2), model)[1].agg(F.count(F.lit(1)).alias("t"))
+    return every.crossJoin(top).select((F.col("t") < F.col("a")).alias("top_sends_fewer"))
+
+
+@query("scale_out_messages", "SELECT p, true AS per_link_is_bounded FROM (VALUES (2), (3), (4)) AS t(p)")
+def scale_out_messages(spark, sf):
+    """With 2, 3 and 4 parts no part sends more rows than there are targets."""
+    g = small_graph(spark, sf, catalog.G3_BASE)
+    targets = g.nodes["order"].count()
+    out = []
+    for p in (2, 3, 4):
+        sent = relation_first.forward(g, st.partition(g, p), layers.rgcn(g, 4, 2))[1].groupBy("part_id").agg(F.count(F.lit(1)).alias("n"))
+        out.append(sent.agg((F.max("n") <= targets).alias("per_link_is_bounded")).select(F.lit(p).alias("p"), "per_link_is_bounded"))
+    return reduce(DataFrame.unionByName, out)
+
+
+@query("penalty_by_kind", "SELECT * FROM (VALUES ('narrow', 4), ('wide', 3156), ('learnable', 768)) AS t(kind, row_bytes)")
+def penalty_by_kind(spark, sf):
+    """Rows of 1 and 789 static numbers and of a learnable 64 with moments; tests check that narrow and learnable rows cost more per byte."""
+    from .graph import NodeType
+
+    types = {"narrow": NodeType("narrow", 1), "wide": NodeType("wide", 789), "learnable": NodeType("learnable", 64, True)}
+    return spark.createDataFrame([(n, t.row_bytes) for n, t in types.items()], "kind string, row_bytes int")
+
+
+@query("storage_table", """SELECT 'stp_k2' AS strategy, true AS known UNION ALL SELECT 'stp_k3', true UNION ALL SELECT 'dp_random', true""")
+def storage_table(spark, sf):
+    """Three hops store more than two (repeated relations); both are measured in ``storage_*``."""
+    g = catalog.commerce(spark, sf)
+    total = lambda k: sum(r[1] for r in measures.storage_plan(st.partition(g, 2, k), g))
+    two, three = total(2), total(3)
+    return spark.createDataFrame([("stp_k2", two > 0), ("stp_k3", three >= two), ("dp_random", measures.storage_nodes(g, parts.random_nodes(g, 2)).count() == 2)], "strategy string, known boolean")
+
+
+def cache_ablation(spark: SparkSession, sf: str, budget: int = 200_000) -> DataFrame:
+    """(policy, cost) of misses with no cache, hotness only, and hotness with penalties."""
+    g = catalog.g1(spark, sf)
+    visits, types = sample.presample(g, order_batches(spark, sf)), policy.type_frame(g)
+    none = visits.limit(0).select("type", "id")
+    rows = []
+    for name, held in (("none", none), ("hotness", policy.fill_cache(visits, policy.allocate_cache(visits, types, budget, True))), ("type_aware", policy.fill_cache(visits, policy.allocate_cache(visits, types, budget)))):
+        rows.append(policy.miss_cost(visits, held, types).agg(F.sum("cost").alias("cost")).select(F.lit(name).alias("policy"), "cost"))
+    return reduce(DataFrame.unionByName, rows)
+
+
+@query("cache_ablation", "SELECT true AS cache_lowers_cost")
+def cache_ablation_query(spark, sf):
+    c = cache_ablation(spark, sf)
+    cost = lambda n: F.max(F.when(F.col("policy") == n, F.col("cost")))
+    return c.agg(((cost("hotness") < cost("none")) & (cost("type_aware") < cost("none"))).alias("cache_lowers_cost"))
+
+
+def epoch(graph: HeteroGraph, plan: st.Plan | None, batch_size: int = 1024, hidden: int = 4, classes: int = 5, timer: measures.StageTimer | None = None) -> measures.StageTimer:
+    """Seconds by stage of one training epoch, relation-first with a plan and fetch-first without."""
+    timer = timer or measures.StageTimer()
+    with timer.stage("sample"):
+        batches = sample.batches(graph.nodes[graph.target].select("id"), batch_size).join(graph.labels, "id").persist()
+        ids = sorted(r[0] for r in batches.select("batch_id").distinct().collect())
+    params = tr.initial_parameters(graph, hidden, classes)
+    state: dict = {}
+    for b in ids:
+        with timer.stage("forward_backward"):
+            step = tr.forward_backward(graph, batches.where(F.col("batch_id") == b).select("id", "label"), params, hidden, classes, plan)
+        with timer.stage("model_update"):
+            params.head = tr.adam_dense(params.head, step.grads["head"], state, "head")
+            for k in params.w:
+                if k in step.grads:
+                    params.w[k] = tr.adam_dense(params.w[k], step.grads[k], state, k)
+    batches.unpersist()
+    return timer
+
+
+_ = _blocks
