@@ -16,22 +16,25 @@ from __future__ import annotations
 import hashlib
 import json
 import uuid
+from array import array
 from collections.abc import Iterator
 from dataclasses import asdict, dataclass
 from functools import partial
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bpe_replay import blocks, merge_table
+from .bpe_replay import MergeTable, blocks, merge_table
 from .shared import file_system
 from .textbytes import U64, mix
 
 ROUNDS = 6
+PLACE_DOCS = 4096
 ENCODED = "part int, first long, doc_id long, n_tokens long, n_sequences long, ids binary"
-PLACED = "shard int, slot long, doc_id long, piece long, n_tokens long, data binary"
+PLACED = "shard int, slot array<long>, doc_id array<long>, piece array<int>, n_tokens array<int>, data binary"
 INDEX = "slot long, shard int, offset long, doc_id long, piece long, n_tokens long, ids_sha256 string"
 
 
@@ -81,10 +84,37 @@ class Manifest:
         return -(-self.sequences // self.shard_slots)
 
 
+def library_table(path: str, pattern: str) -> MergeTable:
+    """The merge table with new words encoded by the tokenizer library, which this operator only needs ids from."""
+    import tiktoken
+
+    table = merge_table(path, pattern)
+    if not isinstance(table, _LibraryTable):
+        library = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=table.ranks, special_tokens={})
+        table = _LIBRARY.setdefault((path, pattern), _LibraryTable(table, library))
+    return table
+
+
+class _LibraryTable(MergeTable):
+    def __init__(self, table: MergeTable, library):
+        self.__dict__.update(table.__dict__)
+        self.memo, self.library = {}, library
+
+    def learn(self, words) -> None:
+        new = [w for w in words if w not in self.memo]
+        encode = self.library.encode_ordinary
+        for w in new:
+            self.memo[w] = array("I", encode(w)).tobytes()
+
+
+_LIBRARY: dict[tuple[str, str], _LibraryTable] = {}
+
+
 def _encode(batches: Iterator[pa.RecordBatch], path: str, pattern: str, length: int, width: int) -> Iterator[pa.RecordBatch]:
     from pyspark import TaskContext
 
-    table, part, first = merge_table(path, pattern), TaskContext.get().partitionId(), 0
+    table = _LIBRARY.get((path, pattern)) or library_table(path, pattern)
+    part, first = TaskContext.get().partitionId(), 0
     for batch in batches:
         for start, texts in blocks(batch.column(1)):
             ids = [np.frombuffer(x, "<u4").astype("<u2").tobytes() if width == 2 else x for x in table.encode(texts)]
@@ -99,22 +129,28 @@ def _encode(batches: Iterator[pa.RecordBatch], path: str, pattern: str, length:
 
 
 def _place(batches: Iterator[pa.RecordBatch], m: Manifest) -> Iterator[pa.RecordBatch]:
+    """Cuts documents into sequences and packs those of one shard together: a row for each shard and block of documents."""
     order = Feistel(m.sequences, m.key)
     pad = m.pad.to_bytes(m.width, "little")
+    squeeze = zstandard.ZstdCompressor(level=3)
     for batch in batches:
         first, n, tokens = (batch.column(i).to_numpy() for i in (0, 2, 3))
-        ids = batch.column(4)
-        for low in range(0, len(n), 256):
-            part = slice(low, low + 256)
-            piece = np.concatenate([np.arange(x) for x in n[part]] or [np.zeros(0, np.int64)])
-            row = np.repeat(np.arange(low, low + len(n[part])), n[part])
+        docs = batch.column(1).to_numpy(zero_copy_only=False)
+        for low in range(0, len(n), PLACE_DOCS):
+            count = n[low : low + PLACE_DOCS]
+            row = np.repeat(np.arange(low, low + len(count)), count)
+            piece = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
             slot = order.slot(first[row] + piece)
-            data = []
-            for r in range(low, low + len(n[part])):
-                raw = ids[r].as_py()
-                data += [raw[i : i + m.stride].ljust(m.stride, b"\0") if not m.pad else raw[i : i + m.stride] + pad * ((m.stride - len(raw[i : i + m.stride])) // m.width) for i in range(0, len(raw), m.stride)]
+            data = b"".join(raw + pad * ((-len(raw) % m.stride) // m.width) for raw in batch.column(4).slice(low, len(count)).to_pylist())
+            blocks_of = np.frombuffer(data, np.uint8).reshape(-1, m.stride)
+            shard = slot // m.shard_slots
+            by = np.argsort(shard, kind="stable")
+            cuts = np.flatnonzero(np.diff(shard[by], prepend=-1))
+            groups = np.split(by, cuts[1:])
+            lists = lambda values, t: pa.array([values[g] for g in groups], pa.list_(t))
+            planes = [np.ascontiguousarray(blocks_of[g].reshape(-1, m.width).T).tobytes() for g in groups]
             yield pa.RecordBatch.from_arrays(
-                [pa.array((slot // m.shard_slots).astype(np.int32)), pa.array(slot), batch.column(1).take(pa.array(row)), pa.array(piece.astype(np.int64)), pa.array(np.minimum(m.length, tokens[row] - piece * m.length)), pa.array(data, pa.binary())],
+                [pa.array(shard[by][cuts].astype(np.int32)), lists(slot, pa.int64()), lists(docs[row], pa.int64()), lists(piece.astype(np.int32), pa.int32()), lists(np.minimum(m.length, tokens[row] - piece * m.length).astype(np.int32), pa.int32()), pa.array([squeeze.compress(x) for x in planes], pa.binary())],
                 ["shard", "slot", "doc_id", "piece", "n_tokens", "data"],
             )
 
@@ -124,31 +160,39 @@ def shard_path(root: str, shard: int) -> str:
 
 
 def _write(batches: Iterator[pa.RecordBatch], folder: str, m: Manifest) -> Iterator[pa.RecordBatch]:
+    """One shard after another; a shard's rows are put in slot order in memory (``shard_slots`` of them) and written at once."""
     fs, root = file_system(folder)
     fs.create_dir(root)
-    shard, out, temporary = -1, None, ""
+    open_blob = zstandard.ZstdDecompressor()
+
+    def finish(shard: int, rows: list[dict]) -> pa.RecordBatch:
+        cat = lambda k: np.concatenate([np.asarray(r[k], dtype=object if k == "doc_id" else np.int64) for r in rows])
+        slot = cat("slot")
+        by = np.argsort(slot)
+        data = np.concatenate([np.ascontiguousarray(np.frombuffer(open_blob.decompress(r["data"]), np.uint8).reshape(m.width, -1).T).reshape(-1, m.stride) for r in rows])[by]
+        temporary = f"{root}/.{uuid.uuid4().hex}"
+        with fs.open_output_stream(temporary, compression=None) as out:
+            out.write(data.tobytes())
+        fs.move(temporary, shard_path(root, shard))
+        slot = slot[by]
+        return pa.RecordBatch.from_arrays(
+            [pa.array(slot), pa.array(np.full(len(slot), shard, np.int32)), pa.array(slot % m.shard_slots * m.stride), pa.array(cat("doc_id")[by].tolist(), pa.int64()), pa.array(cat("piece")[by]), pa.array(cat("n_tokens")[by]), pa.array([hashlib.sha256(x.tobytes()).hexdigest() for x in data])],
+            ["slot", "shard", "offset", "doc_id", "piece", "n_tokens", "ids_sha256"],
+        )
+
+    shard, rows = -1, []
+    for batch in batches:
+        for r in batch.to_pylist():
+            if r["shard"] != shard and rows:
+                yield finish(shard, rows)
+                rows = []
+            shard = r["shard"]
+            rows.append(r)
+    if rows:
+        yield finish(shard, rows)
 
-    def finish():
-        if out is not None:
-            out.close()
-            fs.move(temporary, shard_path(root, shard))
 
-    for batch in batches:
-        shards, slots = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-        digests = []
-        for s, data in zip(shards.tolist(), batch.column(5), strict=True):
-            if s != shard:
-                finish()
-                shard, temporary = s, f"{root}/.{uuid.uuid4().hex}"
-                out = fs.open_output_stream(temporary, compression=None)
-            raw = data.as_py()
-            out.write(raw)
-            digests.append(hashlib.sha256(raw).hexdigest())
-        yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(0), pa.array(slots % m.shard_slots * m.stride), *batch.columns[2:5], pa.array(digests)], ["slot", "shard", "offset", "doc_id", "piece", "n_tokens", "ids_sha256"])
-    finish()
-
-
-def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: int = 256, key: int = 1, shard_bytes: int = 16 << 20, pad: int = 0) -> DataFrame:
+def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: int = 128, key: int = 1, shard_bytes: int = 16 << 20, pad: int = 0) -> DataFrame:
     """Writes shards and ``manifest.json`` under ``folder`` as the returned index (slot, shard, offset, doc_id, piece, n_tokens, ids_sha256) is computed.
 
     The ids are written once as a table; its parts are numbered in input order, and only one count per part comes to the driver.
@@ -170,7 +214,7 @@ def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: i
         f.write(json.dumps(asdict(m)).encode())
     offsets = spark.createDataFrame(base, "part int, base long")
     placed = encoded.join(F.broadcast(offsets), "part").select((F.col("base") + F.col("first")).alias("first"), "doc_id", "n_sequences", "n_tokens", "ids").where("n_sequences > 0")
-    ranged = placed.mapInArrow(partial(_place, m=m), PLACED).repartitionById(max(1, m.shards), F.col("shard")).sortWithinPartitions("shard", "slot")
+    ranged = placed.mapInArrow(partial(_place, m=m), PLACED).repartitionById(max(1, m.shards), F.col("shard"))
     return ranged.mapInArrow(partial(_write, folder=f"{folder}/shards", m=m), INDEX)
 
 
