@@ -244,7 +244,7 @@ def cache_ctes(score: str = "(v * penalty)") -> str:
 
 def _profile(spark, sf, epoch=0):
     g = catalog.g1(spark, sf)
-    return g, sample.presample(g, order_batches(spark, sf), epoch=epoch), policy.type_frame(g)
+    return g, sample.presample(g, order_batches(spark, sf), epoch=epoch).persist(), policy.type_frame(g)  # a row per node, read several times
 
 
 @query("miss_penalty", f"WITH {TYPES_CTE} SELECT type, CAST(row_bytes AS BIGINT) AS row_bytes, round(penalty, 9) AS penalty, learnable FROM types")

@@ -64,6 +64,8 @@ def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | No
         if scope == "total" and fanout is not None:
             key = F.md5(F.concat_ws("|", F.lit(seed), F.lit(epoch), F.lit(hop), "relation", "dst", "src").cast("binary"))
             block = block.withColumn("_rank", F.row_number().over(Window.partitionBy("batch_id", "dst_type", "dst").orderBy(key, "relation", "src"))).where(F.col("_rank") <= fanout).drop("_rank")
+        if hop < len(fanouts):
+            block = block.persist()  # read once by each relation of the next hop
         hops.append(block)
         reached = {r.src for r in graph.relations if r.dst in frontier and (relations is None or r.name in relations)}
         frontier = {t: block.where(F.col("src_type") == t).select("batch_id", F.col("src").alias("id")).distinct() for t in reached}
