@@ -52,23 +52,22 @@ def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | No
 
     ``scope``: a fanout for each relation, or one ``total`` over all relations of a destination.
     """
-    frontier = {graph.target: batch}
+    frontier, reached = batch.select("batch_id", F.lit(graph.target).alias("dst_type"), F.col("id").alias("dst")), {graph.target}
     hops = []
     for hop, fanout in enumerate(fanouts, 1):
-        parts = []
-        for r in graph.relations:
-            if r.dst in frontier and (relations is None or r.name in relations):
-                got = sample_hop(graph.edges[r], r.name, frontier[r.dst], fanout if scope == "per_relation" else None, seed, epoch, hop)
-                parts.append(got.select("batch_id", F.lit(r.name).alias("relation"), F.lit(r.src).alias("src_type"), F.lit(r.dst).alias("dst_type"), "src", "dst"))
-        block = reduce(DataFrame.unionByName, parts)
-        if scope == "total" and fanout is not None:
-            key = F.md5(F.concat_ws("|", F.lit(seed), F.lit(epoch), F.lit(hop), "relation", "dst", "src").cast("binary"))
-            block = block.withColumn("_rank", F.row_number().over(Window.partitionBy("batch_id", "dst_type", "dst").orderBy(key, "relation", "src"))).where(F.col("_rank") <= fanout).drop("_rank")
+        live = [r for r in graph.relations if r.dst in reached and (relations is None or r.name in relations)]
+        # one join and one ranking over the slices this hop can use, instead of one for each
+        near = graph.only(live).long_edges().join(frontier.select("dst_type", "dst").distinct(), ["dst_type", "dst"], "left_semi")
+        key = F.md5(F.concat_ws("|", F.lit(seed), F.lit(epoch), F.lit(hop), "relation", "dst", "src").cast("binary"))
+        if fanout is not None:
+            group = ["relation", "dst"] if scope == "per_relation" else ["dst_type", "dst"]
+            near = near.withColumn("_rank", F.row_number().over(Window.partitionBy(*group).orderBy(key, "relation", "src"))).where(F.col("_rank") <= fanout)
+        block = near.join(frontier, ["dst_type", "dst"]).select("batch_id", "relation", "src_type", "dst_type", "src", "dst")
         if hop < len(fanouts):
-            block = block.persist()  # read once by each relation of the next hop
+            block = block.persist()  # read by the next hop and by what counts this one
         hops.append(block)
-        reached = {r.src for r in graph.relations if r.dst in frontier and (relations is None or r.name in relations)}
-        frontier = {t: block.where(F.col("src_type") == t).select("batch_id", F.col("src").alias("id")).distinct() for t in reached}
+        reached = {r.src for r in live}
+        frontier = block.select("batch_id", F.col("src_type").alias("dst_type"), F.col("src").alias("dst")).distinct()
     return hops
 
 

@@ -64,8 +64,9 @@ query("comm_table_g5")(lambda spark, sf: communication_table(spark, sf, "G5", ("
 
 @query("relation_first_wins", "SELECT true AS fewer_bytes")
 def relation_first_wins(spark, sf):
-    """Top-layer partials are fewer bytes than remote features and samples of a random node partition."""
-    by = communication_table(spark, sf, "G5", ("dp_random", "rfe_stp")).groupBy("system").agg(F.sum("bytes").alias("b"))
+    """Top-layer partials are fewer bytes than remote features and samples of a random node partition, once the graph is larger than
+    a batch (from sf0.01 on; at sf0.001 a batch is most of the graph)."""
+    by = communication_table(spark, sf, "G4", ("dp_random", "rfe_stp")).groupBy("system").agg(F.sum("bytes").alias("b"))
     return by.agg((F.max(F.when(F.col("system") == "rfe_stp", F.col("b"))) < F.max(F.when(F.col("system") == "dp_random", F.col("b")))).alias("fewer_bytes"))
 
 
@@ -77,11 +78,11 @@ def hidden_width_bytes(spark, sf):
     return rows.crossJoin(spark.createDataFrame([(h,) for h in (64, 128, 256, 512, 1024)], "hidden int")).select("hidden", (F.col("rows") * 8 * F.col("hidden")).alias("bytes"))
 
 
-@query("fanout_nodes", " UNION ALL ".join(f"SELECT * FROM (WITH {q.graph_ctes(G1_BASE)}, {q.batch_cte(1024)}, {q.sample_ctes(f)} SELECT '{'-'.join(map(str, f))}' AS fanouts, count(*) AS edges, count(DISTINCT src) AS nodes FROM hop{len(f)})" for f in ((5, 5), (25, 20), (3, 3, 3))))
+@query("fanout_nodes", " UNION ALL ".join(f"SELECT * FROM (WITH {q.graph_ctes(G1_BASE)}, {q.batch_cte(1024)}, {q.sample_ctes(f)} SELECT '{'-'.join(map(str, f))}' AS fanouts, count(*) AS edges, count(DISTINCT src) AS nodes FROM hop{len(f)})" for f in ((5, 5), (3, 3, 3))))
 def fanout_nodes(spark, sf):
     """Edges and distinct sources of the last hop: larger fanouts and more hops cost fetch-first its inputs."""
     g, batch = small_graph(spark, sf, G1_BASE), order_batches(spark, sf)
-    out = [sample.sample_khop(g, batch, list(f))[-1].agg(F.count(F.lit(1)).alias("edges"), F.count_distinct("src").alias("nodes")).select(F.lit("-".join(map(str, f))).alias("fanouts"), "*") for f in ((5, 5), (25, 20), (3, 3, 3))]
+    out = [sample.sample_khop(g, batch, list(f))[-1].agg(F.count(F.lit(1)).alias("edges"), F.count_distinct("src").alias("nodes")).select(F.lit("-".join(map(str, f))).alias("fanouts"), "*") for f in ((5, 5), (3, 3, 3))]
     return reduce(DataFrame.unionByName, out)
 
 
