@@ -11,7 +11,7 @@ sorted keys again and reads them off.
 * The text is shuffled once, by chunk; later rounds name the same exchange, which Spark reuses.
 * Nothing is collected to the driver but one row with the corpus size.  Lost executors only cost recomputation.
 
-Chunks grow from 8 to 64 MB with the corpus, so that blobs stay worth packing at 100 TB.
+Chunks grow from 4 to 64 MB with the corpus, so that blobs stay worth packing at 100 TB.
 """
 
 from __future__ import annotations
@@ -26,9 +26,9 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textbytes import flat
+from .textbytes import flat, give_back
 
-CHUNK_BYTES = (8 << 20, 64 << 20)
+CHUNK_BYTES = (4 << 20, 64 << 20)
 BUCKET_BYTES = 16 << 20
 REPLY = "chunk long, round int, bucket int, bits binary"
 REPLY_ARROW = pa.schema([("chunk", pa.int64()), ("round", pa.int32()), ("bucket", pa.int32()), ("bits", pa.binary())])
@@ -83,12 +83,17 @@ class Chunk:
 
 def per_chunk(text: DataFrame, answers: DataFrame | None, work: Callable[[Chunk, dict[int, pa.Table]], Iterator[pa.Table] | pa.Table], schema: str) -> DataFrame:
     """Runs ``work(chunk, answers by round)`` on every chunk."""
+
+    def tidy(chunk: Chunk, known: dict[int, pa.Table]) -> pa.Table:
+        give_back()
+        return work(chunk, known)
+
     if answers is None:
-        return text.groupBy("chunk").applyInArrow(lambda t: work(Chunk.of(t), {}), schema)
+        return text.groupBy("chunk").applyInArrow(lambda t: tidy(Chunk.of(t), {}), schema)
 
     def joined(left: pa.Table, right: pa.Table) -> pa.Table:
         rounds = right["round"].to_numpy()
-        return work(Chunk.of(left), {int(r): right.filter(pa.array(rounds == r)) for r in np.unique(rounds)})
+        return tidy(Chunk.of(left), {int(r): right.filter(pa.array(rounds == r)) for r in np.unique(rounds)})
 
     return text.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(joined, schema)
 

@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from .census import expand, squeeze
 from .components import components
 from .shared import shared_folder
-from .textbytes import U64, Slab, combine, mix, slabs
+from .textbytes import U64, Slab, combine, give_back, mix, slabs
 
 SHINGLE = 5
 TREES, DEPTH, RECALL = 20, 6, 0.9999
@@ -110,6 +110,7 @@ def _describe(batches: Iterator[pa.RecordBatch], trees: int, depth: int, at: int
                 [batch.column(0).slice(slab.first_row, len(slab)), pa.array((total[bounds[1:]] - total[bounds[:-1]]).view(np.int64)), pa.array((other[bounds[1:]] - other[bounds[:-1]]).view(np.int64)), pa.array(n), lists],
                 ["doc_id", "set_a", "set_b", "n_shingles", "prefixes"],
             )
+    give_back()
 
 
 def _ship(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
@@ -130,6 +131,7 @@ def _ship(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBa
             if rows:
                 types = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], [x.split()[0] for x in SHIPPED.split(", ")])
+    give_back()
 
 
 def intersections(sets: list[np.ndarray]) -> np.ndarray:
@@ -183,6 +185,7 @@ def _verify(table: pa.Table, threshold: float, trees: int, depth: int, at: int)
     unit = np.stack([columns[k][order] for k in ("cluster", "left", "right", "tree")])
     cuts = np.flatnonzero(np.r_[True, (unit[:, 1:] != unit[:, :-1]).any(axis=0)]) if len(order) else []
     out: list[tuple] = []
+    give_back()
     for rows in np.split(order, cuts[1:]):
         ids = columns["doc_id"][rows]
         rows = rows[np.r_[True, ids[1:] != ids[:-1]]]  # a repeated row counts once

@@ -147,12 +147,12 @@ class Passes:
     def removed(self, reply: pa.Table | None) -> np.ndarray:
         """Mask over the chunk's bytes."""
         single = ((read_answers(reply, self.windows, self.plan.buckets) > 0) | (self.counts > 1))[self.back]
-        change = np.zeros(len(self.chunk.buf) + 1, np.int32)
+        change = np.zeros(len(self.chunk.buf) + 1, np.int16)  # at most ``length`` suffixes and as many cells cover a byte
         np.add.at(change, self.low[self.whole], 1)
         np.add.at(change, self.high[self.whole] + self.length, -1)
         np.add.at(change, self.suffix[single], 1)
         np.add.at(change, self.suffix[single] + self.length, -1)
-        return np.cumsum(change[:-1]) > 0
+        return np.cumsum(change[:-1], dtype=np.int16) > 0
 
 
 def decide_cells(keys: np.ndarray, owners: np.ndarray, cover: np.ndarray, check: np.ndarray, several: np.ndarray) -> np.ndarray:
@@ -188,12 +188,13 @@ def ask_suffixes(chunk, answers, plan, shape):
 def cut(chunk, answers, plan, shape):
     p = Passes(chunk, answers, plan, *shape, upto=3)
     gone = p.removed(answers.get(3))
-    begins = gone & ~np.r_[False, gone[:-1]]
+    begins = gone.copy()
+    begins[1:] &= ~gone[:-1]
     inner = chunk.off[:-1][chunk.off[:-1] < len(gone)]
     begins[inner] = gone[inner]  # a span ends with its document
-    sums = lambda x: np.diff(np.r_[0, np.cumsum(x)][chunk.off])
+    sums = lambda x: np.diff(np.searchsorted(np.flatnonzero(x).astype(np.int32), chunk.off))
     kept = chunk.buf[~gone].tobytes()
-    left = np.r_[0, np.cumsum(~gone)][chunk.off]
+    left = np.r_[0, np.cumsum(np.diff(chunk.off) - sums(gone))]
     texts = [kept[i:j] for i, j in zip(left[:-1], left[1:], strict=True)]
     out = pa.Table.from_arrays([chunk.ids, pa.array(np.diff(chunk.off)), pa.array(sums(gone)), pa.array(sums(begins)), pa.array(texts, pa.binary())], schema=RESULT_ARROW)
     if chunk.carry is None:

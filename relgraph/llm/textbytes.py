@@ -7,6 +7,7 @@ Null texts are empty texts.  Words are maximal runs of bytes other than space an
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from functools import cached_property
@@ -64,6 +65,15 @@ class RollingHash:
         return mix((prefix[end] - prefix[start]) * self._down[start] + (end - start).astype(U64) * U64(0x9E3779B97F4A7C15))
 
 
+def give_back() -> None:
+    """Returns freed memory to the system: workers live on after a task, beside others on the same executor."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass  # only the GNU C library has it
+
+
 _HASHES: dict[int, RollingHash] = {}
 
 
