@@ -32,9 +32,16 @@ from .shared import file_system
 from .textbytes import U64, mix
 
 ROUNDS = 6
+
+
+def encoded_schema(width: int) -> str:
+    """Ids are kept as one column for each of their bytes: leading bytes repeat much and compress by themselves."""
+    return ENCODED + "".join(f", byte_{k} binary" for k in range(width))
+
+
 PLACE_DOCS = 4096
-ENCODED = "part int, first long, doc_id long, n_tokens long, n_sequences long, ids binary"
-PLACED = "shard int, slot array<long>, doc_id array<long>, piece array<int>, n_tokens array<int>, data binary"
+ENCODED = "part int, first long, doc_id long, n_tokens long, n_sequences long"
+PLACED = "shard int, slot array<int>, doc_id array<long>, piece array<int>, n_tokens array<short>, data binary"
 INDEX = "slot long, shard int, offset long, doc_id long, piece long, n_tokens long, ids_sha256 string"
 
 
@@ -117,21 +124,47 @@ def _encode(batches: Iterator[pa.RecordBatch], path: str, pattern: str, length:
     part, first = TaskContext.get().partitionId(), 0
     for batch in batches:
         for start, texts in blocks(batch.column(1)):
-            ids = [np.frombuffer(x, "<u4").astype("<u2").tobytes() if width == 2 else x for x in table.encode(texts)]
-            tokens = np.fromiter((len(x) // width for x in ids), np.int64, len(ids))
+            ids = [np.frombuffer(x, np.uint8).reshape(-1, 4) for x in table.encode(texts)]
+            tokens = np.fromiter(map(len, ids), np.int64, len(ids))
             n = -(-tokens // length)
             ends = first + np.cumsum(n)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.full(len(ids), part, np.int32)), pa.array(ends - n), batch.column(0).slice(start, len(texts)), pa.array(tokens), pa.array(n), pa.array(ids, pa.binary())],
-                ["part", "first", "doc_id", "n_tokens", "n_sequences", "ids"],
+                [pa.array(np.full(len(ids), part, np.int32)), pa.array(ends - n), batch.column(0).slice(start, len(texts)), pa.array(tokens), pa.array(n), *[pa.array([x[:, k].tobytes() for x in ids], pa.binary()) for k in range(width)]],
+                ["part", "first", "doc_id", "n_tokens", "n_sequences", *[f"byte_{k}" for k in range(width)]],
             )
             first = int(ends[-1])
 
 
-def _place(batches: Iterator[pa.RecordBatch], m: Manifest) -> Iterator[pa.RecordBatch]:
-    """Cuts documents into sequences and packs those of one shard together: a row for each shard and block of documents."""
+def _count_ids(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
+    """(id, n) of one partition."""
+    counts = np.zeros(1 << 16, np.int64)
+    for batch in batches:
+        flat = sum(np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint8).astype(np.int64) << 8 * k for k in range(width))
+        found = np.bincount(flat)
+        counts = np.pad(counts, (0, max(0, len(found) - len(counts))))
+        counts[: len(found)] += found
+    ids = np.flatnonzero(counts)
+    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(counts[ids])], ["id", "n"])
+
+
+def by_frequency(encoded: DataFrame, width: int, vocabulary: int) -> np.ndarray:
+    """Ids from the most to the least frequent; as many as the vocabulary has.  Frequent ids share their leading bytes then."""
+    rows = encoded.select(*[f"byte_{k}" for k in range(width)]).mapInArrow(partial(_count_ids, width=width), "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()
+    counts = np.zeros(max(vocabulary, 1), np.int64)
+    for r in rows:
+        counts[r["id"]] = r["n"]
+    return np.argsort(-counts, kind="stable").astype(f"<u{width}")
+
+
+def _place(batches: Iterator[pa.RecordBatch], m: Manifest, ranked: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Cuts documents into sequences and packs those of one shard together: a row for each shard and block of documents.
+
+    On the way ids are replaced by their frequency ranks (``ranked``: the ids by rank), which pack better.
+    """
+    ranks = np.empty(len(ranked), f"<u{m.width}")
+    ranks[ranked] = np.arange(len(ranked))
     order = Feistel(m.sequences, m.key)
-    pad = m.pad.to_bytes(m.width, "little")
+    pad = ranks[m.pad]
     squeeze = zstandard.ZstdCompressor(level=3)
     for batch in batches:
         first, n, tokens = (batch.column(i).to_numpy() for i in (0, 2, 3))
@@ -141,16 +174,21 @@ def _place(batches: Iterator[pa.RecordBatch], m: Manifest) -> Iterator[pa.Record
             row = np.repeat(np.arange(low, low + len(count)), count)
             piece = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
             slot = order.slot(first[row] + piece)
-            data = b"".join(raw + pad * ((-len(raw) % m.stride) // m.width) for raw in batch.column(4).slice(low, len(count)).to_pylist())
-            blocks_of = np.frombuffer(data, np.uint8).reshape(-1, m.stride)
+            flat = sum(np.frombuffer(b"".join(batch.column(4 + k).slice(low, len(count)).to_pylist()), np.uint8).astype(np.int64) << 8 * k for k in range(m.width))
+            own = tokens[low : low + len(count)]
+            matrix = np.full(len(row) * m.length, pad, f"<u{m.width}")
+            ends = np.cumsum(count) * m.length
+            place = np.repeat(ends - count * m.length - (np.cumsum(own) - own), own) + np.arange(len(flat))
+            matrix[place] = ranks[flat]
+            matrix = matrix.reshape(-1, m.length)
             shard = slot // m.shard_slots
             by = np.argsort(shard, kind="stable")
             cuts = np.flatnonzero(np.diff(shard[by], prepend=-1))
             groups = np.split(by, cuts[1:])
             lists = lambda values, t: pa.array([values[g] for g in groups], pa.list_(t))
-            planes = [np.ascontiguousarray(blocks_of[g].reshape(-1, m.width).T).tobytes() for g in groups]
+            planes = [np.ascontiguousarray(matrix[g].reshape(-1, 1).view(np.uint8).T).tobytes() for g in groups]
             yield pa.RecordBatch.from_arrays(
-                [pa.array(shard[by][cuts].astype(np.int32)), lists(slot, pa.int64()), lists(docs[row], pa.int64()), lists(piece.astype(np.int32), pa.int32()), lists(np.minimum(m.length, tokens[row] - piece * m.length).astype(np.int32), pa.int32()), pa.array([squeeze.compress(x) for x in planes], pa.binary())],
+                [pa.array(shard[by][cuts].astype(np.int32)), lists((slot % m.shard_slots).astype(np.int32), pa.int32()), lists(docs[row], pa.int64()), lists(piece.astype(np.int32), pa.int32()), lists(np.minimum(m.length, tokens[row] - piece * m.length).astype(np.int16), pa.int16()), pa.array([squeeze.compress(x) for x in planes], pa.binary())],
                 ["shard", "slot", "doc_id", "piece", "n_tokens", "data"],
             )
 
@@ -159,7 +197,7 @@ def shard_path(root: str, shard: int) -> str:
     return f"{root}/shard-{shard:08d}.bin"
 
 
-def _write(batches: Iterator[pa.RecordBatch], folder: str, m: Manifest) -> Iterator[pa.RecordBatch]:
+def _write(batches: Iterator[pa.RecordBatch], folder: str, m: Manifest, ranked: np.ndarray) -> Iterator[pa.RecordBatch]:
     """One shard after another; a shard's rows are put in slot order in memory (``shard_slots`` of them) and written at once."""
     fs, root = file_system(folder)
     fs.create_dir(root)
@@ -169,14 +207,15 @@ def _write(batches: Iterator[pa.RecordBatch], folder: str, m: Manifest) -> Itera
         cat = lambda k: np.concatenate([np.asarray(r[k], dtype=object if k == "doc_id" else np.int64) for r in rows])
         slot = cat("slot")
         by = np.argsort(slot)
-        data = np.concatenate([np.ascontiguousarray(np.frombuffer(open_blob.decompress(r["data"]), np.uint8).reshape(m.width, -1).T).reshape(-1, m.stride) for r in rows])[by]
+        data = np.concatenate([np.ascontiguousarray(np.frombuffer(open_blob.decompress(r["data"]), np.uint8).reshape(m.width, -1).T).view(f"<u{m.width}").reshape(-1, m.length) for r in rows])[by]
+        data = ranked[data]
         temporary = f"{root}/.{uuid.uuid4().hex}"
         with fs.open_output_stream(temporary, compression=None) as out:
             out.write(data.tobytes())
         fs.move(temporary, shard_path(root, shard))
         slot = slot[by]
         return pa.RecordBatch.from_arrays(
-            [pa.array(slot), pa.array(np.full(len(slot), shard, np.int32)), pa.array(slot % m.shard_slots * m.stride), pa.array(cat("doc_id")[by].tolist(), pa.int64()), pa.array(cat("piece")[by]), pa.array(cat("n_tokens")[by]), pa.array([hashlib.sha256(x.tobytes()).hexdigest() for x in data])],
+            [pa.array(slot + shard * m.shard_slots), pa.array(np.full(len(slot), shard, np.int32)), pa.array(slot * m.stride), pa.array(cat("doc_id")[by].tolist(), pa.int64()), pa.array(cat("piece")[by]), pa.array(cat("n_tokens")[by]), pa.array([hashlib.sha256(x.tobytes()).hexdigest() for x in data])],
             ["slot", "shard", "offset", "doc_id", "piece", "n_tokens", "ids_sha256"],
         )
 
@@ -200,8 +239,8 @@ def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: i
     spark = docs.sparkSession
     width = 2 if len(merge_table(path, pattern).spelling) <= 1 << 16 else 4
     plain = docs.select(F.col("doc_id").cast("long"), "text")
-    plain.mapInArrow(partial(_encode, path=path, pattern=pattern, length=length, width=width), ENCODED).write.mode("overwrite").option("compression", "zstd").parquet(f"{folder}/encoded")
-    encoded = spark.read.schema(ENCODED).parquet(f"{folder}/encoded")
+    plain.mapInArrow(partial(_encode, path=path, pattern=pattern, length=length, width=width), encoded_schema(width)).write.mode("overwrite").option("compression", "zstd").parquet(f"{folder}/encoded")
+    encoded = spark.read.schema(encoded_schema(width)).parquet(f"{folder}/encoded")
     counts = encoded.groupBy("part").agg(F.sum("n_sequences").alias("n")).orderBy("part").collect()
     total, base = 0, []
     for r in counts:
@@ -213,9 +252,10 @@ def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: i
     with fs.open_output_stream(f"{root}/manifest.json", compression=None) as f:
         f.write(json.dumps(asdict(m)).encode())
     offsets = spark.createDataFrame(base, "part int, base long")
-    placed = encoded.join(F.broadcast(offsets), "part").select((F.col("base") + F.col("first")).alias("first"), "doc_id", "n_sequences", "n_tokens", "ids").where("n_sequences > 0")
-    ranged = placed.mapInArrow(partial(_place, m=m), PLACED).repartitionById(max(1, m.shards), F.col("shard"))
-    return ranged.mapInArrow(partial(_write, folder=f"{folder}/shards", m=m), INDEX)
+    placed = encoded.join(F.broadcast(offsets), "part").select((F.col("base") + F.col("first")).alias("first"), "doc_id", "n_sequences", "n_tokens", *[f"byte_{k}" for k in range(width)]).where("n_sequences > 0")
+    ranked = by_frequency(encoded, width, max(pad + 1, len(merge_table(path, pattern).spelling)))
+    ranged = placed.mapInArrow(partial(_place, m=m, ranked=ranked), PLACED).repartitionById(max(1, m.shards), F.col("shard"))
+    return ranged.mapInArrow(partial(_write, folder=f"{folder}/shards", m=m, ranked=ranked), INDEX)
 
 
 def read_slots(folder: str, start: int = 0, count: int | None = None) -> Iterator[np.ndarray]:
