@@ -3,14 +3,15 @@
 Numbers, units after numbers and names (capitalised words inside a sentence) become typed placeholders, the rest is lower case; a
 white-space word of the text stays one word of the template, so both arrays stay aligned.  Windows of ``window`` template words of the
 documents are hash-joined to those of the benchmark, then compared word by word, and the values behind equal placeholders are checked:
-a match needs a one-to-one relation between the benchmark's values and the document's.  That catches a question asked again with other
-numbers or names, and leaves a text alone that only has the shape of one.
+a match needs one value of the document for each of the benchmark's (two of them may become equal).  That catches a question asked again with
+other numbers or names, and leaves a text alone that only has the shape of one.  Windows of the words themselves, in lower case, are hash-joined
+besides, whatever they hold: a verbatim copy is found where its template differs (a name that begins the item) or says too little (mostly numbers).
 
 The benchmark side is broadcast while it has at most ``BROADCAST_WINDOWS`` windows (counted first) and shuffled beyond that.  Document
 windows are never written: generation, hash and probe are one code-generated stage.
 
-Defined results: null texts have no windows; items shorter than the window match by all their words, from ``SHORTEST`` words on; a
-window needs at least half its words outside placeholders; repeated rows of an id count once; empty tables give no matches; other
+Defined results: null texts have no windows; items shorter than the window match by all their words; with other values they match from
+``SHORTEST`` words on, and only windows with at least half their words outside placeholders; items without words match nothing; repeated rows of an id count once; empty tables give no matches; other
 columns play no part.
 """
 
@@ -54,12 +55,45 @@ def _windows(tokens: DataFrame, width: int) -> DataFrame:
     return tokens.withColumn("at", F.explode(places)).withColumn("hash", F.xxhash64(F.slice("shape", F.col("at"), width)))
 
 
+def _slot(word: Column) -> Column:
+    return word.contains(NUMBER) | word.contains(NAME) | word.contains(UNIT)
+
+
 def _consistent(doc: Column, item: Column, shape: Column) -> Column:
-    """Placeholders pair the item's values with the document's one to one."""
-    slots = F.filter(F.zip_with(F.arrays_zip(doc.alias("d"), item.alias("i")), shape, lambda p, s: F.when(s.contains("<num>") | s.contains("<name>") | s.contains("<unit>"), p)), lambda p: p.isNotNull())
+    """Placeholders give each value of the item one value of the document."""
+    slots = F.filter(F.zip_with(F.arrays_zip(doc.alias("d"), item.alias("i")), shape, lambda p, s: F.when(_slot(s), p)), lambda p: p.isNotNull())
     left, right = F.transform(slots, lambda p: F.lower(p["d"])), F.transform(slots, lambda p: F.lower(p["i"]))
     pairs = F.size(F.array_distinct(F.zip_with(left, right, lambda a, b: F.struct(a.alias("a"), b.alias("b")))))
-    return (pairs == F.size(F.array_distinct(left))) & (pairs == F.size(F.array_distinct(right)))
+    return pairs == F.size(F.array_distinct(right))
+
+
+def _copies(docs: DataFrame, items: DataFrame, widths: list[int], doc_id: str, text: str) -> DataFrame:
+    """Windows of items that a document holds word for word, case aside; one pass for all widths."""
+    said = F.transform("raw", F.lower)
+    asked = items.withColumn("at", F.explode(F.sequence(F.lit(1), F.size("raw") - F.col("width") + 1))).withColumn("item_words", F.slice(said, F.col("at"), F.col("width")))
+    asked = asked.select(F.col("key").alias("item_id"), F.col("at").alias("place"), "width", F.xxhash64("item_words").alias("hash"), "item_words", (F.size("raw") - F.col("width") + 1).alias("of"))
+    here = docs.select(F.col(doc_id).alias("key"), F.col(text).alias("text")).where(F.col("text").isNotNull())
+    here = here.select("key", words(F.lower("text")).alias("words"), F.monotonically_increasing_id().alias("seen"))
+    n = F.size("words")
+    if len(widths) == 1:
+        width = F.lit(widths[0])
+        here = here.where((F.col("seen") >= 0) & (n >= width)).withColumn("at", F.explode(F.sequence(F.lit(1), n - width + 1)))
+    else:
+
+        def places(w: int) -> Column:
+            each = F.transform(F.sequence(F.lit(1), n - w + 1), lambda i: F.struct(i.alias("at"), F.lit(w).alias("width")))
+            return F.when(n >= w, each).otherwise(F.array().cast("array<struct<at:int,width:int>>"))
+
+        here = here.withColumn("spot", F.explode(F.concat(*[places(w) for w in widths]))).select("key", "words", "seen", F.col("spot.at").alias("at"), F.col("spot.width").alias("here_width"))
+        width = F.col("here_width")
+    here = here.withColumn("hash", F.xxhash64(F.slice("words", F.col("at"), width)))
+    if asked.count() <= BROADCAST_WINDOWS:
+        met = here.join(F.broadcast(asked), "hash")
+    else:
+        met = here.select("key", "hash", F.slice("words", F.col("at"), width).alias("words"), F.lit(1).alias("at"), "seen").join(asked, "hash")
+    met = met.withColumn("met", F.monotonically_increasing_id())
+    met = met.where((F.col("met") >= 0) & (F.col("seen") >= 0) & (F.slice("words", F.col("at"), F.col("width")) == F.col("item_words")))
+    return met.select(F.col("key").alias("doc_id"), "item_id", "place", "of", F.lit(True).alias("same"))
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, doc_id: str = "doc_id", item_id: str = "item_id", text: str = "text", item_text: str = "text") -> DataFrame:
@@ -67,13 +101,13 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, doc_id: s
 
     Counts are of the item's windows; ``share`` is of all its windows.
     """
-    items = _tokens(benchmark, item_id, item_text).withColumn("width", F.least(F.size("shape"), F.lit(window))).where(F.col("width") >= SHORTEST)
-    widths = [r[0] for r in items.select("width").distinct().collect()]  # at most ``window`` values
+    items = _tokens(benchmark, item_id, item_text).withColumn("width", F.least(F.size("shape"), F.lit(window))).where(F.col("width") > 0)
+    widths = sorted(r[0] for r in items.select("width").distinct().collect()) or [window]  # at most ``window`` values
     source = _tokens(docs, doc_id, text)
-    found = []
-    for width in widths or [window]:
+    found = [_copies(docs, items, widths, doc_id, text)]
+    for width in (w for w in widths if w >= SHORTEST):
         asked = _windows(items.where(F.col("width") == width), width)
-        plain = F.size(F.filter(F.slice("shape", F.col("at"), width), lambda w: ~w.contains("<num>") & ~w.contains("<name>") & ~w.contains("<unit>")))
+        plain = F.size(F.filter(F.slice("shape", F.col("at"), width), lambda w: ~_slot(w)))
         asked = asked.where(plain * 2 >= width).select(
             F.col("key").alias("item_id"), F.col("at").alias("place"), "hash", F.slice("shape", F.col("at"), width).alias("item_shape"), F.slice("raw", F.col("at"), width).alias("item_raw"), (F.size("shape") - width + 1).alias("of")
         )
@@ -111,7 +145,7 @@ def brute_force(docs: list[tuple[int, str | None]], benchmark: list[tuple[int, s
     for i, item in benchmark:
         raw, shape = tokens(item or "")
         width = min(window, len(shape))
-        if width < SHORTEST:
+        if not width:
             continue
         for d, doc in docs:
             if doc is None:
@@ -119,13 +153,14 @@ def brute_force(docs: list[tuple[int, str | None]], benchmark: list[tuple[int, s
             doc_raw, doc_shape = tokens(doc)
             for q in range(len(shape) - width + 1):
                 want = shape[q : q + width]
-                if 2 * sum(not slot(w) for w in want) < width:
-                    continue
+                said = [w.lower() for w in raw[q : q + width]]
+                other_values = width >= SHORTEST and 2 * sum(not slot(w) for w in want) >= width
                 for p in range(len(doc_shape) - width + 1):
-                    if doc_shape[p : p + width] == want:
-                        pairs = {(doc_raw[p + k].lower(), raw[q + k].lower()) for k in range(width) if slot(want[k])}
-                        if len(pairs) == len({a for a, _ in pairs}) == len({b for _, b in pairs}):
-                            same = [w.lower() for w in doc_raw[p : p + width]] == [w.lower() for w in raw[q : q + width]]
-                            seen = out.setdefault((d, i), {})
-                            seen[q] = seen.get(q, False) or same
+                    held = [w.lower() for w in doc_raw[p : p + width]]
+                    if held != said:
+                        pairs = {(held[k], said[k]) for k in range(width) if slot(want[k])}
+                        if not other_values or doc_shape[p : p + width] != want or len(pairs) != len({b for _, b in pairs}):
+                            continue
+                    seen = out.setdefault((d, i), {})
+                    seen[q] = seen.get(q, False) or held == said
     return {(d, i, len(x), sum(x.values())) for (d, i), x in out.items()}

@@ -74,6 +74,21 @@ def test_decontamination_checks_slots(spark):
         decontaminate.BROADCAST_WINDOWS = monkey
 
 
+def test_decontamination_of_numbers_short_items_and_merged_values(spark):
+    bench = [(1, "2 4 6 8 10 12 what comes next ?"), (2, "Alice Bob"), (3, "so 5 apples and 3 pears cost how much"), (4, "Alice walks to school"), (5, "yes"), (6, " ")]
+    docs = [(1, "we ask 2 4 6 8 10 12 what comes next ? now"), (2, "we ask 1 4 6 8 10 12 what comes next ? now"), (3, "there was alice bob too"), (4, "there was Carol Dan too"), (5, "so 4 apples and 4 pears cost how much")]
+    docs += [(6, "then Alice walks to school"), (7, "then Carol walks to school"), (8, "oh Yes"), (9, None)]
+    b, d = spark.createDataFrame(bench, "item_id long, text string"), spark.createDataFrame(docs, "doc_id long, text string")
+    want = {(1, 1, 1, 1), (3, 2, 1, 1), (5, 3, 1, 0), (6, 4, 1, 1), (8, 5, 1, 1)}
+    assert {tuple(r)[:4] for r in decontaminate.leaks(d, b).collect()} == want == decontaminate.brute_force(docs, bench)
+    monkey = decontaminate.BROADCAST_WINDOWS
+    try:
+        decontaminate.BROADCAST_WINDOWS = 0
+        assert {tuple(r)[:4] for r in decontaminate.leaks(d, b).collect()} == want
+    finally:
+        decontaminate.BROADCAST_WINDOWS = monkey
+
+
 def test_warc_round_trip(spark, tmp_path):
     rows = [(5, "http://www.Example.com:80/b?x=1#f", "<p>é</p>"), (3, "https://a.example.com/", "<p>é</p>"), (9, None, None), (8, "http://x.org/\r\ny", ""), (None, "http://q.org", "<p>é</p>"), (3, "https://a.example.com/", "<p>é</p>"), (11, "http://example.com/b?x=1", "z" * 50_000)]
     df = spark.createDataFrame([(*r, "x") for r in rows], "page_id long, url string, html string, owner string")
