@@ -7,10 +7,12 @@ group into turns, markers are cut off and the turns rendered canonically.
 Transitions and emissions are counted from labelled conversations by one aggregation over all of them (so many rows as there are
 pairs of states and symbols come to the driver), with additive smoothing.
 
-A transcript is a sequence of pieces in order.  Rows of a very long conversation are decoded in blocks of ``BLOCK_PIECES`` pieces, so no group
-is unbounded; a block starts with the state distribution of any turn's beginning.
+A transcript is a sequence of pieces in order.  Pieces are sorted over all partitions and cut into blocks of ``BLOCK_PIECES`` pieces; a conversation
+that is one block is decoded there.  The blocks of longer ones are joined exactly: each gives the best scores from any state to any state,
+a scan over a conversation's blocks gives the scores each begins with, a second one from the end the state each ends in, and blocks are
+decoded from those.  Log probabilities are multiples of 2**-20, so sums are exact and the cuts cannot change a result, not even a tie.
 
-Defined results: a null or blank piece adds a blank line; pieces with equal position keep the order of their text; a conversation
+Defined results: a null or blank piece adds a blank line; pieces with equal position keep the order of their text, those without a position come first; a conversation
 without any line has one row with no turns; an empty table gives an empty table; other columns play no part.
 """
 
@@ -18,17 +20,29 @@ from __future__ import annotations
 
 import hashlib
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
+
+from .shared import shared_folder
 
 ROLES = ("system", "user", "assistant")
 BLOCK_PIECES = 512
+BLOCK_CHARS = 1 << 22
+FORBIDDEN = -1e9
 TURN = "array<struct<role:string,text:string>>"
+PARSED = f"conv_id long, turns {TURN}, rendered string"
+ARROW = {
+    "long": pa.int64(), "boolean": pa.bool_(), "string": pa.string(), "array<long>": pa.list_(pa.int64()), "array<double>": pa.list_(pa.float64()), "array<boolean>": pa.list_(pa.bool_()),
+    TURN: pa.list_(pa.struct([("role", pa.string()), ("text", pa.string())])),
+}
 #: Speaker markers at the start of a line, by role (fixed values).
 MARKERS = {
     "system": ("System:", "### System:", "<|system|>", "[system]", "Context:"),
@@ -72,16 +86,42 @@ def fit(labelled: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
 
     ``unmarked`` is the assumed share of turns that begin without a marker; labelled turns carry none, so it cannot be counted.
     """
-    from pyspark.sql import Window
-
     known = labelled.where(F.col(role).isin(*ROLES))
     lines = F.filter(F.split(F.coalesce(F.col(text), F.lit("")), "\n"), lambda x: F.trim(x) != "")
     asks = lambda x: x.rlike(r"\?\s*$")
     rows = known.select(
-        F.col(role).alias("role"), F.lag(role).over(Window.partitionBy(conv, F.floor(F.col(turn) / BLOCK_PIECES)).orderBy(turn)).alias("last"),
-        F.size(lines).alias("n"), F.coalesce(asks(F.try_element_at(lines, F.lit(1))), F.lit(False)).cast("int").alias("first_asks"), F.size(F.filter(F.slice(lines, 2, 1 << 30), asks)).alias("more_ask"),
+        F.col(conv).alias("conv"), F.col(turn).alias("turn"), F.col(role).alias("role"), F.size(lines).alias("n"),
+        F.coalesce(asks(F.try_element_at(lines, F.lit(1))), F.lit(False)).cast("int").alias("first_asks"), F.size(F.filter(F.slice(lines, 2, 1 << 30), asks)).alias("more_ask"),
     )
-    counts = rows.groupBy("role", "last").agg(F.count(F.lit(1)).alias("turns"), F.sum(F.greatest(F.col("n") - 1, F.lit(0))).alias("more"), F.sum("first_asks").alias("first_asks"), F.sum("more_ask").alias("more_ask")).collect()
+    order = ["conv", "turn", "role", "n", "first_asks", "more_ask"]
+
+    def followers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """The row before each, within the partition; ``edge`` marks a partition's first row (0) and its last (1), which are joined later."""
+        last, row, counts, edges, at = None, None, Counter(), [], TaskContext.get().partitionId()
+        for batch in batches:
+            for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                c, _, r, n, first, more = row
+                if last is None:
+                    edges.append((at, 0, c, r, None, 1, max(n - 1, 0), first, more))
+                else:
+                    key = (r, last[1] if last[0] == c else None)
+                    for k, x in enumerate((1, max(n - 1, 0), first, more)):
+                        counts[key, k] += x
+                last = (c, r)
+        if last is not None:
+            edges.append((at, 1, *last, None, 0, 0, 0, 0))
+        out = edges + [(at, None, None, *key, *(counts[key, k] for k in range(4))) for key in {key for key, _ in counts}]
+        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out, strict=True) if out else [[]] * 9, kinds, strict=True)], names)
+
+    names = ["at", "edge", "conv", "role", "last", "turns", "more", "first_asks", "more_ask"]
+    kinds = [pa.int64(), pa.int64(), to_arrow_type(rows.schema["conv"].dataType), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
+    schema = f"at long, edge long, conv {rows.schema['conv'].dataType.simpleString()}, role string, last string, turns long, more long, first_asks long, more_ask long"
+    found = rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(followers, schema).collect()  # at most 14 rows of each partition
+    counts, before = [c.asDict() for c in found if c["edge"] is None], None
+    for c in sorted((c.asDict() for c in found if c["edge"] is not None), key=lambda c: (c["at"], c["edge"])):
+        if c["edge"] == 0:
+            counts.append(c | {"last": before["role"] if before and before["conv"] == c["conv"] else None})
+        before = c
     place = {r: i for i, r in enumerate(ROLES)}
     turns, more, follow = np.full(3, smoothing), np.full(3, smoothing), np.full((3, 3), smoothing)
     asked = np.full((3, 2), smoothing)
@@ -89,8 +129,8 @@ def fit(labelled: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
     for c in counts:
         r = place[c["role"]]
         turns[r] += c["turns"]
-        more[r] += c["more"] or 0
-        asked[r] += (c["first_asks"], c["more_ask"] or 0)
+        more[r] += c["more"]
+        asked[r] += (c["first_asks"], c["more_ask"])
         if c["last"] is None:
             begins[r] += c["turns"]
         else:
@@ -113,28 +153,56 @@ def fit(labelled: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
                 else:
                     seen, gap = (0.99 if marker == 0 else 0.01 / 3), (0.05 if blank else 0.95)
                 emit[2 * r + kind, symbol] = seen * gap * (q if question else 1 - q)
-    return Model(np.log(start), np.where(allowed(), np.log(move), -1e9), np.log(emit))
+    return Model(exact(np.log(start)), np.where(allowed(), exact(np.log(move)), FORBIDDEN), exact(np.log(emit)))
 
 
-def viterbi(model: Model, symbols: list[int]) -> list[int]:
-    """The likeliest states; ties go to the lower state."""
-    if not symbols:
-        return []
-    score = model.start + model.emit[:, symbols[0]]
+def exact(x: np.ndarray) -> np.ndarray:
+    """Multiples of 2**-20: sums of up to 2**28 of them have no rounding, in whatever order they are added."""
+    return np.round(x * (1 << 20)) / (1 << 20)
+
+
+def transfer(model: Model, symbols: list[int]) -> np.ndarray:
+    """[i, j]: score of the best way from state i before the symbols to state j at the last of them."""
+    out = np.where(np.eye(6, dtype=bool), 0.0, FORBIDDEN)
+    for s in symbols:
+        out = (out[:, :, None] + model.move[None]).max(axis=1) + model.emit[:, s]
+    return out
+
+
+def trellis(model: Model, symbols: list[int], entry: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(back pointers, scores at the last symbol); ``entry``: scores before the first symbol, none at a transcript's start."""
     back = np.zeros((len(symbols), 6), np.int8)
-    for t, s in enumerate(symbols[1:], 1):
+    score = entry
+    for t, s in enumerate(symbols):
+        if score is None:
+            score = model.start + model.emit[:, s]
+            continue
         paths = score[:, None] + model.move
         back[t] = paths.argmax(axis=0)
         score = paths[back[t], np.arange(6)] + model.emit[:, s]
-    states = [int(score.argmax())]
-    for t in range(len(symbols) - 1, 0, -1):
-        states.append(int(back[t, states[-1]]))
-    return states[::-1]
+    return back, score
+
+
+def trace(back: np.ndarray, state: int) -> tuple[list[int], int]:
+    """(states that end in ``state``, the state before the first)."""
+    states = []
+    for pointers in back[::-1]:
+        states.append(state)
+        state = int(pointers[state])
+    return states[::-1], state
 
 
-def lines_of(text: str) -> list[tuple[int, str, str]]:
-    """(symbol, line, line without its marker) of every line that is not blank."""
-    out, blank = [], True
+def viterbi(model: Model, symbols: list[int]) -> list[int]:
+    """The likeliest states; ties go to the lower state."""
+    if not symbols:
+        return []
+    back, score = trellis(model, symbols)
+    return trace(back, int(score.argmax()))[0]
+
+
+def lines_of(text: str, blank: bool = True) -> list[tuple[int, str, str]]:
+    """(symbol, line, line without its marker) of every line that is not blank; ``blank``: whether a blank line stands before the text."""
+    out = []
     for line in text.split("\n"):
         if not line.strip():
             blank = True
@@ -147,54 +215,166 @@ def lines_of(text: str) -> list[tuple[int, str, str]]:
     return out
 
 
-def parse(model: Model, text: str) -> list[tuple[str, str]]:
-    """(role, text) turns of a transcript."""
-    lines = lines_of(text)
-    turns: list[tuple[str, list[str]]] = []
-    for state, (symbol, line, rest) in zip(viterbi(model, [x[0] for x in lines]), lines, strict=True):
+def spoken(lines: list[tuple[int, str, str]], states: list[int]) -> list[tuple[bool, str, str]]:
+    """(begins, role, text) of each turn; only the first may go on from lines before."""
+    turns: list[tuple[bool, str, list[str]]] = []
+    for state, (symbol, line, rest) in zip(states, lines, strict=True):
         begins = state % 2 == 0
         said = rest if begins and symbol >= 4 else line
         if begins or not turns:
-            turns.append((ROLES[state // 2], [said] if said else []))
+            turns.append((begins, ROLES[state // 2], [said] if said else []))
         else:
-            turns[-1][1].append(said)
-    return [(role, "\n".join(x)) for role, x in turns]
+            turns[-1][2].append(said)
+    return [(begins, role, "\n".join(x)) for begins, role, x in turns]
 
 
-def render(turns: list[tuple[str, str]]) -> str:
-    return "".join(f"<|{role}|>\n{text}\n<|end|>\n" for role, text in turns)
+def parse(model: Model, text: str) -> list[tuple[str, str]]:
+    """(role, text) turns of a transcript."""
+    lines = lines_of(text)
+    return [turn[1:] for turn in spoken(lines, viterbi(model, [x[0] for x in lines]))]
 
 
-def parse_transcripts(pieces: DataFrame, model: Model, conv: str = "conv_id", order: str = "turn", text: str = "text") -> DataFrame:
-    """(conv_id, block, turns, rendered): the turns of each conversation's transcript, its pieces joined by line breaks."""
-    rows = pieces.select(F.col(conv).alias("conv_id"), F.floor(F.coalesce(F.col(order), F.lit(0)) / BLOCK_PIECES).cast("long").alias("block"), F.col(order).cast("long").alias("place"), F.col(text).alias("text"))
-    ready = rows.repartition("conv_id", "block").sortWithinPartitions("conv_id", "block", "place", "text")
+def render(turns: list[tuple[str, str]]) -> str:
+    return "".join(f"<|{role}|>\n{text}\n<|end|>\n" for role, text in turns)
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["conv_id", "block", "turns", "rendered"]
-        types = [pa.int64(), pa.int64(), pa.list_(pa.struct([("role", pa.string()), ("text", pa.string())])), pa.string()]
 
-        def finish(done):
-            out = [(c, b, parse(model, "\n".join(t or "" for t in texts))) for (c, b), texts in done]
-            return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(([r[0] for r in out], [r[1] for r in out], [[{"role": a, "text": t} for a, t in r[2]] for r in out], [render(r[2]) for r in out]), types, strict=True)], names)
+def parse_transcripts(pieces: DataFrame, model: Model, conv: str = "conv_id", order: str = "turn", text: str = "text", block_pieces: int | None = None) -> DataFrame:
+    """(conv_id, turns, rendered): the turns of each conversation's transcript, its pieces joined by line breaks."""
+    spark, size = pieces.sparkSession, block_pieces or BLOCK_PIECES
+    folder = shared_folder(spark, "chat")
+    kept = "conv_id long, seq long, whole boolean, text string, trailing boolean, lines long, moves array<double>"
+    keys = ["conv_id", "place", "text", "tie"]  # the tie only spreads equal pieces over partitions
+    rows = pieces.select(F.col(conv).cast("long").alias("conv_id"), F.col(order).cast("long").alias("place"), F.col(text).alias("text"), F.monotonically_increasing_id().alias("tie"))
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Blocks in order; one is whole when its conversation begins and ends inside this partition."""
+        base, made, key, held, chars, split = TaskContext.get().partitionId() << 32, 0, None, [], 0, True
+        ready: list[tuple] = []
+
+        def close(whole):
+            nonlocal made
+            said = "\n".join(t or "" for t in held)
+            trailing, n, moves = False, 0, []
+            if not whole:
+                ways = [[x[0] for x in lines_of(said, b)] for b in (False, True)]  # a blank line before the block or none
+                trailing, n = not said.rsplit("\n", 1)[-1].strip(), len(ways[0])
+                moves = np.stack([transfer(model, w) for w in ways]).ravel().tolist()
+            ready.append((key[0], base + made, whole, said, trailing, n, moves))
+            made += 1
 
-        key, held, done = None, [], []
         for batch in batches:
-            for c, b, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                if key != (c, b):
+            for c, t in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                if key != (c,):
                     if key is not None:
-                        done.append((key, held))
-                    key, held = (c, b), []
+                        close(not split)
+                    split = key is None  # the first conversation may have begun in the partition before
+                    key, held, chars = (c,), [], 0
+                elif len(held) >= size or chars >= BLOCK_CHARS:
+                    close(False)
+                    held, chars, split = [], 0, True
                 held.append(t)
-                if len(done) >= 500:
-                    yield finish(done)
-                    done = []
+                chars += len(t or "")
+                if len(ready) >= 500:
+                    yield _batch(ready, kept)
+                    ready.clear()
         if key is not None:
-            done.append((key, held))
-        if done:
-            yield finish(done)
+            close(False)  # it may go on in the next partition
+        if ready:
+            yield _batch(ready, kept)
+
+    rows.repartitionByRange(*keys).sortWithinPartitions(*keys).mapInArrow(cut, kept).write.parquet(f"{folder}/blocks")
+    blocks = spark.read.schema(kept).parquet(f"{folder}/blocks")
+
+    def decode_whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = [parse(model, t) for t in batch.column(1).to_pylist()]
+            yield _batch([(c, _turns(x), render(x)) for c, x in zip(batch.column(0).to_pylist(), out, strict=True)], PARSED)
+
+    alone = blocks.where("whole").select("conv_id", "text").mapInArrow(decode_whole, PARSED)
+
+    entered = "seq long, blank boolean, entry array<double>"
+
+    def forward(table: pa.Table) -> pa.Table:
+        """What each block of a conversation begins with."""
+        score, blank, out = None, True, []
+        for r in table.sort_by("seq").to_pylist():
+            out.append((r["seq"], blank, None if score is None else score.tolist()))
+            if r["lines"]:
+                ways = np.array(r["moves"]).reshape(2, 6, 6)[int(blank)]
+                score = (score[:, None] + ways).max(axis=0) if score is not None else np.array(r["first"])[6 * blank : 6 * blank + 6]
+            blank = r["trailing"]
+        return pa.Table.from_batches([_batch(out, entered)])
+
+    def starts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = []
+            for r in batch.to_pylist():
+                first = np.concatenate([trellis(model, [x[0] for x in lines_of(r["text"], b)])[1] for b in (False, True)]).tolist() if r["lines"] else []
+                out.append((r["conv_id"], r["seq"], r["trailing"], r["lines"], r["moves"], first))
+            yield _batch(out, summary)
+
+    summary = "conv_id long, seq long, trailing boolean, lines long, moves array<double>, first array<double>"
+    cuts = blocks.where("not whole")
+    cuts.select("conv_id", "seq", "text", "trailing", "lines", "moves").mapInArrow(starts, summary).groupBy("conv_id").applyInArrow(forward, entered).write.parquet(f"{folder}/entries")
+    entries = spark.read.schema(entered).parquet(f"{folder}/entries")
+    opened = cuts.select("conv_id", "seq", "text").join(entries, "seq")
+
+    ways_back = "conv_id long, seq long, best long, before array<long>"
+
+    def pointers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = []
+            for r in batch.to_pylist():
+                back, score = trellis(model, [x[0] for x in lines_of(r["text"], r["blank"])], None if r["entry"] is None else np.array(r["entry"]))
+                out.append((r["conv_id"], r["seq"], None if score is None else int(score.argmax()), [trace(back, s)[1] for s in range(6)]))
+            yield _batch(out, ways_back)
+
+    ended = "seq long, exit long"
+
+    def backward(table: pa.Table) -> pa.Table:
+        """The state each block of a conversation ends in."""
+        state, out = None, []
+        for r in table.sort_by([("seq", "descending")]).to_pylist():
+            state = r["best"] if state is None else state
+            out.append((r["seq"], state))
+            state = None if state is None else r["before"][state]
+        return pa.Table.from_batches([_batch(out, ended)])
+
+    exits = opened.select("conv_id", "seq", "text", "blank", "entry").mapInArrow(pointers, ways_back).groupBy("conv_id").applyInArrow(backward, ended)
+    parts = f"conv_id long, seq long, begins array<boolean>, turns {TURN}"
+
+    def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = []
+            for r in batch.to_pylist():
+                lines = lines_of(r["text"], r["blank"])
+                back, _ = trellis(model, [x[0] for x in lines], None if r["entry"] is None else np.array(r["entry"]))
+                turns = spoken(lines, trace(back, r["exit"])[0])
+                out.append((r["conv_id"], r["seq"], [t[0] for t in turns], _turns([t[1:] for t in turns])))
+            yield _batch(out, parts)
+
+    def together(table: pa.Table) -> pa.Table:
+        turns: list[tuple[str, list[str]]] = []
+        for r in table.select(["seq", "begins", "turns"]).sort_by("seq").to_pylist():
+            for begins, t in zip(r["begins"], r["turns"], strict=True):
+                if begins or not turns:
+                    turns.append((t["role"], []))
+                if t["text"]:
+                    turns[-1][1].append(t["text"])
+        done = [(role, "\n".join(x)) for role, x in turns]
+        return pa.Table.from_batches([_batch([(table["conv_id"][0].as_py(), _turns(done), render(done))], PARSED)])
+
+    joined = opened.join(exits, "seq").select("conv_id", "seq", "text", "blank", "entry", "exit").mapInArrow(decode, parts).groupBy("conv_id").applyInArrow(together, PARSED)
+    return alone.unionByName(joined)
+
+
+def _turns(turns: list[tuple[str, str]]) -> list[dict]:
+    return [{"role": role, "text": text} for role, text in turns]
+
 
-    return ready.select("conv_id", "block", "place", "text").mapInArrow(work, f"conv_id long, block long, turns {TURN}, rendered string")
+def _batch(rows: list[tuple], schema: str) -> pa.RecordBatch:
+    fields = pa.schema([(name, ARROW[kind]) for name, kind in (x.split() for x in schema.split(", "))])
+    return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True) if rows else [[]] * len(fields), fields, strict=True)], schema=fields)
 
 
 def as_transcript(turns: DataFrame, unmarked_every: int = 7) -> DataFrame:
@@ -211,7 +391,7 @@ def as_transcript(turns: DataFrame, unmarked_every: int = 7) -> DataFrame:
 
 
 def digest(parsed: DataFrame) -> DataFrame:
-    return parsed.select("conv_id", "block", F.size("turns").cast("long").alias("n_turns"), F.array_join(F.transform("turns", lambda t: F.substring(t["role"], 1, 1)), "").alias("roles"), F.sha2("rendered", 256).alias("rendered_sha256"))
+    return parsed.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.array_join(F.transform("turns", lambda t: F.substring(t["role"], 1, 1)), "").alias("roles"), F.sha2("rendered", 256).alias("rendered_sha256"))
 
 
 def brute_viterbi(model: Model, symbols: list[int]) -> float:

@@ -173,3 +173,27 @@ def test_odd_transcripts(spark):
     assert [t["role"] for t in got[None]["turns"]] == ["user", "assistant"]
     assert got[2]["turns"][0]["text"] == "hi?\nthere"
     assert chat_format.parse_transcripts(df.where("false"), model).count() == 0
+
+
+def test_long_conversations_are_decoded_whole(spark):
+    """1500 pieces with sparse, repeated and null positions, cut into blocks of any size, give what one pass over the transcript gives."""
+    rng = random.Random(8)
+    said = ["User: is it so?", "Assistant: yes", "and so on", "", "what then?", "\nAI: no\n", "System: be brief", "plain words", "User:", None]
+    rows = [(c, p, rng.choice(said)) for c in (1, 2, None) for p in [None, None, *(rng.choice((7, 1000, 1)) * k for k in range(1500))]] + [(5, 0, "User: hi")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, text string")
+    model = chat_format.fit(spark.read.parquet("/root/testdata/sf0.001/conversations.parquet"))
+    low = lambda x: (x is not None, x or 0)
+    want = {}
+    for c in (1, 2, None, 5):
+        mine = sorted((r for r in rows if r[0] == c), key=lambda r: (low(r[1]), r[2] is not None, r[2] or ""))
+        want[c] = chat_format.parse(model, "\n".join(r[2] or "" for r in mine))
+    for size in (512, 3):
+        got = chat_format.parse_transcripts(df, model, block_pieces=size).collect()
+        assert len(got) == 4 and {r["conv_id"]: [(t["role"], t["text"]) for t in r["turns"]] for r in got} == want
+        assert all(r["rendered"] == chat_format.render(want[r["conv_id"]]) for r in got)
+
+
+def test_turns_after_the_512th_start_no_conversation(spark):
+    whole = [(1, t, ("user", "assistant")[t % 2], "x") for t in range(2000)]
+    got = chat_format.fit(spark.createDataFrame(whole, "conv_id long, turn long, role string, text string").repartition(5))
+    assert got.start[2] - got.start[4] == pytest.approx(np.log(1.5 / 0.5), abs=1e-5)
