@@ -21,10 +21,18 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def ngram_jaccard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each class of near copies, the document with the least id stays."""
-    found = jaccard_join.similar_documents(docs)
-    others = found.where(F.col("doc_id") != F.col("class_id")).select(F.col("doc_id").alias("gone"))
-    return docs.join(others, docs["doc_id"] == F.col("gone"), "left_anti")
+    """Of each class of near copies one row stays, that of the least id (null is the largest; a hash decides between equal ids).
+
+    Rows are told apart by a number of their own, as ids may be null or repeated; it is written once, so that every reading agrees on it.
+    A row without words is a class by itself.
+    """
+    folder = shared_folder(spark, "rows")
+    docs.withColumn("row", F.monotonically_increasing_id()).write.parquet(f"{folder}/numbered")
+    numbered = spark.read.parquet(f"{folder}/numbered")
+    classes = jaccard_join.similar_documents(numbered, doc_id="row").select(F.col("doc_id").alias("row"), "class_id")
+    ranks = numbered.select("row", F.struct(F.col("doc_id").isNull().alias("bare"), "doc_id", F.xxhash64("text").alias("tie"), "row").alias("rank"))
+    kept = ranks.join(classes, "row").groupBy("class_id").agg(F.min("rank").alias("rank")).select(F.col("rank.row").alias("row"))
+    return numbered.join(kept, "row", "left_semi").drop("row")
 
 
 def suffix_array(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

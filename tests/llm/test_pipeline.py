@@ -50,3 +50,17 @@ def test_stages_keep_columns_and_take_odd_rows(spark):
             assert sorted(out.columns) == sorted(corpus_pipeline.COLUMNS), name
             out.collect()
         assert corpus_pipeline.byte_bpe(spark, frame, "").count() == frame.count()
+
+
+def test_near_copies_keep_one_row_of_each_class(spark):
+    text = lambda seed: " ".join(f"w{seed}x{i}" for i in range(60))
+    near = lambda seed: text(seed) + " end"
+    rows = [(1, text(1)), (1, text(1)), (2, text(2)), (3, near(2)), (3, text(3)), (None, text(4)), (None, near(4)), (None, near(2)), (7, text(5)), (6, near(5)), (8, ""), (9, None)]
+    df = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    out = corpus_pipeline.ngram_jaccard(spark, df, "")
+    got = [(r["doc_id"], r["text"]) for r in out.collect()]
+    alone = [x for x in got if x[0] is None]
+    assert len(alone) == 1 and alone[0][1] in (text(4), near(4))
+    assert sorted((x for x in got if x[0] is not None), key=str) == sorted([(1, text(1)), (2, text(2)), (3, text(3)), (6, near(5)), (8, ""), (9, None)], key=str)
+    cut = {(r["doc_id"], r["text"]) for r in corpus_pipeline.suffix_array(spark, out, "").collect()}
+    assert (1, text(1)) in cut
