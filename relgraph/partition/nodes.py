@@ -5,6 +5,7 @@ A partition is (type, id, part); unlike the schema-tree plan it has a row per no
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -38,18 +39,26 @@ def both_ways(edges: DataFrame) -> DataFrame:
     return flat.unionByName(flat.select(F.col("v").alias("u"), F.col("u").alias("v"))).groupBy("u", "v").agg(F.count(F.lit(1)).alias("w"))
 
 
-def _coarsen(links: DataFrame, sizes: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Merges pairs that are each other's heaviest neighbour: (map u -> c, coarse links, coarse sizes)."""
+def _coarsen(links: DataFrame, sizes: DataFrame, loose: bool = False) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Merges pairs that are each other's heaviest neighbour, then pairs of the others that have one heaviest neighbour (``loose``: any
+    two of the others): (map u -> c, coarse links, coarse sizes).  Groups of the second step are dealt into buckets of about 64."""
     choice = links.groupBy("u").agg(F.max_by("v", F.struct("w", F.pmod(F.xxhash64("v", "u"), F.lit(1 << 30)), -F.col("v"))).alias("v"))
     other = choice.select(F.col("u").alias("v"), F.col("v").alias("back"))
-    pairs = choice.join(other, "v").where((F.col("back") == F.col("u")) & (F.col("u") < F.col("v"))).select(F.col("v").alias("u"), F.col("u").alias("c"))
-    merged = sizes.join(pairs, "u", "left").select("u", F.coalesce("c", "u").alias("c"), "size")
-    to = merged.select("u", "c")
+    pairs = choice.join(other, "v").where((F.col("back") == F.col("u")) & (F.col("u") < F.col("v"))).select("u", "v").checkpoint(eager=True)
+    single = sizes.select("u").join(pairs.select(F.explode(F.array("u", "v")).alias("u")), "u", "left_anti")
+    single = single.select("u", F.lit(None).cast("long").alias("hub")) if loose else single.join(choice, "u", "left").select("u", F.col("v").alias("hub"))
+    single = single.select("u", F.coalesce("hub", F.lit(-1)).alias("hub"))
+    crowd = single.groupBy("hub").agg(F.ceil(F.count(F.lit(1)) / 64).alias("buckets"))
+    dealt = single.join(crowd, "hub").withColumn("bucket", F.pmod(F.xxhash64("u"), F.col("buckets")))
+    dealt = dealt.withColumn("k", F.floor((F.row_number().over(Window.partitionBy("hub", "bucket").orderBy("u")) - 1) / 2))
+    siblings = dealt.select("u", F.min("u").over(Window.partitionBy("hub", "bucket", "k")).alias("c"))
+    to = siblings.unionByName(pairs.select(F.col("u").alias("c"), F.explode(F.array("u", "v")).alias("u"))).checkpoint(eager=True)
+    merged = sizes.join(to, "u")
     coarse = links.join(to.withColumnRenamed("c", "a"), "u").join(to.select(F.col("u").alias("v"), F.col("c").alias("b")), "v").where("a <> b").groupBy(F.col("a").alias("u"), F.col("b").alias("v")).agg(F.sum("w").alias("w"))
     return to, coarse, merged.groupBy(F.col("c").alias("u")).agg(F.sum("size").alias("size"))
 
 
-def _grow(links: list, sizes: dict[int, int], p: int) -> dict[int, int]:
+def _grow(links: Iterable, sizes: dict[int, int], p: int) -> dict[int, int]:
     """Greedy growth on the driver over a coarse graph of bounded size."""
     near: dict[int, list] = {}
     for u, v, w in links:
@@ -91,21 +100,15 @@ def _refine(links: DataFrame, part: DataFrame, p: int, rounds: int, by: str) ->
         gains = best_away.join(home, "u", "left").withColumn("gain", F.col("go") - F.coalesce("stay", F.lit(0))).where("gain > 0")
         gains = gains.where(F.pmod(F.xxhash64("u", F.lit(i)), F.lit(2)) == 0)  # half at a time, so that neighbours do not just trade places
         level = gains.groupBy("own", "to", "gain").agg(F.count(F.lit(1)).alias("n"))
-        counts = {}
-        for r in level.orderBy(F.desc("gain")).limit(100_000).collect():  # a row for each two parts and gain
-            counts.setdefault((r["own"], r["to"]), []).append((r["gain"], r["n"]))
-        quota = {}
-        for (a, b), rows in counts.items():
-            quota[a, b] = min(sum(n for _, n in rows), sum(n for _, n in counts.get((b, a), [])))
-        rows = []
-        for (a, b), levels in counts.items():
-            room = quota[a, b]
-            for g, n in levels:
-                rows.append((a, b, g, min(1.0, room / n) if room > 0 else 0.0))
-                room -= n
-        if not rows:
-            break
-        take = F.broadcast(part.sparkSession.createDataFrame(rows, "own int, to int, gain long, share double"))
+        above = Window.rowsBetween(Window.unboundedPreceding, -1)
+        bands = level.groupBy("own", "to", F.floor(F.col("gain") / 1024).alias("band")).agg(F.sum("n").alias("total"))
+        room = bands.groupBy("own", "to").agg(F.sum("total").alias("all"))
+        back = room.select(F.col("own").alias("to"), F.col("to").alias("own"), F.col("all").alias("other"))
+        room = room.join(back, ["own", "to"]).select("own", "to", F.least("all", "other").alias("room"))
+        bands = bands.withColumn("higher", F.coalesce(F.sum("total").over(above.partitionBy("own", "to").orderBy(F.desc("band"))), F.lit(0)))
+        level = level.withColumn("band", F.floor(F.col("gain") / 1024)).join(bands, ["own", "to", "band"])
+        level = level.withColumn("before", F.col("higher") + F.coalesce(F.sum("n").over(above.partitionBy("own", "to", "band").orderBy(F.desc("gain"))), F.lit(0)))
+        take = level.join(F.broadcast(room), ["own", "to"]).where("room > before").select("own", "to", "gain", F.least(F.lit(1.0), (F.col("room") - F.col("before")) / F.col("n")).alias("share"))
         moves = gains.join(take, ["own", "to", "gain"]).where(F.pmod(F.xxhash64(F.col("u"), F.lit(i), F.lit("m")), F.lit(1_000_000)) < F.col("share") * 1_000_000).select("u", F.col("to").alias("new"))
         trial = part.join(moves, "u", "left").select("u", F.coalesce("new", "part").cast("int").alias("part")).checkpoint(eager=True)
         now = value(trial)
@@ -115,8 +118,8 @@ def _refine(links: DataFrame, part: DataFrame, p: int, rounds: int, by: str) ->
     return part
 
 
-def multilevel(graph: HeteroGraph, p: int, by: str = "cut", rounds: int = 4, levels: int = 8, small: int = 10_000) -> DataFrame:
-    """Coarsen by mutual heaviest edges, grow parts greedily on the coarsest graph (driver only below ``small`` vertices), project and refine.
+def multilevel(graph: HeteroGraph, p: int, by: str = "cut", rounds: int = 4, small: int = 10_000) -> DataFrame:
+    """Coarsen by mutual heaviest edges and pairs with one heaviest neighbour until ``small`` vertices are left, grow parts greedily on the coarsest graph (driver only below ``small`` vertices), project and refine.
 
     ``by``: ``cut`` counts edges between parts, ``volume`` counts for each node the other parts its neighbours are in.
     Needs a checkpoint directory.
@@ -127,22 +130,16 @@ def multilevel(graph: HeteroGraph, p: int, by: str = "cut", rounds: int = 4, lev
     links = both_ways(edges).checkpoint(eager=True)
     sizes = nodes.select(F.col("gid").alias("u"), F.lit(1).cast("long").alias("size"))
     stack, n = [], sizes.count()
-    for _ in range(levels):
-        if n <= small:
-            break
-        to, coarse, coarse_sizes = _coarsen(links, sizes)
-        to = to.checkpoint(eager=True)
+    loose = False
+    while n > small:
+        to, coarse, coarse_sizes = _coarsen(links, sizes, loose)
         coarse, coarse_sizes = coarse.checkpoint(eager=True), coarse_sizes.checkpoint(eager=True)
         m = coarse_sizes.count()
         stack.append((to, links, sizes))
-        links, sizes, slow, n = coarse, coarse_sizes, m > 0.95 * n, m
-        if slow:
-            break
-    if n <= small:
-        part = _grow(links.collect(), {r["u"]: r["size"] for r in sizes.collect()}, p)
-        part = spark.createDataFrame(list(part.items()), "u long, part int")
-    else:
-        part = sizes.select("u", F.pmod(F.xxhash64("u"), F.lit(p)).cast("int").alias("part"))
+        links, sizes, loose, n = coarse, coarse_sizes, m > 0.9 * n, m
+    ends, loads = links.select("u", "v", "w").toArrow(), sizes.select("u", "size").toArrow()
+    part = _grow(zip(*(c.to_pylist() for c in ends.columns), strict=True), dict(zip(*(c.to_pylist() for c in loads.columns), strict=True)), p)
+    part = spark.createDataFrame(list(part.items()), "u long, part int")
     for to, fine, _ in reversed(stack):
         part = to.join(part.withColumnRenamed("u", "c"), "c").select("u", "part")
         part = _refine(fine, part, p, rounds, by)

@@ -261,3 +261,16 @@ def test_training_curves_coincide(spark, toy):
 
 def test_type_codes_differ():
     assert len({type_code(t) for t in catalog.KEYS}) == len(catalog.KEYS)
+
+
+def test_multilevel_coarsens_stars_and_lone_vertices(spark):
+    """Vertices that are nobody's heaviest neighbour merge too, so that growth on the driver always starts from few."""
+    from relgraph.partition import nodes
+
+    spark.sparkContext.setCheckpointDir("/tmp/relgraph-test-checkpoint")
+    star = spark.range(1, 2001).selectExpr("id % 20 AS a", "id + 100 AS b")
+    links = star.selectExpr("a AS u", "b AS v", "1L AS w").union(star.selectExpr("b AS u", "a AS v", "1L AS w"))
+    sizes = links.select("u").distinct().union(spark.range(5000, 5500).toDF("u")).selectExpr("u", "1L AS size")
+    to, _, coarse = nodes._coarsen(links, sizes)
+    assert to.count() == sizes.count() == coarse.agg({"size": "sum"}).first()[0] and coarse.count() < 0.6 * sizes.count()
+    assert nodes._coarsen(links, sizes, True)[2].count() < 0.6 * sizes.count()
