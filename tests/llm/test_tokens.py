@@ -3,6 +3,7 @@ import random
 
 import numpy as np
 from relgraph import _tokenizer_assets as tokenizers
+import pytest
 import sentencepiece
 import tiktoken
 
@@ -39,11 +40,32 @@ def test_replay_equals_library_and_round_trips(spark):
     assert all((r["text"] or "") == r["back"] for r in back.collect())
 
 
-def test_small_memo_changes_nothing(monkeypatch):
-    monkeypatch.setattr(bpe_replay, "MEMO", 5)
+def test_small_chunks_and_unknown_words_change_nothing(spark, monkeypatch):
     table, want = bpe_replay.MergeTable(RANKS, tokenizers.PATTERN), library()
     for t in texts(200):
-        assert np.frombuffer(table.encode([t])[0], "<u4").tolist() == want.encode_ordinary(t)
+        assert np.frombuffer(table.encode([t], {})[0], "<u4").tolist() == want.encode_ordinary(t)
+    monkeypatch.setattr(bpe_replay, "BLOCK_CHARS", 60)
+    blocks = bpe_replay.blocks
+    monkeypatch.setattr(bpe_replay, "blocks", lambda column: blocks(column, 60))
+    monkeypatch.setattr(bpe_replay, "CHUNK_CHARS", 300)
+    monkeypatch.setattr(bpe_replay, "REPLAY_BYTES", 50)
+    monkeypatch.setattr(bpe_replay, "BUCKET_BYTES", 2000)
+    rows = list(enumerate(texts(400)))
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    for frame in (df, df.orderBy("text")):
+        got = bpe_replay.encode(frame, RANKS, tokenizers.PATTERN).collect()
+        assert {r["doc_id"]: np.frombuffer(r["ids"], "<u4").tolist() for r in got} == {i: want.encode_ordinary(t) for i, t in rows}
+
+
+def test_long_texts_and_clashing_columns(spark):
+    long = ["a" * 300_000 + " " + "ab " * 300_000, " " * 200_000 + "x", "=-" * 100_000 + "\n" * 50_000]
+    df = spark.createDataFrame(list(enumerate(long)), "part long, text string")
+    got = bpe_replay.encode(df, RANKS, tokenizers.PATTERN, decoded="decoded").collect()
+    assert {r["part"]: bytes(r["decoded"]).decode() for r in got} == dict(enumerate(long))
+    assert np.frombuffer(next(r["ids"] for r in got if r["part"] == 0), "<u4").tolist() == library().encode_ordinary(long[0])
+    for clash in ("text", "Part"):
+        with pytest.raises(ValueError, match="already"):
+            bpe_replay.encode(df, RANKS, tokenizers.PATTERN, out=clash)
 
 
 def test_pair_of_lower_rank_is_merged_first():
@@ -52,12 +74,14 @@ def test_pair_of_lower_rank_is_merged_first():
     base = {bytes([b]): b for b in range(256)} | {b"ab": 900, b"abc": 300, b"ca": 400}
     small = tiktoken.Encoding("small", pat_str=r"[a-z]+", mergeable_ranks=base, special_tokens={})
     table.ranks, table.spelling = base, [b""] * 901
-    table.single = np.arange(256)
-    table.pairs = {a << 32 | b: r for p, r in base.items() for i in range(1, len(p)) if (a := base.get(p[:i])) is not None and (b := base.get(p[i:])) is not None}
-    table.of_bytes = np.array([[table.pairs.get(a << 32 | b, -1) for b in range(256)] for a in range(256)])
+    table.single = np.arange(256, dtype=np.int32)
+    pairs = {(a, b): r for p, r in base.items() for i in range(1, len(p)) if (a := base.get(p[:i])) is not None and (b := base.get(p[i:])) is not None}
+    table.pairs = bpe_replay.PairRanks(pairs)
+    table.of_bytes = np.array([[pairs.get((a, b), -1) for b in range(256)] for a in range(256)], np.int32)
     rng = random.Random(3)
     words = ["".join(rng.choice("abc") for _ in range(rng.randint(1, 12))) for _ in range(300)]
-    assert table.replay([w.encode() for w in words]) == [small.encode_ordinary(w) for w in words]
+    ids, counts = table.replay([w.encode() for w in words])
+    assert [x.tolist() for x in np.split(ids, np.cumsum(counts)[:-1])] == [small.encode_ordinary(w) for w in words]
 
 
 def test_counts_equal_library(spark):
