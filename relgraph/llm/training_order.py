@@ -15,8 +15,8 @@ from __future__ import annotations
 
 import hashlib
 import json
+import re
 import uuid
-from array import array
 from collections.abc import Iterator
 from dataclasses import asdict, dataclass
 from functools import partial
@@ -27,7 +27,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bpe_replay import MergeTable, blocks, merge_table
+from .bpe_replay import WHITE, blocks, merge_table
 from .shared import file_system
 from .textbytes import U64, mix
 
@@ -40,8 +40,11 @@ def encoded_schema(width: int) -> str:
 
 
 PLACE_DOCS = 4096
+SHARD_BYTES, MANY_SHARDS = (16 << 20, 256 << 20), 1 << 16
+LONG_RUN = 1 << 15
+LONG_SPACE = re.compile(f"[{WHITE}]{{{LONG_RUN}}}")
 ENCODED = "part int, first long, doc_id long, n_tokens long, n_sequences long"
-PLACED = "shard int, slot array<int>, doc_id array<long>, piece array<int>, n_tokens array<short>, data binary"
+PLACED = "shard int, slot array<int>, doc_id array<long>, piece array<int>, n_tokens array<int>, data binary"
 INDEX = "slot long, shard int, offset long, doc_id long, piece long, n_tokens long, ids_sha256 string"
 
 
@@ -91,45 +94,43 @@ class Manifest:
         return -(-self.sequences // self.shard_slots)
 
 
-def library_table(path: str, pattern: str) -> MergeTable:
-    """The merge table with new words encoded by the tokenizer library, which this operator only needs ids from."""
-    import tiktoken
+class Library:
+    """Ids by the tokenizer library, which this operator only needs ids from."""
 
-    table = merge_table(path, pattern)
-    if not isinstance(table, _LibraryTable):
-        library = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=table.ranks, special_tokens={})
-        table = _LIBRARY.setdefault((path, pattern), _LibraryTable(table, library))
-    return table
+    def __init__(self, path: str, pattern: str):
+        import tiktoken
 
+        self.table = merge_table(path, pattern)
+        self.library = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=self.table.ranks, special_tokens={})
 
-class _LibraryTable(MergeTable):
-    def __init__(self, table: MergeTable, library):
-        self.__dict__.update(table.__dict__)
-        self.memo, self.library = {}, library
+    def encode(self, text: str | None) -> np.ndarray:
+        if not text:
+            return np.zeros(0, np.uint32)
+        if len(text) >= LONG_RUN and (LONG_SPACE.search(text) or max(map(len, text.split()), default=0) >= LONG_RUN):
+            return np.frombuffer(self.table.encode([text])[0], "<u4")  # the library's pattern engine gives up on runs of a million characters
+        return self.library.encode_to_numpy(text)
 
-    def learn(self, words) -> None:
-        new = [w for w in words if w not in self.memo]
-        encode = self.library.encode_ordinary
-        for w in new:
-            self.memo[w] = array("I", encode(w)).tobytes()
 
-
-_LIBRARY: dict[tuple[str, str], _LibraryTable] = {}
+_LIBRARY: dict[tuple[str, str], Library] = {}
 
 
 def _encode(batches: Iterator[pa.RecordBatch], path: str, pattern: str, length: int, width: int) -> Iterator[pa.RecordBatch]:
     from pyspark import TaskContext
 
-    table = _LIBRARY.get((path, pattern)) or library_table(path, pattern)
+    if (path, pattern) not in _LIBRARY:
+        _LIBRARY[path, pattern] = Library(path, pattern)
+    encode = _LIBRARY[path, pattern].encode
     part, first = TaskContext.get().partitionId(), 0
     for batch in batches:
         for start, texts in blocks(batch.column(1)):
-            ids = [np.frombuffer(x, np.uint8).reshape(-1, 4) for x in table.encode(texts)]
+            ids = list(map(encode, texts))
             tokens = np.fromiter(map(len, ids), np.int64, len(ids))
+            planes = np.concatenate(ids).astype(f"<u{width}").view(np.uint8).reshape(-1, width) if len(ids) else np.zeros((0, width), np.uint8)
+            offsets = pa.py_buffer(np.r_[0, np.cumsum(tokens)].astype(np.int32))
             n = -(-tokens // length)
             ends = first + np.cumsum(n)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.full(len(ids), part, np.int32)), pa.array(ends - n), batch.column(0).slice(start, len(texts)), pa.array(tokens), pa.array(n), *[pa.array([x[:, k].tobytes() for x in ids], pa.binary()) for k in range(width)]],
+                [pa.array(np.full(len(ids), part, np.int32)), pa.array(ends - n), batch.column(0).slice(start, len(texts)), pa.array(tokens), pa.array(n), *[pa.Array.from_buffers(pa.binary(), len(ids), [None, offsets, pa.py_buffer(np.ascontiguousarray(planes[:, k]))]) for k in range(width)]],
                 ["part", "first", "doc_id", "n_tokens", "n_sequences", *[f"byte_{k}" for k in range(width)]],
             )
             first = int(ends[-1])
@@ -188,7 +189,7 @@ def _place(batches: Iterator[pa.RecordBatch], m: Manifest, ranked: np.ndarray) -
             lists = lambda values, t: pa.array([values[g] for g in groups], pa.list_(t))
             planes = [np.ascontiguousarray(matrix[g].reshape(-1, 1).view(np.uint8).T).tobytes() for g in groups]
             yield pa.RecordBatch.from_arrays(
-                [pa.array(shard[by][cuts].astype(np.int32)), lists((slot % m.shard_slots).astype(np.int32), pa.int32()), lists(docs[row], pa.int64()), lists(piece.astype(np.int32), pa.int32()), lists(np.minimum(m.length, tokens[row] - piece * m.length).astype(np.int16), pa.int16()), pa.array([squeeze.compress(x) for x in planes], pa.binary())],
+                [pa.array(shard[by][cuts].astype(np.int32)), lists((slot % m.shard_slots).astype(np.int32), pa.int32()), lists(docs[row], pa.int64()), lists(piece.astype(np.int32), pa.int32()), lists(np.minimum(m.length, tokens[row] - piece * m.length).astype(np.int32), pa.int32()), pa.array([squeeze.compress(x) for x in planes], pa.binary())],
                 ["shard", "slot", "doc_id", "piece", "n_tokens", "data"],
             )
 
@@ -231,10 +232,10 @@ def _write(batches: Iterator[pa.RecordBatch], folder: str, m: Manifest, ranked:
         yield finish(shard, rows)
 
 
-def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: int = 128, key: int = 1, shard_bytes: int = 16 << 20, pad: int = 0) -> DataFrame:
+def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: int = 128, key: int = 1, shard_bytes: int | None = None, pad: int = 0) -> DataFrame:
     """Writes shards and ``manifest.json`` under ``folder`` as the returned index (slot, shard, offset, doc_id, piece, n_tokens, ids_sha256) is computed.
 
-    The ids are written once as a table; its parts are numbered in input order, and only one count per part comes to the driver.
+    Shards have ``shard_bytes``, or grow with the corpus within ``SHARD_BYTES``.  The ids are written once as a table; its parts are numbered in input order, and only one count per part comes to the driver.
     """
     spark = docs.sparkSession
     width = 2 if len(merge_table(path, pattern).spelling) <= 1 << 16 else 4
@@ -246,6 +247,7 @@ def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: i
     for r in counts:
         base.append((r["part"], total))
         total += r["n"]
+    shard_bytes = shard_bytes or min(max(total * length * width // MANY_SHARDS, SHARD_BYTES[0]), SHARD_BYTES[1])
     m = Manifest(total, length, width, max(1, shard_bytes // (length * width)), key, pad)
     fs, root = file_system(folder)
     fs.create_dir(root)
