@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe_replay import WHITE, blocks, merge_table
+from .census import bundle, unbundle
 from .shared import file_system
 from .textbytes import U64, mix
 
@@ -44,7 +45,8 @@ SHARD_BYTES, MANY_SHARDS = (16 << 20, 256 << 20), 1 << 16
 LONG_RUN = 1 << 15
 LONG_SPACE = re.compile(f"[{WHITE}]{{{LONG_RUN}}}")
 ENCODED = "part int, first long, doc_id long, n_tokens long, n_sequences long"
-PLACED = "shard int, slot array<int>, doc_id array<long>, piece array<int>, n_tokens array<int>, data binary"
+PLACED = "shard int, head binary, data binary"
+HEAD = (np.uint32, np.int64, np.uint8, np.uint32, np.uint32)
 INDEX = "slot long, shard int, offset long, doc_id long, piece long, n_tokens long, ids_sha256 string"
 
 
@@ -169,7 +171,8 @@ def _place(batches: Iterator[pa.RecordBatch], m: Manifest, ranked: np.ndarray) -
     squeeze = zstandard.ZstdCompressor(level=3)
     for batch in batches:
         first, n, tokens = (batch.column(i).to_numpy() for i in (0, 2, 3))
-        docs = batch.column(1).to_numpy(zero_copy_only=False)
+        named = batch.column(1).is_valid().to_numpy(zero_copy_only=False)
+        docs = batch.column(1).fill_null(0).to_numpy(zero_copy_only=False)
         for low in range(0, len(n), PLACE_DOCS):
             count = n[low : low + PLACE_DOCS]
             row = np.repeat(np.arange(low, low + len(count)), count)
@@ -186,12 +189,10 @@ def _place(batches: Iterator[pa.RecordBatch], m: Manifest, ranked: np.ndarray) -
             by = np.argsort(shard, kind="stable")
             cuts = np.flatnonzero(np.diff(shard[by], prepend=-1))
             groups = np.split(by, cuts[1:])
-            lists = lambda values, t: pa.array([values[g] for g in groups], pa.list_(t))
+            columns = (slot % m.shard_slots, docs[row], named[row], piece, np.minimum(m.length, tokens[row] - piece * m.length))
+            heads = [bundle([c[g].astype(t) for c, t in zip(columns, HEAD, strict=True)]) for g in groups]
             planes = [np.ascontiguousarray(matrix[g].reshape(-1, 1).view(np.uint8).T).tobytes() for g in groups]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(shard[by][cuts].astype(np.int32)), lists((slot % m.shard_slots).astype(np.int32), pa.int32()), lists(docs[row], pa.int64()), lists(piece.astype(np.int32), pa.int32()), lists(np.minimum(m.length, tokens[row] - piece * m.length).astype(np.int32), pa.int32()), pa.array([squeeze.compress(x) for x in planes], pa.binary())],
-                ["shard", "slot", "doc_id", "piece", "n_tokens", "data"],
-            )
+            yield pa.RecordBatch.from_arrays([pa.array(shard[by][cuts].astype(np.int32)), pa.array(heads, pa.binary()), pa.array([squeeze.compress(x) for x in planes], pa.binary())], ["shard", "head", "data"])
 
 
 def shard_path(root: str, shard: int) -> str:
@@ -205,8 +206,8 @@ def _write(batches: Iterator[pa.RecordBatch], folder: str, m: Manifest, ranked:
     open_blob = zstandard.ZstdDecompressor()
 
     def finish(shard: int, rows: list[dict]) -> pa.RecordBatch:
-        cat = lambda k: np.concatenate([np.asarray(r[k], dtype=object if k == "doc_id" else np.int64) for r in rows])
-        slot = cat("slot")
+        slot, docs, named, piece, tokens = (np.concatenate(c) for c in zip(*(unbundle(r["head"], list(HEAD)) for r in rows), strict=True))
+        slot = slot.astype(np.int64)
         by = np.argsort(slot)
         data = np.concatenate([np.ascontiguousarray(np.frombuffer(open_blob.decompress(r["data"]), np.uint8).reshape(m.width, -1).T).view(f"<u{m.width}").reshape(-1, m.length) for r in rows])[by]
         data = ranked[data]
@@ -216,7 +217,7 @@ def _write(batches: Iterator[pa.RecordBatch], folder: str, m: Manifest, ranked:
         fs.move(temporary, shard_path(root, shard))
         slot = slot[by]
         return pa.RecordBatch.from_arrays(
-            [pa.array(slot + shard * m.shard_slots), pa.array(np.full(len(slot), shard, np.int32)), pa.array(slot * m.stride), pa.array(cat("doc_id")[by].tolist(), pa.int64()), pa.array(cat("piece")[by]), pa.array(cat("n_tokens")[by]), pa.array([hashlib.sha256(x.tobytes()).hexdigest() for x in data])],
+            [pa.array(slot + shard * m.shard_slots), pa.array(np.full(len(slot), shard, np.int32)), pa.array(slot * m.stride), pa.array(docs[by], mask=named[by] == 0), pa.array(piece[by].astype(np.int64)), pa.array(tokens[by].astype(np.int64)), pa.array([hashlib.sha256(x.tobytes()).hexdigest() for x in data])],
             ["slot", "shard", "offset", "doc_id", "piece", "n_tokens", "ids_sha256"],
         )
 
@@ -240,7 +241,7 @@ def materialise(docs: DataFrame, folder: str, path: str, pattern: str, length: i
     spark = docs.sparkSession
     width = 2 if len(merge_table(path, pattern).spelling) <= 1 << 16 else 4
     plain = docs.select(F.col("doc_id").cast("long"), "text")
-    plain.mapInArrow(partial(_encode, path=path, pattern=pattern, length=length, width=width), encoded_schema(width)).write.mode("overwrite").option("compression", "zstd").parquet(f"{folder}/encoded")
+    plain.mapInArrow(partial(_encode, path=path, pattern=pattern, length=length, width=width), encoded_schema(width)).write.mode("overwrite").option("compression", "zstd").option("parquet.compression.codec.zstd.level", "6").parquet(f"{folder}/encoded")
     encoded = spark.read.schema(encoded_schema(width)).parquet(f"{folder}/encoded")
     counts = encoded.groupBy("part").agg(F.sum("n_sequences").alias("n")).orderBy("part").collect()
     total, base = 0, []
