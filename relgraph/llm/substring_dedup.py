@@ -3,7 +3,7 @@
 Seeds are winnowed anchors: the leftmost least ``seed``-word gram of every window of ``window`` words, so two equal windows
 always have their anchor at the same place.  Documents meet on anchors (a packed census rather than pairs); around an anchor
 that stands in several documents the match is extended both ways, one word of left context at a time: each extension is a
-window, identified by 128 bits of content, and its earliest document is found in a second census.  A window that also starts
+window, identified by 96 bits of content from two independent hashes of its words, and its earliest document is found in a second census.  A window that also starts
 in a document with a smaller id is a repeat; overlapping repeats merge into maximal spans of at least ``window`` words.
 
 Windows are judged on the input, so the result does not depend on an order of removal.
@@ -36,16 +36,19 @@ RESULT_ARROW = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_r
 class Words:
     """Word hashes of a chunk in one array; documents are ranges of it."""
 
-    def __init__(self, chunk: Chunk):
-        hashes, starts, ends, bounds, base, byte = [], [], [], [np.zeros(1, np.int64)], 0, 0
+    def __init__(self, chunk: Chunk, check: bool):
+        hashes, others, starts, ends, bounds, base, byte = [], [], [], [], [np.zeros(1, np.int64)], 0, 0
         for slab in slabs(chunk.texts):
             hashes.append(slab.word_hashes(21))
+            if check:
+                others.append(slab.word_hashes(22))
             starts.append(slab.words[0] + byte)
             ends.append(slab.words[1] + byte)
             bounds.append(slab.word_bounds[1:] + base)
             base += len(hashes[-1])
             byte += len(slab.buf)
         cat = lambda x, t: np.concatenate(x) if x else np.zeros(0, t)
+        self.others = cat(others, U64)
         self.hashes, self.starts, self.ends, self.bounds = cat(hashes, U64), cat(starts, np.int64), cat(ends, np.int64), np.concatenate(bounds)
 
     def __len__(self) -> int:
@@ -79,8 +82,8 @@ def anchor_runs(words: Words, window: int, seed: int) -> tuple[np.ndarray, np.nd
 class Rounds:
     """What one chunk knows after the answers it has so far."""
 
-    def __init__(self, chunk: Chunk, answers: dict[int, pa.Table], plan: Layout, window: int, seed: int, upto: int):
-        self.words = words = Words(chunk)
+    def __init__(self, chunk: Chunk, answers: dict[int, pa.Table], plan: Layout, window: int, seed: int, upto: int, last: bool = False):
+        self.words = words = Words(chunk, check=upto == 2 and not last)
         if upto == 1:
             first, size, where = anchor_runs(words, window, seed)
             self.state = bundle([np.diff(first, prepend=0).astype(np.uint32), size.astype(np.uint16), (where - first).astype(np.uint16)])
@@ -99,7 +102,8 @@ class Rounds:
         self.doc_id = chunk.order_ids[doc] if len(doc) else np.zeros(0, np.int64)
         content = combine(words.hashes, window, 2)[self.start] if len(self.start) else np.zeros(0, U64)
         self.windows, some, self.back = np.unique(content, return_index=True, return_inverse=True)
-        self.check = combine(words.hashes, window, 3)[self.start[some]].astype(np.uint32) if len(some) else np.zeros(0, np.uint32)
+        if not last:
+            self.check = combine(words.others, window, 3)[self.start[some]].astype(np.uint32) if len(some) else np.zeros(0, np.uint32)
         self.earliest = np.full(len(self.windows), np.iinfo(np.int64).max)
         np.minimum.at(self.earliest, self.back, self.doc_id)
 
@@ -128,7 +132,7 @@ def ask_windows(chunk, answers, plan, shape):
 
 
 def cut(chunk, answers, plan, shape):
-    r = Rounds(chunk, answers, plan, *shape, upto=2)
+    r = Rounds(chunk, answers, plan, *shape, upto=2, last=True)
     words, n = r.words, len(r.words)
     change = np.zeros(n + 1, np.int32)
     at = r.repeats(answers.get(2), plan)

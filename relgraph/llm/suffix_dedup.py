@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .census import ASK, Chunk, Layout, answered, ask, bundle, chunked, elsewhere, layout, per_chunk, read_answers, recall, remember, unbundle
-from .textbytes import U64, local_min, mix, rolling
+from .textbytes import U64, eights, local_min, mix, rolling
 
 SEGMENT = 1 << 18
 POSITION_BITS = 23
@@ -35,11 +35,6 @@ RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary"
 RESULT_ARROW = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept", pa.binary())])
 
 
-def eights(buf: np.ndarray) -> np.ndarray:
-    """The 8 bytes from each position as one integer."""
-    return np.lib.stride_tricks.as_strided(buf, (len(buf) - 7, 8), (1, 1)).copy().view("<u8").reshape(-1) if len(buf) >= 8 else np.zeros(0, U64)
-
-
 def gram_order(buf: np.ndarray, seed: int) -> np.ndarray:
     """A cheap content-only order of the ``seed``-byte grams: the least one of a window is its seed."""
     n = len(buf) - seed + 1
@@ -84,8 +79,8 @@ def find_runs(chunk: Chunk, length: int, seed: int) -> tuple[np.ndarray, np.ndar
     return tuple(np.concatenate(x) if x else np.zeros(0, np.int64) for x in (firsts, sizes, wheres))
 
 
-def range_hashes(buf: np.ndarray, start: np.ndarray, end: np.ndarray, which: int) -> np.ndarray:
-    """Hashes of byte ranges sorted (nearly) by start, segment by segment; no range is longer than SEGMENT / 2."""
+def range_hashes(buf: np.ndarray, start: np.ndarray, end: np.ndarray, which: int, gram: int) -> np.ndarray:
+    """Hashes of byte ranges sorted (nearly) by start, segment by segment; ranges have ``gram`` bytes at least and SEGMENT / 2 at most."""
     out = np.zeros(len(start), U64)
     segment = start // SEGMENT
     order = None if (segment[1:] >= segment[:-1]).all() else np.argsort(segment, kind="stable")
@@ -93,8 +88,8 @@ def range_hashes(buf: np.ndarray, start: np.ndarray, end: np.ndarray, which: int
     for k in np.flatnonzero(np.diff(cuts)):
         at = slice(cuts[k], cuts[k + 1]) if order is None else order[cuts[k] : cuts[k + 1]]
         base = k * SEGMENT
-        prefix = rolling(which).prefix(buf[base : base + SEGMENT * 3 // 2])
-        out[at] = rolling(which).spans(prefix, start[at] - base, end[at] - base)
+        prefix = rolling(which).prefix(eights(buf[base : base + SEGMENT * 3 // 2], gram))
+        out[at] = rolling(which).spans(prefix, start[at] - base, end[at] - base - gram + 1)
     return out
 
 
@@ -103,7 +98,7 @@ class Passes:
 
     def __init__(self, chunk: Chunk, answers: dict[int, pa.Table], plan: Layout, length: int, seed: int, cell: int, upto: int):
         self.chunk, self.plan, self.length = chunk, plan, length
-        buf = chunk.buf
+        buf, gram = chunk.buf, min(8, seed)
         if upto == 1:
             first, size, where = find_runs(chunk, length, seed)
             self.state = bundle([np.diff(first, prepend=0).astype(np.uint32), size.astype(np.uint16), (where - first).astype(np.uint16)])
@@ -111,7 +106,7 @@ class Passes:
             first, size, where = (x.astype(np.int64) for x in unbundle(recall(answers.get(1)), [np.uint32, np.uint16, np.uint16]))
             first = np.cumsum(first)
             where += first
-        self.seeds, back, counts = np.unique(range_hashes(buf, where, where + seed, 11), return_inverse=True, return_counts=True)
+        self.seeds, back, counts = np.unique(range_hashes(buf, where, where + seed, 11, gram), return_inverse=True, return_counts=True)
         if upto == 1:
             return
         repeated = ((read_answers(answers.get(1), self.seeds, plan.buckets) > 0) | (counts > 1))[back]
@@ -123,9 +118,9 @@ class Passes:
         self.low = np.maximum(np.repeat(first, n), at - cell * group - cell + 1)
         self.high = np.minimum(np.repeat(first + size - 1, n), at - cell * group)
         middle, shape = at - cell * group, (at - self.low).astype(U64)
-        core = mix(range_hashes(buf, middle, middle + length - cell + 1, 11) + group.astype(U64))
-        cover = mix(range_hashes(buf, self.low, self.high + length, 11) + shape)
-        check = mix(range_hashes(buf, self.low, self.high + length, 12) + shape)
+        core = mix(range_hashes(buf, middle, middle + length - cell + 1, 11, gram) + group.astype(U64))
+        cover = mix(range_hashes(buf, self.low, self.high + length, 11, gram) + shape)
+        check = mix(range_hashes(buf, self.low, self.high + length, 12, gram) + shape)
         order = np.lexsort((cover, core))  # cells sorted by (core, cover); one entry per distinct pair
         new = np.r_[True, (core[order][1:] != core[order][:-1]) | (cover[order][1:] != cover[order][:-1])] if len(order) else np.zeros(0, bool)
         head, entry = np.flatnonzero(new), np.cumsum(new) - 1
@@ -142,7 +137,7 @@ class Passes:
         at = np.flatnonzero(send)
         n = self.high[at] - self.low[at] + 1
         self.suffix = np.repeat(self.low[at], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        self.windows, self.back, self.counts = np.unique(range_hashes(buf, self.suffix, self.suffix + length, 12), return_inverse=True, return_counts=True)
+        self.windows, self.back, self.counts = np.unique(range_hashes(buf, self.suffix, self.suffix + length, 12, gram), return_inverse=True, return_counts=True)
 
     def removed(self, reply: pa.Table | None) -> np.ndarray:
         """Mask over the chunk's bytes."""

@@ -32,15 +32,50 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def eights(buf: np.ndarray, gram: int = 8) -> np.ndarray:
+    """The ``gram`` (up to 8) bytes from each position as one integer."""
+    if len(buf) < gram:
+        return np.zeros(0, U64)
+    if gram < 8:
+        buf = np.concatenate([buf, np.zeros(8 - gram, np.uint8)])
+    out = np.lib.stride_tricks.as_strided(buf, (len(buf) - 7, 8), (1, 1)).copy().view("<u8").reshape(-1)
+    return out if gram == 8 else out & U64((1 << 8 * gram) - 1)
+
+
+def span_hashes(padded: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int) -> np.ndarray:
+    """64-bit hashes of byte ranges; ``padded``: ``eights`` of the buffer with 8 bytes added.
+
+    A range is cut into words of 8 bytes, each is mixed with a key of its place, and the sum is mixed with the length.  The mixing is not
+    linear, so texts cannot be built to collide for every key as they can for polynomials modulo 2**64.
+    """
+    size = end - start
+    n = (size + 7) >> 3
+    key = mix(np.array([seed], U64) * U64(0x9E3779B97F4A7C15))
+    if (n == 1).all():
+        total = mix((padded[start] & _LOW[size]) ^ mix(key))
+    else:
+        first = np.cumsum(n) - n
+        k = np.arange(int(n.sum())) - np.repeat(first, n)
+        left = np.minimum(np.repeat(size, n) - 8 * k, 8)
+        total = mix((padded[np.repeat(start, n) + 8 * k] & _LOW[left]) ^ mix(key + k.astype(U64)))
+        total = np.add.reduceat(total, np.minimum(first, max(len(total) - 1, 0))) if len(total) else np.zeros(len(n), U64)
+        total[n == 0] = 0
+    return mix(total ^ (size.astype(U64) * U64(0x9E3779B97F4A7C15)))
+
+
+_LOW = np.array([(1 << 8 * k) - 1 for k in range(9)], U64)
+
+
 class RollingHash:
-    """Polynomial prefix hash over bytes modulo 2**64: any substring's hash from two prefix values.
+    """Polynomial prefix hash modulo 2**64 over the mixed ``gram``-byte words at every position: any substring's hash from two prefix values.
 
-    The base is odd, hence invertible, so (H[e] - H[s]) * base**-s is the hash of bytes s..e wherever they stand.
+    The base is odd, hence invertible, so (H[e] - H[s]) * base**-s is the hash of the words that begin at s..e wherever they stand.  Words
+    overlap and are mixed by a secret multiplier, so a byte changes up to ``gram`` terms by amounts without a pattern.
     """
 
     def __init__(self, seed: int):
         rng = np.random.Generator(np.random.PCG64(seed))
-        self.table = rng.integers(0, 1 << 63, 256, dtype=np.uint64) * U64(2) + U64(1)
+        self.factor = rng.integers(0, 1 << 63, dtype=np.uint64) * U64(2) + U64(1)
         self.base = int(rng.integers(1 << 40, 1 << 62)) * 4 + 3
         self.inverse = pow(self.base, -1, 1 << 64)
         self._up = self._down = np.ones(1, U64)
@@ -53,15 +88,18 @@ class RollingHash:
                 steps[0] = 1
                 setattr(self, name, np.cumprod(steps, dtype=U64))
 
-    def prefix(self, buf: np.ndarray) -> np.ndarray:
-        self._powers(len(buf) + 1)
-        out = np.empty(len(buf) + 1, U64)
+    def prefix(self, words: np.ndarray) -> np.ndarray:
+        self._powers(len(words) + 1)
+        out = np.empty(len(words) + 1, U64)
         out[0] = 0
-        np.cumsum(self.table[buf] * self._up[: len(buf)], dtype=U64, out=out[1:])
+        terms = (words + self.factor) * self.factor
+        terms ^= terms >> U64(29)
+        terms *= self._up[: len(words)]
+        np.cumsum(terms, dtype=U64, out=out[1:])
         return out
 
     def spans(self, prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        """Mixed hashes of the byte ranges; the length takes part."""
+        """Mixed hashes of the ranges; the length takes part."""
         return mix((prefix[end] - prefix[start]) * self._down[start] + (end - start).astype(U64) * U64(0x9E3779B97F4A7C15))
 
 
@@ -131,16 +169,14 @@ class Slab:
     def doc_of_word(self) -> np.ndarray:
         return np.repeat(np.arange(len(self)), np.diff(self.word_bounds))
 
-    def prefix(self, seed: int) -> np.ndarray:
-        if seed not in self.cache:
-            self.cache[seed] = rolling(seed).prefix(self.buf)
-        return self.cache[seed]
+    @cached_property
+    def eights(self) -> np.ndarray:
+        return eights(np.concatenate([self.buf, np.zeros(8, np.uint8)]))
 
     def word_hashes(self, seed: int) -> np.ndarray:
-        key = ("w", seed)
-        if key not in self.cache:
-            self.cache[key] = rolling(seed).spans(self.prefix(seed), *self.words)
-        return self.cache[key]
+        if seed not in self.cache:
+            self.cache[seed] = span_hashes(self.eights, *self.words, seed)
+        return self.cache[seed]
 
 
 def flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
