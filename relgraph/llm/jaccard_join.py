@@ -7,13 +7,16 @@
    trie node at that depth are candidates of each other.
 3. Candidate groups are joined into clusters (alternating stars), so a document's shingles travel once.  A cluster is verified in
    one task when small and in pairs of blocks when large: exact intersections by a blocked incidence product, inside the task, so that
-   pairs are counted but never emitted.  Clusters over ``LARGE`` documents are verified trie node by trie node instead, each pair at the first tree
-   that has it, which keeps the work in proportion to the candidates.
+   pairs are counted but never emitted.  Clusters over ``LARGE`` documents are dealt trie node by trie node instead, each pair at the first tree
+   that has it, which keeps the work in proportion to the candidates.  Either way a pair is linked if it shares a trie node and is similar,
+   so a result does not depend on how large a cluster is.
 4. Links (a spanning forest of each task's pairs) give the classes of the result.
 
+Classes are told apart by numbers of their own, so rows whose ids are null or shared by different texts do not run together.
+
 Defined results: a document of 1 to 4 words has one shingle, all its words; one without words (null, empty) has no shingles and no links;
-a null doc_id is treated as the largest id; rows that share id and text count once; an empty table gives an empty table; other columns
-play no part.
+a null doc_id is larger than all ids and is given back as null, as is the class id of documents that all have none; rows that share id and
+text count once; an empty table gives an empty table; other columns play no part.
 """
 
 from __future__ import annotations
@@ -36,9 +39,9 @@ TREES, DEPTH, RECALL = 20, 6, 0.9999
 BLOCK, LARGE, BUCKET_DOCS = 256, 50_000, 400
 KEEP_BITS = 40
 LARGEST = (1 << 63) - 1
-SETS = "doc_id long, set_a long, set_b long, n_shingles long, prefixes array<long>"
-SHIPPED = "task long, cluster long, left int, right int, tree int, side int, doc_id long, weight long, shingles binary"
-COUNTED = "doc_id long, other long, links long, texts long"
+SETS = "doc_id long, tie long, set_a long, set_b long, n_shingles long, prefixes array<long>"
+SHIPPED = "task long, cluster long, left int, right int, tree int, side int, no long, weight long, shingles binary, nodes binary"
+COUNTED = "no long, other long, links long, texts long"
 
 
 def depth_for(threshold: float, trees: int, depth: int, recall: float) -> int:
@@ -97,7 +100,7 @@ def trie_nodes(signature: np.ndarray, trees: int, depth: int, at: int) -> np.nda
 
 def _describe(batches: Iterator[pa.RecordBatch], trees: int, depth: int, at: int, width: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for slab in slabs(batch.column(1)):
+        for slab in slabs(batch.column(2)):
             values, bounds = shingle_sets(slab, width)
             n = np.diff(bounds)
             total = np.r_[U64(0), np.cumsum(mix(values), dtype=U64)]
@@ -107,29 +110,31 @@ def _describe(batches: Iterator[pa.RecordBatch], trees: int, depth: int, at: int
             lists = pa.ListArray.from_arrays(pa.array((np.r_[0, np.cumsum(n > 0)] * trees).astype(np.int32)), pa.array(nodes.reshape(-1).view(np.int64)))
             assert len(row) == len(slab)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0).slice(slab.first_row, len(slab)), pa.array((total[bounds[1:]] - total[bounds[:-1]]).view(np.int64)), pa.array((other[bounds[1:]] - other[bounds[:-1]]).view(np.int64)), pa.array(n), lists],
-                ["doc_id", "set_a", "set_b", "n_shingles", "prefixes"],
+                [*(batch.column(k).slice(slab.first_row, len(slab)) for k in (0, 1)), pa.array((total[bounds[1:]] - total[bounds[:-1]]).view(np.int64)), pa.array((other[bounds[1:]] - other[bounds[:-1]]).view(np.int64)), pa.array(n), lists],
+                ["doc_id", "tie", "set_a", "set_b", "n_shingles", "prefixes"],
             )
     give_back()
 
 
 def _ship(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
-    """text, set_a, set_b, weight, tasks -> one row for each task of a document whose set is the class's."""
+    """text, no, weight, prefixes, tasks -> one row for each task of a class; rows that repeat a class's document add nothing."""
+    seen: set[int] = set()
     for batch in batches:
-        tasks = batch.column("tasks")
+        no, weight, prefixes, tasks = (batch.column(k) for k in ("no", "weight", "prefixes", "tasks"))
         for slab in slabs(batch.column("text")):
             values, bounds = shingle_sets(slab, width)
-            total = np.r_[U64(0), np.cumsum(mix(values), dtype=U64)]
-            same = (total[bounds[1:]] - total[bounds[:-1]]).view(np.int64) == batch.column("set_a").slice(slab.first_row, len(slab)).to_numpy()
             short = values >> U64(64 - KEEP_BITS)
             rows: list[tuple] = []
-            for i in np.flatnonzero(same):
-                r = slab.first_row + int(i)
-                blob = squeeze(np.diff(short[bounds[i] : bounds[i + 1]], prepend=U64(0)))
-                head = (batch.column("doc_id")[r].as_py(), batch.column("weight")[r].as_py(), blob)
-                rows += [(t["task"], t["cluster"], t["left"], t["right"], t["tree"], t["side"], *head) for t in tasks[r].as_py()]
+            for i in range(len(slab)):
+                r = slab.first_row + i
+                number = no[r].as_py()
+                if number not in seen:
+                    seen.add(number)
+                    blob = squeeze(np.diff(short[bounds[i] : bounds[i + 1]], prepend=U64(0)))
+                    rest = (number, weight[r].as_py(), blob, prefixes[r].values.to_numpy().tobytes())
+                    rows += [(t["task"], t["cluster"], t["left"], t["right"], t["tree"], t["side"], *rest) for t in tasks[r].as_py()]
             if rows:
-                types = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
+                types = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], [x.split()[0] for x in SHIPPED.split(", ")])
     give_back()
 
@@ -178,34 +183,34 @@ def forest(linked: np.ndarray) -> list[tuple[int, int]]:
     return edges
 
 
-def _verify(table: pa.Table, threshold: float, trees: int, depth: int, at: int) -> pa.Table:
-    columns = {k: table[k].to_numpy() for k in ("cluster", "left", "right", "tree", "side", "doc_id", "weight")}
-    blobs = table["shingles"]
-    order = np.lexsort((columns["doc_id"], columns["tree"], columns["right"], columns["left"], columns["cluster"]))
+def _verify(table: pa.Table, threshold: float) -> pa.Table:
+    columns = {k: table[k].to_numpy() for k in ("cluster", "left", "right", "tree", "side", "no", "weight")}
+    blobs, spots = table["shingles"], table["nodes"]
+    order = np.lexsort((columns["no"], columns["tree"], columns["right"], columns["left"], columns["cluster"]))
     unit = np.stack([columns[k][order] for k in ("cluster", "left", "right", "tree")])
     cuts = np.flatnonzero(np.r_[True, (unit[:, 1:] != unit[:, :-1]).any(axis=0)]) if len(order) else []
     out: list[tuple] = []
     give_back()
     for rows in np.split(order, cuts[1:]):
-        ids = columns["doc_id"][rows]
-        rows = rows[np.r_[True, ids[1:] != ids[:-1]]]  # a repeated row counts once
+        no = columns["no"][rows]
+        rows = rows[np.r_[True, no[1:] != no[:-1]]]  # a repeated row counts once
         if len(rows) < 2:
             continue
-        ids, weight, side = columns["doc_id"][rows], columns["weight"][rows], columns["side"][rows]
+        no, weight, side = columns["no"][rows], columns["weight"][rows], columns["side"][rows]
         sets = [np.cumsum(expand(blobs[int(r)].as_py(), np.uint64), dtype=np.uint64) for r in rows]
+        nodes = np.stack([np.frombuffer(spots[int(r)].as_py(), np.int64) for r in rows])
         linked = linked_pairs(sets, threshold)
         if columns["left"][rows[0]] != columns["right"][rows[0]]:
             linked &= side[:, None] != side[None, :]
         tree = int(columns["tree"][rows[0]])
-        if tree >= 0:  # count a pair in the first tree whose node it shares
-            bounds = np.r_[0, np.cumsum([len(s) for s in sets])]
-            nodes = trie_nodes(signatures(np.concatenate(sets) << U64(64 - KEEP_BITS), bounds, trees * depth), trees, depth, at)
-            for t in range(tree):
-                linked &= nodes[:, t, None] != nodes[None, :, t]
+        meet = np.zeros_like(linked)
+        for t in range(nodes.shape[1] if tree < 0 else tree):
+            meet |= nodes[:, t, None] == nodes[None, :, t]
+        linked &= meet if tree < 0 else ~meet  # node by node, a pair counts in the first tree whose node it shares
         links, texts = linked @ weight, linked.sum(axis=1)
-        out += [(int(ids[i]), None, int(links[i]), int(texts[i])) for i in np.flatnonzero(texts)]
-        out += [(int(ids[i]), int(ids[j]), 0, 0) for i, j in forest(linked)]
-    return pa.Table.from_arrays([pa.array(c, pa.int64()) for c in (zip(*out, strict=True) if out else [[]] * 4)], names=["doc_id", "other", "links", "texts"])
+        out += [(int(no[i]), None, int(links[i]), int(texts[i])) for i in np.flatnonzero(texts)]
+        out += [(int(no[i]), int(no[j]), 0, 0) for i, j in forest(linked)]
+    return pa.Table.from_arrays([pa.array(c, pa.int64()) for c in (zip(*out, strict=True) if out else [[]] * 4)], names=["no", "other", "links", "texts"])
 
 
 def similar_documents(docs: DataFrame, threshold: float = 0.8, recall: float = RECALL, trees: int = TREES, depth: int = DEPTH, width: int = SHINGLE, doc_id: str = "doc_id", text: str = "text", large: int = LARGE) -> DataFrame:
@@ -217,56 +222,60 @@ def similar_documents(docs: DataFrame, threshold: float = 0.8, recall: float = R
     spark = docs.sparkSession
     folder = shared_folder(spark, "jaccard")
     at = depth_for(threshold, trees, depth, recall)
-    plain = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(LARGEST)).alias("doc_id"), F.col(text).alias("text"))
+    plain = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(LARGEST)).alias("doc_id"), F.xxhash64(F.col(text)).alias("tie"), F.col(text).alias("text"))
     plain.mapInArrow(partial(_describe, trees=trees, depth=depth, at=at, width=width), SETS).write.parquet(f"{folder}/sets")
     sets = spark.read.schema(SETS).parquet(f"{folder}/sets")
     filled = sets.where("n_shingles > 0")
-    classes = filled.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("rep"), F.count_distinct("doc_id").alias("weight"), F.first("prefixes").alias("prefixes"))
-    classes.write.parquet(f"{folder}/classes")
+    classes = filled.groupBy("set_a", "set_b", "n_shingles").agg(F.min(F.struct("doc_id", "tie")).alias("rep"), F.count_distinct("doc_id").alias("weight"), F.first("prefixes").alias("prefixes"))
+    classes.withColumn("no", F.monotonically_increasing_id()).write.parquet(f"{folder}/classes")
     classes = spark.read.parquet(f"{folder}/classes")
 
-    nodes = classes.select("rep", F.posexplode("prefixes").alias("tree", "node"))
-    firsts = nodes.groupBy("tree", "node").agg(F.min("rep").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    clusters = components(nodes.join(firsts, ["tree", "node"]).where("rep <> least").select(F.col("rep").alias("a"), F.col("least").alias("b")).distinct())
+    nodes = classes.select("no", F.posexplode("prefixes").alias("tree", "node"))
+    firsts = nodes.groupBy("tree", "node").agg(F.min("no").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    clusters = components(nodes.join(firsts, ["tree", "node"]).where("no <> least").select(F.col("no").alias("a"), F.col("least").alias("b")).distinct())
     sizes = clusters.groupBy("label").agg(F.count(F.lit(1)).alias("n"))
-    members = clusters.join(sizes, "label").join(classes.select(F.col("rep").alias("id"), "set_a", "set_b", "weight", "prefixes"), "id")
+    members = clusters.join(sizes, "label").withColumnRenamed("id", "no").join(classes.select("no", "rep.doc_id", "rep.tie", "weight", "prefixes"), "no")
     buckets = max(1, filled.count() // BUCKET_DOCS)
 
     blocks = F.ceil(F.col("n") / BLOCK).cast("int")
-    own = F.pmod(F.xxhash64("id"), blocks).cast("int")
+    own = F.pmod(F.xxhash64("no"), blocks).cast("int")
+    keep = ("no", "doc_id", "tie", "weight", "prefixes")
 
     def task(cluster, left, right, tree, side):
         return F.struct(F.xxhash64(cluster, left, right, tree).alias("task"), cluster.alias("cluster"), left.alias("left"), right.alias("right"), tree.alias("tree"), side.alias("side"))
 
     zero = F.lit(0)
-    small = members.where(F.col("n") <= BLOCK).select("id", "set_a", "set_b", "weight", F.array(F.struct(F.pmod(F.xxhash64("label"), F.lit(buckets)).alias("task"), F.col("label").alias("cluster"), zero.alias("left"), zero.alias("right"), F.lit(-1).alias("tree"), zero.alias("side"))).alias("tasks"))
+    small = members.where(F.col("n") <= BLOCK).select(*keep, F.array(F.struct(F.pmod(F.xxhash64("label"), F.lit(buckets)).alias("task"), F.col("label").alias("cluster"), zero.alias("left"), zero.alias("right"), F.lit(-1).alias("tree"), zero.alias("side"))).alias("tasks"))
     middle = members.where((F.col("n") > BLOCK) & (F.col("n") <= large)).withColumn("own", own).withColumn("blocks", blocks)
     middle = middle.select(
-        "id", "set_a", "set_b", "weight",
+        *keep,
         F.transform(F.sequence(zero, F.col("blocks") - 1), lambda o: task(F.col("label"), F.least("own", o), F.greatest("own", o), F.lit(-1), (F.col("own") > o).cast("int"))).alias("tasks"),
     )
-    huge = members.where(F.col("n") > large).select("id", "set_a", "set_b", "weight", F.posexplode("prefixes").alias("tree", "node"))
+    huge = members.where(F.col("n") > large).select(*keep, F.posexplode("prefixes").alias("tree", "node"))
     crowd = huge.groupBy("tree", "node").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     huge = huge.join(crowd, ["tree", "node"]).withColumn("blocks", blocks).withColumn("own", own)
     huge = huge.select(
-        "id", "set_a", "set_b", "weight",
+        *keep,
         F.explode(F.transform(F.sequence(zero, F.col("blocks") - 1), lambda o: task(F.col("node"), F.least("own", o), F.greatest("own", o), F.col("tree"), (F.col("own") > o).cast("int")))).alias("t"),
-    ).groupBy("id", "set_a", "set_b", "weight").agg(F.collect_list("t").alias("tasks"))
-    work = small.unionByName(middle).unionByName(huge).withColumnRenamed("id", "doc_id")
+    ).groupBy(*keep).agg(F.collect_list("t").alias("tasks"))
+    work = small.unionByName(middle).unionByName(huge)
 
-    shipped = plain.join(work, "doc_id").select("doc_id", "text", "set_a", "set_b", "weight", "tasks").mapInArrow(partial(_ship, width=width), SHIPPED)
-    counted = shipped.groupBy("task").applyInArrow(lambda t: _verify(t, threshold, trees, depth, at), COUNTED)
+    shipped = plain.join(work, ["doc_id", "tie"]).select("text", "no", "weight", "prefixes", "tasks").mapInArrow(partial(_ship, width=width), SHIPPED)
+    counted = shipped.groupBy("task").applyInArrow(lambda t: _verify(t, threshold), COUNTED)
     counted.write.parquet(f"{folder}/counted")
     counted = spark.read.schema(COUNTED).parquet(f"{folder}/counted")
-    labels = components(counted.where("other IS NOT NULL").select(F.col("doc_id").alias("a"), F.col("other").alias("b")))
-    found = counted.groupBy("doc_id").agg(F.sum("links").alias("links"), F.sum("texts").alias("texts")).join(labels.withColumnRenamed("id", "doc_id"), "doc_id", "left")
-    per_class = classes.select("set_a", "set_b", "n_shingles", "rep", "weight").join(found.withColumnRenamed("doc_id", "rep"), "rep", "left")
+    labels = components(counted.where("other IS NOT NULL").select(F.col("no").alias("a"), F.col("other").alias("b"))).withColumnRenamed("id", "no")
+    found = counted.groupBy("no").agg(F.sum("links").alias("links"), F.sum("texts").alias("texts")).join(labels, "no", "left")
+    per_class = classes.select("set_a", "set_b", "n_shingles", "no", F.col("rep.doc_id").alias("rep"), "weight").join(found, "no", "left")
+    least = per_class.where("label IS NOT NULL").groupBy("label").agg(F.min("rep").alias("least"))
+    per_class = per_class.join(least, "label", "left")
     per_doc = sets.select("doc_id", "set_a", "set_b", "n_shingles").join(per_class, ["set_a", "set_b", "n_shingles"], "left")
+    given = lambda c: F.nullif(c, F.lit(LARGEST))
     return per_doc.select(
-        F.when(F.col("doc_id") < LARGEST, F.col("doc_id")).alias("doc_id"),
-        F.coalesce("label", "rep", "doc_id").alias("class_id"),
+        given(F.col("doc_id")).alias("doc_id"),
+        given(F.coalesce("least", "rep", "doc_id")).alias("class_id"),
         (F.coalesce("links", F.lit(0)) + F.coalesce("weight", F.lit(1)) - 1).alias("n_links"),
-        F.coalesce("rep", "doc_id").alias("copy_of"),
+        given(F.coalesce("rep", "doc_id")).alias("copy_of"),
         F.coalesce("texts", F.lit(0)).alias("n_texts"),
     )
 

@@ -41,6 +41,15 @@ def test_nulls_and_repeated_rows(spark):
     assert jaccard_join.similar_documents(df.where("false")).count() == 0
 
 
+def test_null_and_shared_ids_with_different_texts(spark):
+    text = lambda k: " ".join(f"w{k}x{i}" for i in range(40))
+    for shared in (None, 1):
+        df = spark.createDataFrame([(shared, text(1)), (shared, text(2)), (5, text(1) + " z"), (6, text(2) + " z"), (9, text(3))], "doc_id long, text string")
+        got = [(r["doc_id"], r["class_id"], r["n_links"], r["copy_of"]) for r in jaccard_join.similar_documents(df).collect()]
+        first = [shared or 5, shared or 6]
+        assert sorted(got, key=str) == sorted([(shared, first[0], 1, shared), (shared, first[1], 1, shared), (5, first[0], 1, 5), (6, first[1], 1, 6), (9, 9, 0, 9)], key=str)
+
+
 def test_depth_is_shortened_until_recall():
     assert jaccard_join.depth_for(0.8, 20, 6, 0.9999) == 4
     assert jaccard_join.depth_for(0.8, 20, 6, 0.9) == 6
