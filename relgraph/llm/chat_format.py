@@ -4,8 +4,8 @@ Each line of a transcript gets one symbol from its speaker marker (none, or one
 and whether it ends in a question mark.  Hidden states are (role, begins a turn / goes on).  Viterbi finds the likeliest states; lines
 group into turns, markers are cut off and the turns rendered canonically.
 
-Transitions and emissions are counted from labelled conversations by one aggregation over all of them (so many rows as there are
-pairs of states and symbols come to the driver), with additive smoothing.
+Transitions and emissions are counted from labelled conversations, written the way transcripts are, by one aggregation over all of them
+(so many rows as there are pairs of states and symbols come to the driver from each partition), with additive smoothing.
 
 A transcript is a sequence of pieces in order.  Pieces are sorted over all partitions and cut into blocks of ``BLOCK_PIECES`` pieces; a conversation
 that is one block is decoded there.  The blocks of longer ones are joined exactly: each gives the best scores from any state to any state,
@@ -27,7 +27,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
@@ -53,15 +53,6 @@ _MARKER = re.compile("|".join(f"(?P<{role}>{'|'.join(re.escape(m) for m in sorte
 N_SYMBOLS = 4 * 2 * 2
 
 
-def marker_sql(line: Column) -> Column:
-    """0 for no marker, else 1 + the role's place."""
-    out = F.lit(0)
-    for k, role in enumerate(ROLES):
-        pattern = "(?i)^\\s*(?:" + "|".join(re.escape(m).replace("\\ ", " ") for m in MARKERS[role]) + ")"
-        out = F.when(line.rlike(pattern), F.lit(k + 1)).otherwise(out)
-    return out
-
-
 @dataclass(frozen=True)
 class Model:
     """Log probabilities; states are 2 * role + (0 begins, 1 goes on)."""
@@ -81,78 +72,78 @@ def allowed() -> np.ndarray:
     return out
 
 
-def fit(labelled: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text", smoothing: float = 0.5, unmarked: float = 0.1) -> Model:
-    """Counts roles, who follows whom, lines per turn and question marks over all labelled turns.
+def fit(labelled: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text", smoothing: float = 0.5) -> Model:
+    """Counts who begins, who follows whom, lines per turn, and the symbols of first and later lines over all labelled turns.
 
-    ``unmarked`` is the assumed share of turns that begin without a marker; labelled turns carry none, so it cannot be counted.
+    Labelled turns have no markers, so their symbols are read from the turns as ``as_transcript`` writes them.
     """
-    known = labelled.where(F.col(role).isin(*ROLES))
-    lines = F.filter(F.split(F.coalesce(F.col(text), F.lit("")), "\n"), lambda x: F.trim(x) != "")
-    asks = lambda x: x.rlike(r"\?\s*$")
-    rows = known.select(
-        F.col(conv).alias("conv"), F.col(turn).alias("turn"), F.col(role).alias("role"), F.size(lines).alias("n"),
-        F.coalesce(asks(F.try_element_at(lines, F.lit(1))), F.lit(False)).cast("int").alias("first_asks"), F.size(F.filter(F.slice(lines, 2, 1 << 30), asks)).alias("more_ask"),
-    )
-    order = ["conv", "turn", "role", "n", "first_asks", "more_ask"]
+    known = labelled.where(F.col(role).isin(*ROLES)).select(F.col(conv).alias("conv_id"), F.col(turn).alias("turn"), F.col(role).alias("role"), F.col(text).alias("text"))
+    written = as_transcript(known).select("conv_id", "turn", "role", "text")
+    kind = written.schema["conv_id"].dataType
+
+    def symbols(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            seen = [bytes(x[0] for x in lines_of(t)) for t in batch.column(3).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(seen, pa.binary())], ["conv_id", "turn", "role", "symbols"])
+
+    rows = written.mapInArrow(symbols, f"conv_id {kind.simpleString()}, turn {written.schema['turn'].dataType.simpleString()}, role string, symbols binary")
+    order = ["conv_id", "turn", "role", "symbols"]
 
     def followers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """The row before each, within the partition; ``edge`` marks a partition's first row (0) and its last (1), which are joined later."""
-        last, row, counts, edges, at = None, None, Counter(), [], TaskContext.get().partitionId()
+        """Counts of moves (role, last role) and emissions (role, first line or later, symbol); the partition's first row (edge 0) and its
+        last (1) are joined to their neighbours later."""
+        last, moves, emitted, more, edges, at = None, Counter(), Counter(), Counter(), [], TaskContext.get().partitionId()
         for batch in batches:
-            for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                c, _, r, n, first, more = row
+            for c, _, r, seen in zip(*(x.to_pylist() for x in batch.columns), strict=True):
                 if last is None:
-                    edges.append((at, 0, c, r, None, 1, max(n - 1, 0), first, more))
+                    edges.append((at, "edge", c, r, None, 0, 0))
                 else:
-                    key = (r, last[1] if last[0] == c else None)
-                    for k, x in enumerate((1, max(n - 1, 0), first, more)):
-                        counts[key, k] += x
+                    moves[r, last[1] if last[0] == c else None] += 1
+                more[r] += max(len(seen) - 1, 0)
+                emitted.update((r, k > 0, x) for k, x in enumerate(seen))
                 last = (c, r)
         if last is not None:
-            edges.append((at, 1, *last, None, 0, 0, 0, 0))
-        out = edges + [(at, None, None, *key, *(counts[key, k] for k in range(4))) for key in {key for key, _ in counts}]
-        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out, strict=True) if out else [[]] * 9, kinds, strict=True)], names)
-
-    names = ["at", "edge", "conv", "role", "last", "turns", "more", "first_asks", "more_ask"]
-    kinds = [pa.int64(), pa.int64(), to_arrow_type(rows.schema["conv"].dataType), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
-    schema = f"at long, edge long, conv {rows.schema['conv'].dataType.simpleString()}, role string, last string, turns long, more long, first_asks long, more_ask long"
-    found = rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(followers, schema).collect()  # at most 14 rows of each partition
-    counts, before = [c.asDict() for c in found if c["edge"] is None], None
-    for c in sorted((c.asDict() for c in found if c["edge"] is not None), key=lambda c: (c["at"], c["edge"])):
-        if c["edge"] == 0:
-            counts.append(c | {"last": before["role"] if before and before["conv"] == c["conv"] else None})
-        before = c
+            edges.append((at, "edge", *last, None, 1, 0))
+        out = edges + [(at, "move", None, r, before, 0, n) for (r, before), n in moves.items()] + [(at, "more", None, r, None, 0, n) for r, n in more.items()]
+        out += [(at, "emit", None, r, None, 2 * x + later, n) for (r, later, x), n in emitted.items()]
+        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out, strict=True) if out else [[]] * 7, kinds, strict=True)], names)
+
+    names = ["at", "what", "conv", "role", "last", "which", "n"]
+    kinds = [pa.int64(), pa.string(), to_arrow_type(kind), pa.string(), pa.string(), pa.int64(), pa.int64()]
+    schema = f"at long, what string, conv {kind.simpleString()}, role string, last string, which long, n long"
+    found = [r.asDict() for r in rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(followers, schema).collect()]  # at most 113 rows of each partition
     place = {r: i for i, r in enumerate(ROLES)}
-    turns, more, follow = np.full(3, smoothing), np.full(3, smoothing), np.full((3, 3), smoothing)
-    asked = np.full((3, 2), smoothing)
-    begins = np.full(3, smoothing)
-    for c in counts:
-        r = place[c["role"]]
-        turns[r] += c["turns"]
-        more[r] += c["more"]
-        asked[r] += (c["first_asks"], c["more_ask"])
-        if c["last"] is None:
-            begins[r] += c["turns"]
+    begins, follow, turns, more = np.full(3, smoothing), np.full((3, 3), smoothing), np.full(3, smoothing), np.full(3, smoothing)
+    emit = np.full((6, N_SYMBOLS), smoothing)
+
+    def moved(role: str, last: str | None, n: int) -> None:
+        turns[place[role]] += n
+        if last is None:
+            begins[place[role]] += n
         else:
-            follow[place[c["last"]], r] += c["turns"]
+            follow[place[last], place[role]] += n
+
+    before = None
+    for c in sorted((c for c in found if c["what"] == "edge"), key=lambda c: (c["at"], c["which"])):
+        if c["which"] == 0:
+            moved(c["role"], before["role"] if before and before["conv"] == c["conv"] else None, 1)
+        before = c
+    for c in found:
+        if c["what"] == "move":
+            moved(c["role"], c["last"], c["n"])
+        elif c["what"] == "more":
+            more[place[c["role"]]] += c["n"]
+        elif c["what"] == "emit":
+            emit[2 * place[c["role"]] + c["which"] % 2, c["which"] // 2] += c["n"]
     tiny = 1e-9
-    start, move, emit = np.full(6, tiny), np.full((6, 6), tiny), np.full((6, N_SYMBOLS), tiny)
+    start, move = np.full(6, tiny), np.full((6, 6), tiny)
     start[::2] = begins / begins.sum()
     stay = more / (turns + more)
     for r in range(3):
         for state in (2 * r, 2 * r + 1):
             move[state, 2 * r + 1] = stay[r]
             move[state, ::2] = (1 - stay[r]) * follow[r] / follow[r].sum()
-        for kind in (0, 1):
-            q = min(0.9, asked[r, kind] / (turns[r], more[r])[kind])
-            for symbol in range(N_SYMBOLS):
-                marker, blank, question = symbol // 4, symbol // 2 % 2, symbol % 2
-                if kind == 0:
-                    seen = unmarked if marker == 0 else (1 - unmarked) * 0.98 if marker == r + 1 else (1 - unmarked) * 0.01
-                    gap = 0.9 if blank else 0.1
-                else:
-                    seen, gap = (0.99 if marker == 0 else 0.01 / 3), (0.05 if blank else 0.95)
-                emit[2 * r + kind, symbol] = seen * gap * (q if question else 1 - q)
+    emit /= emit.sum(axis=1, keepdims=True)
     return Model(exact(np.log(start)), np.where(allowed(), exact(np.log(move)), FORBIDDEN), exact(np.log(emit)))
 
 
@@ -380,14 +371,14 @@ def _batch(rows: list[tuple], schema: str) -> pa.RecordBatch:
 def as_transcript(turns: DataFrame, unmarked_every: int = 7) -> DataFrame:
     """Turns written the way raw transcripts are: one of several marker styles for each conversation, some turns without a marker.
 
-    (conv_id, turn, text); turns are set apart by a blank line.
+    (conv_id, turn, text, role where there is one); turns are set apart by a blank line.
     """
     style = F.pmod(F.xxhash64("conv_id"), F.lit(5)).cast("int")
     pick = lambda role: F.element_at(F.array(*[F.lit(m) for m in MARKERS[role][:5]]), style + 1)
     mark = F.when(F.col("role") == "system", pick("system")).when(F.col("role") == "user", pick("user")).when(F.col("role") == "assistant", pick("assistant")).otherwise(F.concat(F.col("role"), F.lit(":")))
     bare = (F.pmod(F.xxhash64("conv_id", "turn"), F.lit(unmarked_every)) == 0) & (F.col("turn") > 0)
     said = F.coalesce("text", F.lit(""))
-    return turns.select("conv_id", "turn", F.concat(F.lit("\n"), F.when(bare | F.col("role").isNull(), said).otherwise(F.concat(mark, F.lit(" "), said))).alias("text"))
+    return turns.select("conv_id", "turn", F.concat(F.lit("\n"), F.when(bare | F.col("role").isNull(), said).otherwise(F.concat(mark, F.lit(" "), said))).alias("text"), "role")
 
 
 def digest(parsed: DataFrame) -> DataFrame:
