@@ -26,7 +26,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .textbytes import IS_SPACE, Slab, combine, rolling, slabs
+from .shared import shared_folder
+from .textbytes import IS_SPACE, Slab, combine, slabs, span_hashes
 
 WINDOW = 5
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_upper", "n_bangs", "n_stutter")
@@ -70,7 +71,7 @@ def measure(slab: Slab) -> dict[str, np.ndarray]:
     keep = filled[end] > filled[start] if len(end) else np.zeros(0, bool)
     start, end = start[keep], end[keep]
     home = np.searchsorted(off, start, side="right") - 1
-    line = rolling(31).spans(slab.prefix(31), start, end)
+    line = span_hashes(slab.eights, start, end, 31)
     order = np.lexsort((line, home))
     copy = (line[order][1:] == line[order][:-1]) & (home[order][1:] == home[order][:-1])
     out["n_lines"] = np.bincount(home, minlength=len(slab))
@@ -190,8 +191,28 @@ def ablation(book: DataFrame, policy: Policy, rules: tuple[Rule, ...] = RULES) -
     return masks.agg(F.array(*out).alias("rules")).select(F.explode("rules").alias("r")).select("r.*")
 
 
+def stored_ledger(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """The ledger as a written table in the shared folder: policies and ablations read it and never the text."""
+    spark = docs.sparkSession
+    book, folder = ledger(docs, rules=rules), shared_folder(spark, "ledger")
+    book.write.parquet(f"{folder}/ledger")
+    return spark.read.schema(book.schema).parquet(f"{folder}/ledger")
+
+
+def sole_reason(policy: Policy, failed: Column, rules: tuple[Rule, ...] = RULES) -> Column:
+    """The bit of the only rejecting rule of a policy that a document fails, 0 where there are none or several: what lifting it alone would keep."""
+    hit = failed.bitwiseAND(F.lit(bits_of(policy.reject, rules)))
+    return F.when(F.bit_count(hit) == 1, hit).otherwise(F.lit(0).cast("long"))
+
+
 def verdicts(docs: DataFrame, policy: Policy | None = None) -> DataFrame:
-    """The contract's columns: measurements, base verdict and the verdict of the policy."""
-    book = apply_policy(ledger(docs), policy or POLICIES[PRODUCTION])
-    base = rejects(POLICIES["base"], F.col("failed"))
-    return book.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base.alias("base_failed"), (~base & F.col("kept")).alias("kept"), "failed")
+    """The contract's columns from the stored ledger: measurements, base verdict, the verdicts of the production policy and of the next
+    version, and the rule that alone decided."""
+    policy = policy or POLICIES[PRODUCTION]
+    book = apply_policy(stored_ledger(docs), policy)
+    failed = F.col("failed")
+    base = rejects(POLICIES["base"], failed)
+    return book.select(
+        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base.alias("base_failed"), (~base & F.col("kept")).alias("kept"), "failed",
+        (~base & ~rejects(POLICIES["v2"], failed)).alias("kept_v2"), sole_reason(policy, failed).alias("sole_reason"),
+    )

@@ -74,8 +74,15 @@ m AS (SELECT d.r, doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(coalesce(list
   FROM d LEFT JOIN covered ON d.r = covered.r LEFT JOIN lines ON d.r = lines.r),
 f AS (SELECT *, CAST((n_words < 10)::INT + 2 * (100 * n_repeat_words > 20 * n_words)::INT + 4 * (10 * n_symbols > n_words)::INT + 8 * (10 * n_dup_lines > 3 * n_lines)::INT
   + 16 * (word_chars < 2 * n_words OR word_chars > 15 * n_words)::INT + 32 * (2 * n_upper > word_chars)::INT + 64 * (4 * n_bangs > n_words)::INT + 128 * (n_words > 1000000)::INT + 256 * (2 * n_stutter > n_words)::INT AS BIGINT) AS failed FROM m)
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (failed & 3) <> 0 AS base_failed, (failed & 375) = 0 AS kept, failed FROM f
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (failed & 3) <> 0 AS base_failed, (failed & 375) = 0 AS kept, failed,
+  (failed & 7) = 0 AND bit_count(failed & 504) <= 1 AS kept_v2, CASE WHEN bit_count(failed & 375) = 1 THEN failed & 375 ELSE 0 END AS sole_reason FROM f
 """
+ABLATION_SQL = QUALITY_SQL[: QUALITY_SQL.rindex("SELECT doc_id")] + " UNION ALL ".join(
+    f"SELECT '{r.name}' AS rule, CAST(count(*) FILTER (WHERE failed & {1 << r.bit} <> 0) AS BIGINT) AS fails, CAST(count(*) FILTER (WHERE failed & 375 = {1 << r.bit}) AS BIGINT) AS fails_alone,"
+    f" CAST(count(*) FILTER (WHERE failed & 375 = {1 << r.bit}) AS BIGINT) AS kept_without, CAST(coalesce(sum(n_words) FILTER (WHERE failed & 375 = {1 << r.bit}), 0) AS BIGINT) AS words_without FROM f"
+    for r in quality_ledger.RULES
+    if r.name in quality_ledger.POLICIES[quality_ledger.PRODUCTION].reject
+)
 
 
 @register("op7_quality_ledger", QUALITY_SQL)
@@ -83,6 +90,12 @@ def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_ledger.verdicts(table(spark, sf_dir, "documents"))
 
 
+@register("quality_ablation", ABLATION_SQL)
+def quality_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each rule of the production policy does, from the stored ledger."""
+    return quality_ledger.ablation(quality_ledger.stored_ledger(table(spark, sf_dir, "documents")), quality_ledger.POLICIES[quality_ledger.PRODUCTION])
+
+
 @register("op8_jaccard_join")
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.similar_documents(table(spark, sf_dir, "documents"))
