@@ -7,7 +7,7 @@ a match needs one value of the document for each of the benchmark's (two of them
 other numbers or names, and leaves a text alone that only has the shape of one.  Windows of the words themselves, in lower case, are hash-joined
 besides, whatever they hold: a verbatim copy is found where its template differs (a name that begins the item) or says too little (mostly numbers).
 
-The benchmark side is broadcast while it has at most ``BROADCAST_WINDOWS`` windows (counted first) and shuffled beyond that.  Document
+The benchmark side is broadcast while its windows have at most ``BROADCAST_BYTES`` (added up first) and shuffled beyond that.  Document
 windows are never written: generation, hash and probe are one code-generated stage.
 
 Defined results: null texts have no windows; items shorter than the window match by all their words; with other values they match from
@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 WINDOW = 10
 SHORTEST = 5
-BROADCAST_WINDOWS = 500_000
+BROADCAST_BYTES = 64 << 20
 SPACE = r"[\x20\x09-\x0D]+"
 #: Units of measure that may follow a number (fixed values).
 UNITS = "kg|mg|g|km|cm|mm|m|mi|miles?|meters?|metres?|feet|ft|inches|l|ml|liters?|litres?|hours?|hrs?|minutes?|mins?|seconds?|secs?|days?|weeks?|months?|years?|dollars?|cents?|euros?|pounds?|usd|eur|percent|%"
@@ -55,6 +55,12 @@ def _windows(tokens: DataFrame, width: int) -> DataFrame:
     return tokens.withColumn("at", F.explode(places)).withColumn("hash", F.xxhash64(F.slice("shape", F.col("at"), width)))
 
 
+def _small(asked: DataFrame, *arrays: str) -> bool:
+    """Whether the windows may be broadcast: their bytes, with a margin for each word and row."""
+    size = sum((F.octet_length(F.array_join(a, "")) + 24 * F.size(a) for a in arrays), F.lit(64))
+    return (asked.agg(F.sum(size)).first()[0] or 0) <= BROADCAST_BYTES
+
+
 def _slot(word: Column) -> Column:
     return word.contains(NUMBER) | word.contains(NAME) | word.contains(UNIT)
 
@@ -87,7 +93,7 @@ def _copies(docs: DataFrame, items: DataFrame, widths: list[int], doc_id: str, t
         here = here.withColumn("spot", F.explode(F.concat(*[places(w) for w in widths]))).select("key", "words", "seen", F.col("spot.at").alias("at"), F.col("spot.width").alias("here_width"))
         width = F.col("here_width")
     here = here.withColumn("hash", F.xxhash64(F.slice("words", F.col("at"), width)))
-    if asked.count() <= BROADCAST_WINDOWS:
+    if _small(asked, "item_words"):
         met = here.join(F.broadcast(asked), "hash")
     else:
         met = here.select("key", "hash", F.slice("words", F.col("at"), width).alias("words"), F.lit(1).alias("at"), "seen").join(asked, "hash")
@@ -112,7 +118,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, doc_id: s
             F.col("key").alias("item_id"), F.col("at").alias("place"), "hash", F.slice("shape", F.col("at"), width).alias("item_shape"), F.slice("raw", F.col("at"), width).alias("item_raw"), (F.size("shape") - width + 1).alias("of")
         )
         here = _windows(source, width)
-        if asked.count() <= BROADCAST_WINDOWS:
+        if _small(asked, "item_shape", "item_raw"):
             met = here.join(F.broadcast(asked), "hash")  # generate, hash and probe are one stage; only hits leave it
         else:
             here = here.select("key", "hash", F.slice("shape", F.col("at"), width).alias("shape"), F.slice("raw", F.col("at"), width).alias("raw"), F.lit(1).alias("at"), "seen")
