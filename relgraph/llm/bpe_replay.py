@@ -30,12 +30,13 @@ import pyarrow as pa
 import pyarrow.fs
 import pyarrow.parquet
 import regex
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .census import bundle, unbundle
+from .census import expand, squeeze
 from .shared import file_system, shared_folder
 from .textbytes import U64, give_back
 
@@ -110,6 +111,7 @@ class MergeTable:
             self.spelling[rank] = piece
         self.letters = np.frombuffer(b"".join(self.spelling), np.uint8)
         self.letter_ends = np.cumsum([len(s) for s in self.spelling])
+        self.narrow = len(self.spelling) <= 1 << 16
         self.single = np.array([self.ranks[bytes([b])] for b in range(256)], np.int32)
         pairs = {}
         for piece, rank in self.ranks.items():
@@ -273,17 +275,19 @@ def blocks(column: pa.Array, limit: int = BLOCK_CHARS) -> Iterator[tuple[int, li
         yield start, held
 
 
-def _pack_words(words: list[bytes]) -> bytes:
-    return bundle([np.fromiter(map(len, words), np.uint32, len(words)), np.frombuffer(b"".join(words), np.uint8)])
+def _pack(items: list[bytes], narrow: bool = False) -> bytes:
+    """Byte strings under a compressor; ``narrow``: 32-bit integers that fit into 16 bits."""
+    sizes, data = squeeze(np.fromiter(map(len, items), np.uint32, len(items))), b"".join(items)
+    if narrow:
+        data = np.frombuffer(data, "<u4").astype("<u2").tobytes()
+    return len(sizes).to_bytes(4, "little") + sizes + zstandard.ZstdCompressor(level=3).compress(data)
 
 
-def _unpack(blob: bytes, dtype) -> tuple[list[int], bytes]:
-    """(ends in bytes, data) of packed items."""
-    sizes, data = unbundle(blob, [np.uint32, dtype])
-    return (np.cumsum(sizes, dtype=np.int64) * np.dtype(dtype).itemsize).tolist(), data.tobytes()
-
-
-def _items(ends: list[int], data: bytes) -> Iterator[bytes]:
+def _unpack(blob: bytes, narrow: bool = False) -> Iterator[bytes]:
+    at = 4 + int.from_bytes(blob[:4], "little")
+    ends, data = np.cumsum(expand(blob[4:at], np.uint32), dtype=np.int64).tolist(), zstandard.ZstdDecompressor().decompress(blob[at:])
+    if narrow:
+        data = np.frombuffer(data, "<u2").astype("<u4").tobytes()
     return map(data.__getitem__, map(slice, [0, *ends[:-1]], ends))
 
 
@@ -306,13 +310,13 @@ def _ask_words(batches: Iterator[pa.RecordBatch], buckets: int) -> Iterator[pa.R
     part, chunks, held = TaskContext.get().partitionId(), Chunks(), set()
 
     def ship(number: int) -> pa.RecordBatch:
-        words = [w.encode() for w in held]
+        words = sorted(w.encode() for w in held)  # neighbours compress well, and so do their ids
         held.clear()
         bucket = np.fromiter(map(zlib.crc32, words), np.uint32, len(words)) % np.uint32(buckets)
         order = np.argsort(bucket, kind="stable")
         cuts = np.flatnonzero(np.r_[True, bucket[order][1:] != bucket[order][:-1]]) if len(words) else np.zeros(0, np.int64)
         groups = np.split(order, cuts[1:]) if len(words) else []
-        blobs = [_pack_words([words[i] for i in g.tolist()]) for g in groups]
+        blobs = [_pack([words[i] for i in g.tolist()]) for g in groups]
         n = len(blobs)
         return pa.RecordBatch.from_arrays([pa.array(bucket[order][cuts].astype(np.int32)), pa.array([part] * n, pa.int32()), pa.array([number] * n, pa.int32()), pa.array(blobs, pa.binary())], schema=ASKED_ARROW)
 
@@ -330,13 +334,10 @@ def _ask_words(batches: Iterator[pa.RecordBatch], buckets: int) -> Iterator[pa.R
 def _answer_words(table: pa.Table, path: str, pattern: str) -> pa.Table:
     """One bucket: its distinct words are spelt once, and every chunk gets the ids of its own."""
     merges = merge_table(path, pattern)
-    sent = [list(_items(*_unpack(blob.as_py(), np.uint8))) for blob in table["words"]]
+    sent = [list(_unpack(blob.as_py())) for blob in table["words"]]
     distinct = list(set().union(*sent))
     known = dict(zip(distinct, merges.spell([w.decode() for w in distinct]), strict=True))
-    replies = []
-    for words in sent:
-        ids = [known[w] for w in words]
-        replies.append(bundle([np.fromiter((len(x) // 4 for x in ids), np.uint32, len(ids)), np.frombuffer(b"".join(ids), "<u4")]))
+    replies = [_pack([known[w] for w in words], merges.narrow) for words in sent]
     give_back()
     return pa.Table.from_arrays([table["part"].combine_chunks(), table["chunk"].combine_chunks(), table["words"].combine_chunks(), pa.array(replies, pa.binary())], schema=ANSWERED_ARROW)
 
@@ -355,7 +356,8 @@ def spelt_vocabulary(docs: DataFrame, path: str, pattern: str, text: str = "text
 class Answers:
     """What the corpus vocabulary says to one partition, a chunk at a time."""
 
-    def __init__(self, folder: str, part: int):
+    def __init__(self, folder: str, part: int, narrow: bool):
+        self.narrow = narrow
         fs, root = file_system(f"{folder}/part={part}")
         files = [f.path for f in fs.get_file_info(pyarrow.fs.FileSelector(root, allow_not_found=True)) if f.path.endswith(".parquet")]
         tables = [pyarrow.parquet.ParquetFile(fs.open_input_file(f)).read(["chunk", "words", "ids"]) for f in files]
@@ -365,15 +367,14 @@ class Answers:
     def known(self, chunk: int) -> dict[str, bytes]:
         out: dict[str, bytes] = {}
         for i in np.flatnonzero(self.of == chunk).tolist() if self.rows is not None else ():
-            words, ids = _items(*_unpack(self.rows["words"][i].as_py(), np.uint8)), _items(*_unpack(self.rows["ids"][i].as_py(), np.dtype("<u4")))
-            out.update(zip(map(bytes.decode, words), ids, strict=True))
+            out.update(zip(map(bytes.decode, _unpack(self.rows["words"][i].as_py())), _unpack(self.rows["ids"][i].as_py(), self.narrow), strict=True))
         return out
 
 
 def _encoded(batches: Iterator[pa.RecordBatch], text: str, folder: str, path: str, pattern: str) -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
     """(rows, ids of each)."""
     table, chunks, known = merge_table(path, pattern), Chunks(), None
-    answers = Answers(folder, TaskContext.get().partitionId())
+    answers = Answers(folder, TaskContext.get().partitionId(), table.narrow)
     for batch in batches:
         at = batch.schema.get_field_index(text)
         for start, texts in blocks(batch.column(at)):
