@@ -18,6 +18,8 @@ def shared_folder(spark: SparkSession, purpose: str) -> str:
         if now.isDefined():
             root = now.get()
         else:
+            if not context.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
             root = f"file://{tempfile.mkdtemp(prefix='relgraph-')}"
             context.setCheckpointDir(root)
     if "://" not in root and not root.startswith("file:"):

@@ -8,12 +8,13 @@ import pytest
 
 from relgraph.llm import bpe_replay, chat_format, decontaminate, quality_ledger, queries, training_order, warc
 
+parity = lambda n, x, y: "".join((x, y)[bin(i).count("1") % 2] for i in range(n))
 RANKS = tokenizers.path("byte_bpe_multi_50k.tiktoken")
 
 
 def test_quality_ledger_equals_sql(spark, tmp_path):
     rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect()]
-    rows += [(9001, None), (9002, ""), (9003, "a a a a a a a a a a a a"), (9004, "x\n x\nx\n\n \n x"), (9005, "é" * 9), (9006, "one two three four five " * 3), (9006, "one two three four five " * 3)]
+    rows += [(9001, None), (9002, ""), (9003, "a a a a a a a a a a a a"), (9004, "x\n x\nx\n\n \n x"), (9005, "é" * 9), (9007, "".join(f"{w}\n" for n in (1024, 2048) for w in (parity(n, "a", "b"), parity(n, "b", "a")))), (9006, "one two three four five " * 3), (9006, "one two three four five " * 3)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     df.write.parquet(str(tmp_path / "documents.parquet"))
     con = duckdb.connect()
@@ -23,6 +24,10 @@ def test_quality_ledger_equals_sql(spark, tmp_path):
     names = [d[0] for d in want.description]
     assert sorted(tuple(r[c] for c in names) for r in got.collect()) == sorted(want.fetchall())
     assert quality_ledger.verdicts(df.where("false")).count() == 0
+    want = con.execute(queries.ABLATION_SQL)
+    names = [d[0] for d in want.description]
+    alone = quality_ledger.ablation(quality_ledger.stored_ledger(df), quality_ledger.POLICIES["v1"])
+    assert sorted(tuple(r[c] for c in names) for r in alone.collect()) == sorted(want.fetchall())
 
 
 def test_quality_policies_and_ablation(spark):
@@ -66,12 +71,12 @@ def test_decontamination_checks_slots(spark):
     b = spark.createDataFrame([(1, "so a man walks 12 steps and then walks 12 steps back home now")], "item_id long, text string")
     d = spark.createDataFrame([(1, "so a man walks 90 steps and then walks 90 steps back home now"), (2, "so a man walks 90 steps and then walks 91 steps back home now")], "doc_id long, text string")
     assert {r["doc_id"] for r in decontaminate.leaks(d, b).collect()} == {1}
-    monkey = decontaminate.BROADCAST_WINDOWS
+    monkey = decontaminate.BROADCAST_BYTES
     try:
-        decontaminate.BROADCAST_WINDOWS = 0
+        decontaminate.BROADCAST_BYTES = 0
         assert {r["doc_id"] for r in decontaminate.leaks(d, b).collect()} == {1}
     finally:
-        decontaminate.BROADCAST_WINDOWS = monkey
+        decontaminate.BROADCAST_BYTES = monkey
 
 
 def test_decontamination_of_numbers_short_items_and_merged_values(spark):
@@ -81,16 +86,16 @@ def test_decontamination_of_numbers_short_items_and_merged_values(spark):
     b, d = spark.createDataFrame(bench, "item_id long, text string"), spark.createDataFrame(docs, "doc_id long, text string")
     want = {(1, 1, 1, 1), (3, 2, 1, 1), (5, 3, 1, 0), (6, 4, 1, 1), (8, 5, 1, 1)}
     assert {tuple(r)[:4] for r in decontaminate.leaks(d, b).collect()} == want == decontaminate.brute_force(docs, bench)
-    monkey = decontaminate.BROADCAST_WINDOWS
+    monkey = decontaminate.BROADCAST_BYTES
     try:
-        decontaminate.BROADCAST_WINDOWS = 0
+        decontaminate.BROADCAST_BYTES = 0
         assert {tuple(r)[:4] for r in decontaminate.leaks(d, b).collect()} == want
     finally:
-        decontaminate.BROADCAST_WINDOWS = monkey
+        decontaminate.BROADCAST_BYTES = monkey
 
 
 def test_warc_round_trip(spark, tmp_path):
-    rows = [(5, "http://www.Example.com:80/b?x=1#f", "<p>é</p>"), (3, "https://a.example.com/", "<p>é</p>"), (9, None, None), (8, "http://x.org/\r\ny", ""), (None, "http://q.org", "<p>é</p>"), (3, "https://a.example.com/", "<p>é</p>"), (11, "http://example.com/b?x=1", "z" * 50_000)]
+    rows = [(5, "http://www.Example.com:80/b?x=1#f", "<p>é</p>"), (3, "https://a.example.com/", "<p>é</p>"), (9, None, None), (8, "http://x.org/\r\ny", ""), (21, "http://[bad x\u2028\x85", "q"), (22, "http://u.org/a b\u2028c\x0bd", "r"), (None, "http://q.org", "<p>é</p>"), (3, "https://a.example.com/", "<p>é</p>"), (11, "http://example.com/b?x=1", "z" * 50_000)]
     df = spark.createDataFrame([(*r, "x") for r in rows], "page_id long, url string, html string, owner string")
     folder = f"file://{tmp_path}/archive"
     warc.write_archive(df, folder, file_bytes=400, block_lines=2)
@@ -104,12 +109,18 @@ def test_warc_round_trip(spark, tmp_path):
         first = {b"": 8, "<p>é</p>".encode(): 3}.get(payload, r["page_id"])
         assert (r["record_type"], r["refers_to"]) == (("response", None) if r["page_id"] == first else ("revisit", first))
         assert r["record_type"] == "revisit" or r["payload"] == payload
+    looked_up = warc.lookup(spark, folder, df).collect()
+    assert sorted(map(str, looked_up)) == sorted(map(str, got))
+    assert [r["page_id"] for r in warc.lookup(spark, folder, df.where("page_id = 11"), payloads=False).orderBy("page_id").collect()] == [5, 11]
     index = warc.CaptureIndex(folder)
     assert {c["page_id"] for c in index.captures("https://example.com/b?x=1")} == {5, 11}
     assert [r["page_id"] for r in index.records("https://a.example.com/")] == [3, 3]
     assert index.captures("http://nowhere.org/") == []
     assert warc.url_key("http://www.Example.com:80/b?x=1#f") == "com,example)/b?x=1"
+    warc.write_archive(df, f"{folder}-short", dedup_bytes=20)
+    assert {r["page_id"]: r["record_type"] for r in warc.read_archive(spark, f"{folder}-short").collect()} == dict.fromkeys((5, 3, 9, 8, None, 11, 21, 22), "response")
     warc.write_archive(df.where("false"), f"{folder}-empty")
+    assert warc.lookup(spark, f"{folder}-empty", df).count() == 0
     assert warc.read_archive(spark, f"{folder}-empty").count() == 0
 
 
@@ -138,6 +149,10 @@ def test_training_order_round_trip(spark, tmp_path):
         assert np.array_equal(np.concatenate([got[d][k] for k in sorted(got[d])]) if d in got else np.zeros(0), ids)
     late = list(training_order.read_slots(folder, start=100, count=50))
     assert len(late) == 50 and hashlib.sha256(late[0].tobytes()).hexdigest() == by_slot[100]["ids_sha256"]
+    long = "word " * 40_000
+    odd = spark.createDataFrame([(None, long), (2**62 + 1, "a b"), (2**62 + 1, "a b")], "doc_id long, text string")
+    index = training_order.materialise(odd, f"{folder}-odd", RANKS, tokenizers.PATTERN, length=50_000).collect()
+    assert sorted((r["doc_id"] or 0, r["n_tokens"]) for r in index) == [(0, len(table.encode([long])[0]) // 4), (2**62 + 1, 2), (2**62 + 1, 2)]
     empty = training_order.materialise(docs.where("false"), f"{folder}-empty", RANKS, tokenizers.PATTERN)
     assert empty.count() == 0
 
@@ -152,6 +167,18 @@ def test_viterbi_is_the_best_path(spark):
         assert score == pytest.approx(chat_format.brute_viterbi(model, symbols))
 
 
+def test_emissions_are_counted(spark):
+    turns = [(c, t, ("user", "assistant")[t % 2], "is it?\nmore" if t % 2 == 0 else "yes") for c in range(50) for t in range(4)]
+    df = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")
+    model = chat_format.fit(df)
+    seen = np.zeros((6, chat_format.N_SYMBOLS))
+    for r in chat_format.as_transcript(df).collect():
+        for k, (symbol, *_) in enumerate(chat_format.lines_of(r["text"])):
+            seen[2 * chat_format.ROLES.index(r["role"]) + (k > 0), symbol] += 1
+    seen += 0.5
+    assert np.allclose(model.emit, np.log(seen / seen.sum(axis=1, keepdims=True)), atol=1e-5)
+
+
 def test_roles_are_recovered(spark):
     turns = spark.read.parquet("/root/testdata/sf0.01/conversations.parquet")
     parsed = chat_format.parse_transcripts(chat_format.as_transcript(turns), chat_format.fit(turns))

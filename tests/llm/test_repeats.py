@@ -50,3 +50,31 @@ def test_maximal_spans(spark):
     df = spark.createDataFrame([(1, shared), (2, f"x {shared} y"), (3, shared)], "doc_id long, text string")
     got = {r["doc_id"]: [tuple(s) for s in r["spans"]] for r in substring_dedup.remove_repeated_passages(df, 13).collect()}
     assert got == {1: [], 2: [(1, 20)], 3: [(0, 20)]}
+
+
+def parity(n: int, x: str, y: str) -> str:
+    """The bit-parity word, whose polynomial hashes modulo 2**64 equal those of its mirror image from 1,024 letters on."""
+    return "".join((x, y)[bin(i).count("1") % 2] for i in range(n))
+
+
+def test_built_collisions_are_told_apart(spark):
+    rows = []
+    for k, n in enumerate((256, 512, 1024, 2048, 4096)):
+        head, tail = " ".join(f"h{k}x{i}" for i in range(6)), " ".join(f"t{k}x{i}" for i in range(6))
+        rows += [(2 * k, f"{head} {parity(n, 'a', 'b')} {tail}"), (2 * k + 1, f"{head} {parity(n, 'b', 'a')} {tail}")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r[0]: tuple(r[1:]) for r in substring_dedup.digest(substring_dedup.remove_repeated_passages(df, 13)).collect()}
+    assert got == substring_dedup.brute_force(rows, 13) and all(r[1] == 0 for r in got.values())
+    got = {r[0]: tuple(r[1:]) for r in suffix_dedup.digest(suffix_dedup.remove_repeated_strings(df, 200)).collect()}
+    assert got == dict(enumerate(suffix_dedup.brute_force([t.encode() for _, t in rows], 200)))
+
+
+def test_texts_of_megabytes(spark):
+    rng = random.Random(5)
+    long = " ".join(str(rng.randrange(10**9)) for _ in range(200_000))
+    rows = [(1, long), (2, "start " + long[:1_000_000]), (3, "x" * 2_000_000), (4, "x" * 199), (5, long[500_000:500_150])]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r[0]: tuple(r[1:]) for r in substring_dedup.digest(substring_dedup.remove_repeated_passages(df, 13)).collect()}
+    assert got == substring_dedup.brute_force(rows, 13)
+    got = {r["doc_id"]: (r["n_removed"], r["n_spans"]) for r in suffix_dedup.remove_repeated_strings(df, 200).collect()}
+    assert got == {1: (1_000_000, 1), 2: (1_000_000, 1), 3: (2_000_000, 1), 4: (0, 0), 5: (0, 0)}
