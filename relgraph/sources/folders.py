@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import SparkSession
 
@@ -13,6 +14,18 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     now = context._jsc.sc().getCheckpointDir()
     if now.isDefined():
         return now.get()
-    root = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.mkdtemp(prefix='relgraph-')}"
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        root = f"file://{tempfile.mkdtemp(prefix='relgraph-')}"
     context.setCheckpointDir(root)
     return root
+
+
+def shared_folder(spark: SparkSession, purpose: str) -> str:
+    """A new folder (URI) that all executors see."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or ensure_checkpoint_dir(spark)
+    if "://" not in root and not root.startswith("file:"):
+        root = f"file://{root}"
+    return f"{root.rstrip('/')}/{purpose}-{uuid.uuid4().hex}"
