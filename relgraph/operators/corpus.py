@@ -2,22 +2,62 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Window
+from collections.abc import Iterator
+from functools import reduce
+
+import pyarrow as pa
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.vectors import dot
 from .relational import q
 
 
+ITEM_BLOCK = 16 << 20
+
+
+def holders(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """(doc_id, item_id) of texts that contain an item's text, of any length, anywhere.
+
+    One pass over the documents for each ``ITEM_BLOCK`` bytes of items: an automaton finds all items of a block at once.  A null contains
+    nothing and is contained nowhere; an empty item is contained in every text.
+    """
+    known = items.where("text IS NOT NULL").select(F.col("item_id").cast("long").alias("item_id"), "text")
+    size = known.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
+    blocks = int(size // ITEM_BLOCK) + 1
+    out = []
+    for k in range(blocks):
+        mine = known.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k).toArrow()  # of bounded size
+        by_text: dict[str, list[int]] = {}
+        for i, t in zip(mine["item_id"].to_pylist(), mine["text"].to_pylist(), strict=True):
+            by_text.setdefault(t, []).append(i)
+
+        def find(batches: Iterator[pa.RecordBatch], by_text=by_text) -> Iterator[pa.RecordBatch]:
+            import ahocorasick
+
+            machine, always = ahocorasick.Automaton(), by_text.get("", [])
+            for t, ids in by_text.items():
+                if t:
+                    machine.add_word(t, ids)
+            machine.make_automaton()
+            for batch in batches:
+                pairs = []
+                for d, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                    if t is not None:
+                        found = set(always)
+                        if len(machine):
+                            for _, ids in machine.iter(t):
+                                found.update(ids)
+                        pairs += [(d, i) for i in found]
+                yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in pairs], pa.int64()) for j in (0, 1)], ["doc_id", "item_id"])
+
+        out.append(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(find, "doc_id long, item_id long"))
+    return reduce(DataFrame.unionByName, out)
+
+
 @q("corpus_contains", "SELECT doc_id, item_id FROM documents JOIN benchmark b ON contains(documents.text, b.text)")
 def corpus_contains(t):
-    """Containment by the item's first eight words: an equi-join on their hash, then the exact test."""
-    space, width = r"\s+", 8
-    items = t["benchmark"].select("item_id", F.col("text").alias("item"), F.split(F.trim("text"), space).alias("w"))
-    items = items.withColumn("key", F.xxhash64(F.slice("w", 2, width))).select("item_id", "item", "key")
-    d = t["documents"].select("doc_id", "text", F.split("text", space).alias("w"))
-    keys = d.where(F.size("w") >= width).select("doc_id", "text", F.explode(F.transform(F.sequence(F.lit(1), F.size("w") - width + 1), lambda i: F.xxhash64(F.slice("w", i, width)))).alias("key"))
-    return keys.join(F.broadcast(items), "key").where(F.contains("text", "item")).select("doc_id", "item_id").distinct()
+    return holders(t["documents"], t["benchmark"])
 
 
 @q("corpus_hosts", "SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, count(*) AS n FROM pages GROUP BY host")
@@ -31,22 +71,36 @@ def corpus_turns(t):
     return t["conversations"].select("role", F.lag("role").over(w).alias("last")).groupBy("last", "role").agg(F.count(F.lit(1)).alias("n"))
 
 
-@q("corpus_near_copies", """WITH w AS (SELECT doc_id, string_split_regex(trim(text), '\\s+') AS w FROM documents), s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 7], ' ') AS g FROM w, range(1, 30000) AS t(i) WHERE i <= len(w) - 7),
-n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id), p AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL)
-SELECT p.a, p.b FROM p JOIN n x ON x.doc_id = p.a JOIN n y ON y.doc_id = p.b WHERE c >= 0.8 * (x.n + y.n - c)""")
+BANDS, ROWS = 24, 3
+
+
+@q("corpus_near_copies", """WITH w AS (SELECT doc_id, string_split_regex(trim(text, ' ' || chr(9) || chr(10) || chr(13)), '\\s+') AS w FROM documents WHERE regexp_matches(text, '\\S')),
+s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 4], ' ') AS g FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS i FROM w)),
+k AS (SELECT doc_id, count(*) AS n, list_sort(list(g)) AS gs FROM s GROUP BY doc_id), c AS (SELECT doc_id, n, min(doc_id) OVER (PARTITION BY gs) AS rep FROM k),
+r AS (SELECT s.* FROM s JOIN c USING (doc_id) WHERE c.doc_id = c.rep), p AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM r a JOIN r b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL)
+SELECT 'near' AS kind, p.a, p.b FROM p JOIN c x ON x.doc_id = p.a JOIN c y ON y.doc_id = p.b WHERE p.c >= 0.8 * (x.n + y.n - p.c) UNION ALL SELECT 'copy', rep, doc_id FROM c WHERE rep <> doc_id""")
 def corpus_near_copies(t):
-    """document-document relation: exact Jaccard over 8-word shingles, candidates from the least of 16 banded hashes.
+    """document-document relation: copies point to the first of their class, and classes with a Jaccard similarity of 0.8 or more over
+    5-word shingles (all words of shorter texts) are joined by their first documents.
 
-    The least shingle hashes under 16 seeds make 16 single-value bands, so a pair at 0.8 is missed with probability 0.2**16.
+    Candidates share one of 24 bands of 3 least hashes: a pair at 0.8 is missed with probability (1 - 0.8**3)**24, about 3e-8.  Copies
+    never meet in a band.
     """
-    w = F.split(F.trim("text"), r"\s+")
-    s = t["documents"].select("doc_id", w.alias("w")).where(F.size("w") >= 8)
-    s = s.select("doc_id", F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - 7), lambda i: F.xxhash64(F.slice("w", i, 8)))).alias("g"))
-    bands = s.select("doc_id", F.posexplode(F.array(*[F.array_min(F.transform("g", lambda x, k=k: F.xxhash64(x, F.lit(k)))) for k in range(16)])).alias("band", "key"))
+    w = F.filter(F.split("text", r"\s+"), lambda x: x != "")
+    s = t["documents"].where(F.col("text").isNotNull()).select("doc_id", w.alias("w")).where(F.size("w") > 0)
+    starts = F.sequence(F.lit(1), F.greatest(F.size("w") - 4, F.lit(1)))
+    s = s.select("doc_id", F.array_sort(F.array_distinct(F.transform(starts, lambda i: F.xxhash64(F.slice("w", i, 5))))).alias("g"))
+    keyed = s.withColumn("x", F.xxhash64("g")).withColumn("y", F.xxhash64(F.lit(1), "g"))
+    classes = keyed.groupBy("x", "y").agg(F.min("doc_id").alias("rep"))
+    of = keyed.select("doc_id", "x", "y").join(classes, ["x", "y"])
+    copies = of.where("doc_id <> rep").select(F.lit("copy").alias("kind"), F.col("rep").alias("a"), F.col("doc_id").alias("b"))
+    first = s.join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
+    least = lambda k: F.array_min(F.transform("g", lambda x: F.xxhash64(x, F.lit(k))))
+    bands = first.select("doc_id", F.posexplode(F.array(*[F.xxhash64(*[least(ROWS * k + j) for j in range(ROWS)]) for k in range(BANDS)])).alias("band", "key"))
     pairs = bands.select(F.col("doc_id").alias("a"), "band", "key").join(bands.select(F.col("doc_id").alias("b"), "band", "key"), ["band", "key"]).where("a < b").select("a", "b").distinct()
-    both = pairs.join(s.select(F.col("doc_id").alias("a"), F.col("g").alias("x")), "a").join(s.select(F.col("doc_id").alias("b"), F.col("g").alias("y")), "b")
+    both = pairs.join(first.select(F.col("doc_id").alias("a"), F.col("g").alias("x")), "a").join(first.select(F.col("doc_id").alias("b"), F.col("g").alias("y")), "b")
     common = F.size(F.array_intersect("x", "y"))
-    return both.where(common >= 0.8 * (F.size("x") + F.size("y") - common)).select("a", "b")
+    return both.where(common >= 0.8 * (F.size("x") + F.size("y") - common)).select(F.lit("near").alias("kind"), "a", "b").unionByName(copies)
 
 
 @q("knn_edges", """SELECT src, dst FROM (SELECT a.vec_id AS dst, b.vec_id AS src, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_inner_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 9) DESC, b.vec_id) AS rk
