@@ -27,7 +27,7 @@ def forward(graph: HeteroGraph, plan: Plan, model: Model) -> tuple[DataFrame, Da
     """(embeddings of the target, partials that cross parts (layer, part_id, dst)), exchanging the top layer only.
 
     A part holds the relations of whole sub-metatrees, so every incoming relation of an inner vertex is local and inner embeddings
-    never leave it.
+    never leave it.  A softmax across relations needs states instead of sums; ``exec.minibatch`` ships those.
     """
     target, k = plan.targets[0], model.layers
     sent = []
@@ -40,13 +40,13 @@ def forward(graph: HeteroGraph, plan: Plan, model: Model) -> tuple[DataFrame, Da
                 return graph.initial(t)
             if (t, layer) not in known:
                 mine = [r for r in own.relations if r.dst == t]
-                parts = [relation_message(graph, model, layer, r, own.edges[r], embed(r.src, layer - 1), embed(t, layer - 1) if model.kind != "rgcn" else None) for r in mine]
+                parts = [relation_message(graph, model, layer, r, own.edges[r], embed(r.src, layer - 1), graph.initial(t)) for r in mine]
                 known[t, layer] = _activated(graph, t, local_combine(parts, model.hidden), model.hidden) if parts else graph.nodes[t].select("id", zeros(model.hidden).alias("h"))
             return known[t, layer]
 
         roots = sorted({t.split("|")[-1] for t, i in plan.trees.items() if i == part})
         if roots:
-            parts = [relation_message(graph, model, k, r, graph.edges[r], embed(r.src, k - 1), None) for r in graph.relations if r.name in roots]
+            parts = [relation_message(graph, model, k, r, graph.edges[r], embed(r.src, k - 1), graph.initial(target)) for r in graph.relations if r.name in roots]
             sent.append(local_combine(parts, model.hidden).withColumn("part_id", F.lit(part)))
     partials = reduce(DataFrame.unionByName, sent)
     summed = partials.groupBy("dst").agg(vector_sum(F.col("h"), model.hidden).alias("h"))
@@ -62,7 +62,7 @@ def forward_all_layers(graph: HeteroGraph, owner: dict[str, int], model: Model)
         for t in graph.types if layer < model.layers else [graph.target]:
             sent = []
             for part in sorted({owner[r.name] for r in graph.relations if r.dst == t}):
-                parts = [relation_message(graph, model, layer, r, graph.edges[r], h[r.src], h[t]) for r in graph.relations if r.dst == t and owner[r.name] == part]
+                parts = [relation_message(graph, model, layer, r, graph.edges[r], h[r.src], graph.initial(t)) for r in graph.relations if r.dst == t and owner[r.name] == part]
                 sent.append(local_combine(parts, model.hidden).withColumn("part_id", F.lit(part)))
             if sent:
                 partials = reduce(DataFrame.unionByName, sent)

@@ -1,7 +1,8 @@
 """Relation-specific and cross-relation aggregation, and the forward pass of the models.
 
 Relation aggregates are per-dimension sums, means and maxima, which Spark combines before the shuffle; attention merges through (max, sum of
-exponentials, weighted sum).  ``planner`` picks the cheaper order of a linear map and a linear aggregate.
+exponentials, weighted sum).  The destination's side of attention reads its input features at every layer, so that parts of a relation-first
+execution need no embedding of each other.  ``planner`` picks the cheaper order of a linear map and a linear aggregate.
 """
 
 from __future__ import annotations
@@ -84,7 +85,7 @@ def rgat(graph: HeteroGraph, hidden: int = 4, layers: int = 1) -> Model:
             params[layer, r.name] = (
                 weight_matrix(n, layer, width_in(graph, r.src, layer, hidden), hidden),
                 np.array([weight(n, layer, 40, j) for j in range(hidden)]),
-                np.array([weight(n, layer, 50, j) for j in range(width_in(graph, r.dst, layer, hidden))]),
+                np.array([weight(n, layer, 50, j) for j in range(graph.types[r.dst].dim)]),
             )
     return Model("rgat", hidden, layers, params)
 
@@ -96,7 +97,7 @@ def hgt(graph: HeteroGraph, hidden: int = 4, layers: int = 1, softmax: str = "pe
     for layer in range(1, layers + 1):
         for i, t in enumerate(types):
             for role, shift in (("k", 100), ("q", 200), ("v", 300)):
-                params[layer, role, t] = weight_matrix(i + shift, layer, width_in(graph, t, layer, hidden), hidden)
+                params[layer, role, t] = weight_matrix(i + shift, layer, graph.types[t].dim if role == "q" else width_in(graph, t, layer, hidden), hidden)
         for r in graph.relations:
             params[layer, "att", r.name] = weight_matrix(index[r.name] + 400, layer, hidden, hidden)
             params[layer, "msg", r.name] = weight_matrix(index[r.name] + 500, layer, hidden, hidden)
@@ -114,6 +115,8 @@ def relation_message(graph: HeteroGraph, model: Model, layer: int, r: Relation,
     if model.kind == "rgat":
         w, a, b = model.params[layer, r.name]
         return attention(edges, h_src.select("id", matmul(F.col("h"), w).alias("h")), h_dst, a, b, hidden, model.slope)
+    if model.kind == "hgt" and model.params["softmax"] == "per_relation":
+        return finish_states(hgt_states(graph, model, layer, r, edges, h_src, h_dst), hidden)
     raise ValueError(model.kind)
 
 
@@ -145,13 +148,13 @@ def layer_of(graph: HeteroGraph, model: Model, layer: int, h: dict[str, DataFram
     """(id, h) of one type after a layer; nodes without neighbours get zeros."""
     mine = [r for r in relations if r.dst == type_name]
     if model.kind == "hgt":
-        states = [hgt_states(graph, model, layer, r, graph.edges[r], h[r.src], h[r.dst]) for r in mine]
+        states = [hgt_states(graph, model, layer, r, graph.edges[r], h[r.src], graph.initial(r.dst)) for r in mine]
         if model.params["softmax"] == "cross_relation":
             parts = [finish_states(merge_states(reduce(DataFrame.unionByName, states), model.hidden), model.hidden)]
         else:
             parts = [finish_states(s, model.hidden) for s in states]
     else:
-        parts = [relation_message(graph, model, layer, r, graph.edges[r], h[r.src], h.get(r.dst)) for r in mine]
+        parts = [relation_message(graph, model, layer, r, graph.edges[r], h[r.src], graph.initial(r.dst)) for r in mine]
     everyone = graph.nodes[type_name].select("id")
     if not parts:
         return everyone.withColumn("h", zeros(model.hidden))
@@ -170,13 +173,27 @@ def forward(graph: HeteroGraph, model: Model, type_name: str | None = None) -> D
                 known[t, layer] = graph.initial(t)
             else:
                 mine = [r for r in graph.relations if r.dst == t]
-                need = {r.src for r in mine} | ({t} if model.kind != "rgcn" else set())
+                need = {r.src for r in mine}
                 known[t, layer] = layer_of(graph, model, layer, {s: embed(s, layer - 1) for s in need}, t, mine)
         return known[t, layer]
 
     return embed(type_name or graph.target, model.layers)
 
 
+def vertex_cut(edges: DataFrame, q: int, by: str = "src") -> DataFrame:
+    """Edges (src, dst, cut) of an oversized slice in ``q`` balanced pieces by one end."""
+    return edges.withColumn("cut", F.pmod(F.xxhash64(by), F.lit(q)).cast("int"))
+
+
+def agg_cut(cut: DataFrame, h: DataFrame, dim: int, kind: str = "mean") -> DataFrame:
+    """(dst, h) of a cut slice: each piece aggregates what it holds, then the pieces of a destination merge; exact for sum, mean and max."""
+    source = h.select(F.col("id").alias("src"), "h")
+    part = vector_max if kind == "max" else vector_sum
+    local = cut.join(source, "src").groupBy("dst", "cut").agg(part(F.col("h"), dim).alias("h"), F.count(F.lit(1)).alias("n"))
+    merged = local.groupBy("dst").agg(part(F.col("h"), dim).alias("h"), F.sum("n").alias("n"))
+    return merged.select("dst", F.transform("h", lambda x: x / F.col("n")).alias("h") if kind == "mean" else "h")
+
+
 def metapath_mean(graph: HeteroGraph, path: list[str], dim: int) -> DataFrame:
     """(id, h): mean feature over the ends of a metapath, computed once before training by the fusion model."""
     from .graph import metapath_pairs
@@ -188,8 +205,10 @@ def metapath_mean(graph: HeteroGraph, path: list[str], dim: int) -> DataFrame:
     return joined.groupBy(F.col("dst").alias("id")).agg(F.array(*[F.sum(F.col("n") * x) / total for x in dim_of(F.col("h"), dim)]).alias("h"))
 
 
-def metapath_fusion(graph: HeteroGraph, paths: list[list[str]], dim: int, hidden: int = 4) -> DataFrame:
-    """(id, h): a linear map of each metapath's mean features, summed and activated; targets without instances add nothing."""
+def metapath_fusion(graph: HeteroGraph, paths: list[list[str]], dim: int, hidden: int = 4, out: int | None = None) -> DataFrame:
+    """(id, h): each metapath's mean features through a linear map, added up and activated; with ``out``, a second linear map makes it a
+    two-layer perceptron over the fused paths.  Targets without instances add nothing."""
     parts = [metapath_mean(graph, p, dim).select(F.col("id").alias("dst"), matmul(F.col("h"), weight_matrix(i, 1, dim, hidden)).alias("h")) for i, p in enumerate(paths)]
     joined = combine_relations(reduce(DataFrame.unionByName, parts), hidden)
-    return graph.nodes[graph.target].select("id").join(joined, "id", "left").select("id", relu(F.coalesce("h", zeros(hidden))).alias("h"))
+    fused = graph.nodes[graph.target].select("id").join(joined, "id", "left").select("id", relu(F.coalesce("h", zeros(hidden))).alias("h"))
+    return fused if out is None else fused.select("id", matmul(F.col("h"), weight_matrix(len(paths), 2, hidden, out)).alias("h"))

@@ -2,14 +2,11 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
-from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .. import catalog, layers, metagraph, sample
 from ..cache import policy
-from ..catalog import EDGE_SQL, G1_BASE, G5_BASE, types_of
+from ..catalog import G1_BASE, G5_BASE, types_of
 from ..exec import relation_first
 from ..functions.vectors import long_form
 from ..metrics import measures
@@ -167,31 +164,6 @@ def comm_partial_all_layers(spark, sf):
     return messages.groupBy("layer", "type", "part_id").agg(F.count(F.lit(1)).alias("rows"), (F.count(F.lit(1)) * 512).alias("bytes"))
 
 
-#: Published traffic in GB: data set, baseline, baseline total, total of the full system (fixed values).
-TRAFFIC = [
-    ("ogbn-mag", "dp_mincut", 33.76, 1.08), ("ogbn-mag", "dp_minvol", 42.66, 1.08), ("Freebase", "dp_mincut", 1.08, 0.57), ("Freebase", "dp_minvol", 1.45, 0.57),
-    ("Donor", "dp_mincut", 6.8, 0.51), ("Donor", "dp_minvol", 8.76, 0.51), ("Donor", "typewise_random", 15.51, 0.51), ("IGB-HET", "dp_mincut", 1702.93, 80.16),
-    ("IGB-HET", "dp_minvol", 1680.43, 80.16), ("IGB-HET", "typewise_random", 4874.39, 80.16), ("MAG240M", "dp_mincut", 108.87, 1.72), ("MAG240M", "dp_minvol", 79.45, 1.72),
-]
-
-
-@query("comm_reduction", "SELECT dataset, baseline, round(100 * (1 - ours / total), 2) AS reduction FROM (VALUES " + ", ".join(f"('{d}', '{b}', CAST({t} AS DOUBLE), CAST({o} AS DOUBLE))" for d, b, t, o in TRAFFIC) + ") AS t(dataset, baseline, total, ours)")
-def comm_reduction(spark, sf):
-    return spark.createDataFrame(TRAFFIC, "dataset string, baseline string, total double, ours double").select("dataset", "baseline", F.round(100 * (1 - F.col("ours") / F.col("total")), 2).alias("reduction"))
-
-
-@query("worked_batch_bytes", "SELECT CAST((14568 + 1024) * 64 * 4 * 2 AS BIGINT) AS all_layers, CAST(1024 * 64 * 4 * 2 AS BIGINT) AS top_only")
-def worked_batch_bytes(spark, sf):
-    """The published batch: boundary nodes of both layers, and of the target layer alone."""
-    row = 2 * 64 * measures.FLOAT_BYTES
-    return spark.createDataFrame([((14_568 + 1_024) * row, 1_024 * row)], "all_layers long, top_only long")
-
-
-@query("gradient_sync_bytes", "SELECT p, CAST(2 * (p - 1) * 1000 * 4 * 10 AS BIGINT) AS bytes FROM (VALUES (1), (2), (4)) AS t(p)")
-def gradient_sync_bytes(spark, sf):
-    return spark.createDataFrame([(p, measures.gradient_bytes(1000, p, 10)) for p in (1, 2, 4)], "p int, bytes long")
-
-
 # ---- storage -------------------------------------------------------------------------------------------------------------------
 
 STORAGE_TAIL = """, ends AS (SELECT part_id, src_type AS type FROM owned JOIN links USING (relation) UNION SELECT part_id, dst_type FROM owned JOIN links USING (relation)),
@@ -307,10 +279,18 @@ query("miss_cost", f"WITH {cache_ctes()} {MISS_SQL}")(_miss_cost(False))
 query("miss_cost_hotness", f"WITH {cache_ctes('CAST(v AS DOUBLE)')} {MISS_SQL}")(_miss_cost(True))
 
 
-@query("cache_hit_split", f"WITH {cache_ctes()} SELECT v.type, CAST(coalesce(sum(visits) FILTER (WHERE h.id IS NOT NULL AND v.id % 4 = v.visits % 4), 0) AS BIGINT) AS local, CAST(coalesce(sum(visits) FILTER (WHERE h.id IS NOT NULL AND v.id % 4 <> v.visits % 4), 0) AS BIGINT) AS peer, CAST(coalesce(sum(visits) FILTER (WHERE h.id IS NULL), 0) AS BIGINT) AS miss FROM visits v LEFT JOIN held h ON h.type = v.type AND h.id = v.id GROUP BY v.type")
+DEVICES_CTE = "devices AS (SELECT batch_id, id, ntile(4) OVER (PARTITION BY batch_id ORDER BY id) - 1 AS slot FROM batch), hits AS (SELECT DISTINCT h.batch_id, h.src_type AS type, h.src AS id, d.slot FROM hop1 h JOIN devices d ON d.batch_id = h.batch_id AND d.id = h.dst)"
+
+
+@query("cache_hit_split", f"WITH {cache_ctes()}, {DEVICES_CTE} SELECT v.type, count(*) FILTER (WHERE h.id IS NOT NULL AND v.id % 4 = slot) AS local, count(*) FILTER (WHERE h.id IS NOT NULL AND v.id % 4 <> slot) AS peer, count(*) FILTER (WHERE h.id IS NULL) AS miss FROM hits v LEFT JOIN held h ON h.type = v.type AND h.id = v.id GROUP BY v.type")
 def cache_hit_split(spark, sf):
-    _, visits, _, held = _held(spark, sf)
-    return policy.hit_split(visits.withColumn("slot", F.pmod("visits", F.lit(4)).cast("int")), held, 4)
+    """First-hop reads of the four devices that share each batch evenly: from the own slot, a peer's slot, or not cached."""
+    g, _, _, held = _held(spark, sf)
+    batch = order_batches(spark, sf)
+    hop = sample.sample_khop(g, batch, [25])[0]
+    devices = sample.split_even(batch, 4).select("batch_id", F.col("id").alias("dst"), F.col("device").cast("int").alias("slot"))
+    reads = hop.join(devices, ["batch_id", "dst"]).select("batch_id", F.col("src_type").alias("type"), F.col("src").alias("id"), "slot").distinct().withColumn("visits", F.lit(1))
+    return policy.hit_split(reads, held, 4)
 
 
 @query("replica_sync_bytes", f"WITH {cache_ctes()} SELECT v.type, CAST(sum(v.visits * row_bytes) * 3 AS BIGINT) AS bytes FROM visits v JOIN held h ON h.type = v.type AND h.id = v.id JOIN types t ON t.type = v.type WHERE learnable GROUP BY v.type")
@@ -330,19 +310,11 @@ def fetch_features(spark, sf):
 
 @query("lru_cache")
 def lru_cache(spark, sf):
-    """The rejected alternative: replacement on every read, replayed over one epoch's reads by part."""
-    t = catalog.Tables(spark, sf)
-    trace = t["events"].select(F.pmod("event_id", F.lit(4)).cast("int").alias("part"), F.col("event_id").alias("step"), F.lit("customer").alias("type"), F.col("user_id").alias("id"))
-    return policy.simulate_lru(trace, 50)
-
-
-@query("stage_shares", "SELECT 'feature' AS kind, true AS larger_than_partials")
-def stage_shares(spark, sf):
-    """Fetch-first moves more bytes for features than relation-first does for partials."""
-    g, part, hops = _blocks(spark, sf)
-    feature = measures.feature_bytes(hops[1], part, g, P).agg(F.sum(F.col("n_remote") * 4 * 64).alias("f"))
-    partial = measures.partial_bytes(_partials(spark, sf), 64, "w").agg(F.sum("bytes").alias("p"))
-    return feature.crossJoin(partial).select(F.lit("feature").alias("kind"), (F.col("f") > F.col("p")).alias("larger_than_partials"))
-
-
-_ = (EDGE_SQL, DataFrame, reduce)
+    """(part, reads, lru, static): hits of replacement on every read and of fixed contents of as many rows, over one epoch's reads in batch order."""
+    g, visits, _, held = _held(spark, sf)
+    trace = sample.presample_trace(g, order_batches(spark, sf)).withColumn("part", F.pmod("step", F.lit(4)).cast("int"))
+    rows = held.count()
+    lru = policy.simulate_lru(trace, rows).select("part", "reads", F.col("hits").alias("lru"))
+    hottest = visits.orderBy(F.desc("visits"), "type", "id").limit(rows).select("type", "id")  # the cache's size is the feature
+    fixed = trace.join(hottest, ["type", "id"], "left_semi").groupBy("part").agg(F.count(F.lit(1)).alias("static"))
+    return lru.join(fixed, "part", "left").select("part", "reads", "lru", F.coalesce("static", F.lit(0)).alias("static"))

@@ -13,7 +13,6 @@ from ..exec import relation_first
 from ..functions.vectors import long_form
 from ..graph import Relation, homogenize, metapath_pairs
 from ..metrics import measures
-from ..partition import nodes as node_parts
 from ..partition import schema_tree
 from ..registry import query
 from . import sqltext as q
@@ -155,13 +154,9 @@ def combine_stack(spark, sf):
 @query("vertex_cut_mean", _aggregate_sql("mean"))
 def vertex_cut_mean(spark, sf):
     """The same mean with the slice cut by source into four, partials merged on the cut vertices."""
-    from ..functions.vectors import vector_sum
 
     g = small_graph(spark, sf, G1_BASE)
-    e = g.edges[g.relation("part>order")].withColumn("cut", F.pmod(F.xxhash64("src"), F.lit(4)))
-    local = e.join(g.initial("part").withColumnRenamed("id", "src"), "src").groupBy("dst", "cut").agg(vector_sum(F.col("h"), catalog.DIM).alias("h"), F.count(F.lit(1)).alias("n"))
-    merged = local.groupBy("dst").agg(vector_sum(F.col("h"), catalog.DIM).alias("h"), F.sum("n").alias("n"))
-    return long_form(merged.select("dst", F.transform("h", lambda x: x / F.col("n")).alias("h")), ["dst"])
+    return long_form(layers.agg_cut(layers.vertex_cut(g.edges[g.relation("part>order")], 4), g.initial("part"), catalog.DIM), ["dst"])
 
 
 # ---- models --------------------------------------------------------------------------------------------------------------------
@@ -181,7 +176,6 @@ def _rgcn_forward(depth):
 
 query("rgcn_forward_1", _forward_sql(1))(_rgcn_forward(1))
 query("rgcn_forward_2", _forward_sql(2))(_rgcn_forward(2))
-query("vanilla_forward", _forward_sql(2))(_rgcn_forward(2))
 
 
 @query("rfe_forward", _forward_sql(2))
@@ -335,8 +329,8 @@ def weights_cte(target="order"):
     return q.WEIGHTS_CTE.replace("{target}", target)
 
 
-def planned(base, k, tail):
-    return f"WITH RECURSIVE {q.graph_ctes(base)}, {q.metatree_ctes('order', k)}, {weights_cte()}, {q.lpt_cte()}, owned AS (SELECT DISTINCT a.part_id, t.relation FROM assigned a JOIN tree t USING (tree_id)) {tail}"
+def planned(base, k, tail, p=2):
+    return f"WITH RECURSIVE {q.graph_ctes(base)}, {q.metatree_ctes('order', k)}, {weights_cte()}, {q.lpt_cte(p)}, owned AS (SELECT DISTINCT a.part_id, t.relation FROM assigned a JOIN tree t USING (tree_id)) {tail}"
 
 
 @query("submetatree_weights", planned(ALL, 2, "SELECT tree_id, weight FROM weights"))
@@ -444,11 +438,10 @@ def stp_boundary(spark, sf):
     return relation_first.forward(g, schema_tree.partition(g, 2), layers.rgcn(g, 4, 2))[1].groupBy("part_id").agg(F.count(F.lit(1)).alias("n_rows"))
 
 
-@query("exact_assignment_bound", "SELECT true AS within_bound, true AS exact_is_least")
+@query("exact_assignment_bound", planned(ALL, 2, """, w AS (SELECT weight, row_number() OVER (ORDER BY tree_id) - 1 AS bit FROM weights),
+masks AS (SELECT m, CAST(sum(CASE WHEN (m >> bit) & 1 = 1 THEN weight ELSE 0 END) AS BIGINT) AS a, CAST(sum(weight) AS BIGINT) AS total FROM w, range(CAST(1 << (SELECT count(*) FROM weights) AS BIGINT)) AS t(m) GROUP BY m)
+SELECT (SELECT CAST(max(l) AS BIGINT) FROM (SELECT sum(weight) AS l FROM assigned JOIN weights USING (tree_id) GROUP BY part_id)) AS greedy, (SELECT min(greatest(a, total - a)) FROM masks) AS exact"""))
 def exact_assignment_bound(spark, sf):
+    """Largest load of the greedy assignment and of the best of all assignments."""
     w = schema_tree.partition(catalog.commerce(spark, sf), 2).weights
-    greedy, best = (schema_tree.max_load(w, f(w, 2), 2) for f in (schema_tree.lpt_assign, schema_tree.exact_assign))
-    return spark.createDataFrame([(greedy <= (4 / 3 - 1 / 6) * best, best <= greedy)], "within_bound boolean, exact_is_least boolean")
-
-
-_ = node_parts
+    return spark.createDataFrame([tuple(schema_tree.max_load(w, f(w, 2), 2) for f in (schema_tree.lpt_assign, schema_tree.exact_assign))], "greedy long, exact long")

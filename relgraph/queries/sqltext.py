@@ -76,10 +76,22 @@ WEIGHTS_CTE = """weights AS (SELECT l.tree_id, CAST(l.w + v.w AS BIGINT) AS weig
 
 
 def lpt_cte(p: int = 2) -> str:
-    """Greedy assignment of ``weights`` to two parts as a recursion over the sorted list."""
-    assert p == 2
-    return """sorted AS (SELECT tree_id, weight, row_number() OVER (ORDER BY weight DESC, tree_id) AS rn FROM weights),
-greedy(rn, tree_id, part_id, a, b) AS (SELECT CAST(0 AS BIGINT), '', -1, CAST(0 AS BIGINT), CAST(0 AS BIGINT)
- UNION ALL SELECT s.rn, s.tree_id, CASE WHEN g.a <= g.b THEN 0 ELSE 1 END, CASE WHEN g.a <= g.b THEN g.a + s.weight ELSE g.a END, CASE WHEN g.a <= g.b THEN g.b ELSE g.b + s.weight END
+    """Greedy assignment of ``weights`` to ``p`` parts as a recursion over the sorted list."""
+    zeros = ", ".join(["CAST(0 AS BIGINT)"] * p)
+    return f"""sorted AS (SELECT tree_id, weight, row_number() OVER (ORDER BY weight DESC, tree_id) AS rn FROM weights),
+greedy(rn, tree_id, part_id, loads) AS (SELECT CAST(0 AS BIGINT), '', -1, [{zeros}]
+ UNION ALL SELECT s.rn, s.tree_id, CAST(list_position(g.loads, list_min(g.loads)) - 1 AS INT), list_transform(g.loads, lambda x, i: CASE WHEN i = list_position(g.loads, list_min(g.loads)) THEN CAST(x + s.weight AS BIGINT) ELSE x END)
  FROM greedy g JOIN sorted s ON s.rn = g.rn + 1),
 assigned AS (SELECT tree_id, part_id FROM greedy WHERE rn > 0)"""
+
+
+def sampled_rgcn_cte(base, fanouts: int, hidden: int, start: str = "h0") -> str:
+    """``e0``: embeddings (batch_id, id, dim, val) of the targets over the blocks ``hop1``..; ``h0`` holds the inputs."""
+    k = fanouts
+    out = [f"x{k} AS (SELECT f.batch_id, f.type, f.id, h.dim, h.val FROM front{k + 1} f JOIN {start} h ON h.type = f.type AND h.id = f.id)"]
+    for d in range(k - 1, -1, -1):
+        layer = k - d
+        out.append(f"""a{d} AS (SELECT e.batch_id, e.relation, e.dst_type AS type, e.dst AS id, x.dim, avg(x.val) AS val FROM hop{d + 1} e JOIN x{d + 1} x ON x.batch_id = e.batch_id AND x.type = e.src_type AND x.id = e.src GROUP BY ALL),
+s{d} AS (SELECT a.batch_id, a.type, a.id, CAST(j AS INT) AS dim, sum(a.val * {weight_sql('r.idx', layer, 'a.dim', 'j')}) AS val FROM a{d} a JOIN relations r USING (relation), range({hidden}) AS t(j) GROUP BY ALL),
+x{d} AS (SELECT f.batch_id, f.type, f.id, CAST(j AS INT) AS dim, greatest(coalesce(s.val, 0), 0) AS val FROM front{d + 1} f CROSS JOIN range({hidden}) AS t(j) LEFT JOIN s{d} s ON s.batch_id = f.batch_id AND s.type = f.type AND s.id = f.id AND s.dim = j)""")
+    return ", ".join(out)

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from ..catalog import G1_BASE, G5_BASE
 from ..exec import train as tr
-from ..functions.vectors import long_form, zeros
+from ..functions.vectors import long_form, weight_matrix, zeros
 from ..layers import forward, rgcn
 from ..partition import schema_tree
 from ..registry import query
@@ -35,15 +35,20 @@ def accuracy(spark, sf):
     return out.agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("predicted") == F.col("label") % 4).alias("hits"))
 
 
-@query("gradient_equivalence", "SELECT true AS same_loss, true AS same_gradients, true AS some_parameters_shared")
-def gradient_equivalence(spark, sf):
-    """Loss and all gradients of one step, relation-first against fetch-first."""
-    import numpy as np
+LOSS_SQL = f"""WITH {q.graph_ctes(G5_BASE)}, {q.initial_cte(G5_BASE)}, {q.relations_cte(G5_BASE)}, {q.rgcn_cte(G5_BASE, 2)},
+z AS (SELECT h.id, CAST(j AS INT) AS class, sum(h.val * {q.weight_sql('99', 9, 'h.dim', 'j')}) AS z FROM h2 h, range(5) AS t(j) WHERE h.type = 'order' GROUP BY ALL),
+l AS (SELECT z.id, ln(sum(exp(z))) - max(z) FILTER (WHERE class = CAST(substr(o_orderpriority, 1, 1) AS INT) - 1) AS loss FROM z JOIN orders ON o_orderkey = z.id GROUP BY z.id, o_orderpriority)
+SELECT execution, count(*) AS targets, round(avg(loss), 9) AS loss FROM l, (VALUES ('fetch_first'), ('relation_first')) AS t(execution) GROUP BY execution"""
 
+
+@query("training_loss", LOSS_SQL)
+def training_loss(spark, sf):
+    """Loss over all targets of both executions; tests compare every gradient too."""
     g = small_graph(spark, sf, G5_BASE)
-    batch = g.labels.where("id % 7 = 0").select("id", (F.col("label") % 3).alias("label"))
-    plan = schema_tree.partition(g, 2)
-    p = tr.initial_parameters(g, 4, 3)
-    a, b = (tr.forward_backward(g, batch, p, 4, 3, x) for x in (None, plan))
-    same = all(np.allclose(a.grads[k], b.grads[k], atol=1e-12) for k in a.grads)
-    return spark.createDataFrame([(abs(a.loss - b.loss) < 1e-12, same, bool(plan.shared))], "same_loss boolean, same_gradients boolean, some_parameters_shared boolean")
+    model = rgcn(g, 4, 2)
+    p = tr.Parameters(dict(model.params), weight_matrix(99, 9, 4, 5))
+    rows = []
+    for name, plan in (("fetch_first", None), ("relation_first", schema_tree.partition(g, 2))):
+        step = tr.forward_backward(g, g.labels, p, 4, 5, plan)
+        rows.append((name, g.labels.count(), round(step.loss, 9)))
+    return spark.createDataFrame(rows, "execution string, targets long, loss double")

@@ -6,8 +6,12 @@ any partitioning draw the same neighbours, which equality of executions needs.
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections import deque
+from collections.abc import Callable, Iterable, Iterator, Sequence
+from concurrent.futures import ThreadPoolExecutor
 from functools import reduce
+from itertools import islice
+from typing import TypeVar
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -16,6 +20,9 @@ from .graph import HeteroGraph, dense_numbers
 from .partition.nodes import hash_int
 
 
+Item = TypeVar("Item")
+
+
 def split_of(node_id: Column) -> Column:
     """train / valid / test by hash: 8 : 1 : 1."""
     k = F.pmod(hash_int(F.lit("split"), node_id), F.lit(10))
@@ -47,10 +54,10 @@ def sample_hop(edges: DataFrame, relation: str, frontier: DataFrame, fanout: int
     return near.join(wanted, "dst").select("batch_id", "src", "dst")
 
 
-def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | None] = (25, 20), seed: int = 0, epoch: int = 0, scope: str = "per_relation", relations: Sequence[str] | None = None) -> list[DataFrame]:
+def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | None] = (25, 20), seed: int = 0, epoch: int = 0, scope: str = "per_relation", relations: Sequence[str] | None = None, keep: bool = True) -> list[DataFrame]:
     """One frame for each hop: (batch_id, relation, src_type, dst_type, src, dst).
 
-    ``scope``: a fanout for each relation, or one ``total`` over all relations of a destination.
+    ``keep`` persists all hops but the last.  ``scope``: a fanout for each relation, or one ``total`` over all relations of a destination.
     """
     frontier, reached = batch.select("batch_id", F.lit(graph.target).alias("dst_type"), F.col("id").alias("dst")), {graph.target}
     hops = []
@@ -63,8 +70,8 @@ def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | No
             group = ["relation", "dst"] if scope == "per_relation" else ["dst_type", "dst"]
             near = near.withColumn("_rank", F.row_number().over(Window.partitionBy(*group).orderBy(key, "relation", "src"))).where(F.col("_rank") <= fanout)
         block = near.join(frontier, ["dst_type", "dst"]).select("batch_id", "relation", "src_type", "dst_type", "src", "dst")
-        if hop < len(fanouts):
-            block = block.persist()  # read by the next hop and by what counts this one
+        if keep and hop < len(fanouts):
+            block = block.persist()  # read by the next hop and by what counts this one; the caller unpersists it
         hops.append(block)
         reached = {r.src for r in live}
         frontier = block.select("batch_id", F.col("src_type").alias("dst_type"), F.col("src").alias("dst")).distinct()
@@ -82,8 +89,29 @@ def sample_metapath(graph: HeteroGraph, batch: DataFrame, path: Sequence[str], f
     return out
 
 
+def presample_trace(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | None] = (25, 20), seed: int = 0, epoch: int = 0) -> DataFrame:
+    """(step, type, id): the nodes each batch of an epoch reads, at any hop, once."""
+    hops = sample_khop(graph, batch, fanouts, seed, epoch, keep=False)
+    reads = [batch.select("batch_id", F.lit(graph.target).alias("type"), "id")] + [h.select("batch_id", F.col("src_type").alias("type"), F.col("src").alias("id")) for h in hops]
+    return reduce(DataFrame.unionByName, reads).distinct().withColumnRenamed("batch_id", "step")
+
+
 def presample(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | None] = (25, 20), seed: int = 0, epoch: int = 0) -> DataFrame:
     """(type, id, visits): in how many batches of an epoch a node is read, at any hop."""
-    hops = sample_khop(graph, batch, fanouts, seed, epoch)
-    reads = [batch.select("batch_id", F.lit(graph.target).alias("type"), "id")] + [h.select("batch_id", F.col("src_type").alias("type"), F.col("src").alias("id")) for h in hops]
-    return reduce(DataFrame.unionByName, reads).distinct().groupBy("type", "id").agg(F.count(F.lit(1)).alias("visits"))
+    return presample_trace(graph, batch, fanouts, seed, epoch).groupBy("type", "id").agg(F.count(F.lit(1)).alias("visits"))
+
+
+def prefetch(make: Iterable[Callable[[], Item]], depth: int = 2) -> Iterator[Item]:
+    """Results of ``make`` in order, with up to ``depth`` of them prepared in the background while the caller works on one.
+
+    Sampling the next batch while one trains changes no result: samples are functions of their seed.
+    """
+    with ThreadPoolExecutor(max_workers=depth) as pool:
+        todo, running = iter(make), deque()
+        for job in islice(todo, depth):
+            running.append(pool.submit(job))
+        while running:
+            done = running.popleft().result()
+            for job in islice(todo, 1):
+                running.append(pool.submit(job))
+            yield done

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.types import StructType
 
-from ..catalog import EDGE_SQL, Tables, commerce, edges_cte
+from ..catalog import EDGE_SQL, commerce, edges_cte
 from ..operators.relational import q
 from ..registry import query
 from .folders import ensure_checkpoint_dir
@@ -144,4 +144,3 @@ def _register_materialized() -> None:
 
 
 _register_materialized()
-_ = Tables

@@ -1,55 +1,92 @@
-"""The experiment workloads: who moves how many bytes, stores how much, hits how often, and how that changes with each parameter.
+"""The experiment workloads: who moves how many bytes, stores how much, hits how often, how long it takes, and how that changes with each parameter.
 
-Bytes and counts are exact and registered as queries; wall-clock experiments (``epoch``) time the same code by stage.
+Bytes and counts are exact and registered beside SQL; seconds are of this machine and registered without.  ``end_to_end`` runs models x graphs x
+systems; ``experiments.py`` at the top of the repository prints its tables.
 """
 
 from __future__ import annotations
 
+import time
+from collections.abc import Sequence
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import catalog, layers, metagraph, sample
+from . import catalog, metagraph, sample
 from .cache import policy
-from .catalog import G1_BASE, G5_BASE
-from .exec import relation_first
-from .exec import train as tr
+from .catalog import G1_BASE, G3_BASE, G5_BASE
+from .exec import minibatch as mb
+from .exec import models
 from .graph import HeteroGraph
 from .metrics import measures
 from .partition import nodes as parts
 from .partition import schema_tree as st
 from .queries import sqltext as q
-from .queries.costs import PARTIAL_SQL, _blocks, _partials
-from .queries.methods import order_batches, rfe_forward, small_graph
+from .queries.costs import BUDGET, MISS_SQL, PARTIAL_SQL, P, TYPES_CTE, TYPEWISE, cache_ctes
+from .queries.methods import VISITS_CTE, order_batches, planned, rfe_forward, small_graph
 from .registry import query
 
+FANOUTS = (25, 20)
+HIDDEN = 64
+PARTIAL_ROW = 2 * HIDDEN * measures.FLOAT_BYTES
+#: Bytes of a feature row and of its gradient, by type, of the stand-in graphs (fixed values).
+ROW_BYTES = {
+    "G1": {"order": (28, 0), "customer": (256, 256), "part": (256, 256), "supplier": (256, 256)},
+    "G3": {"order": (28, 0), "customer": (24, 0), "part": (264, 0), "supplier": (4, 0), "nation": (100, 0), "region": (20, 0), "event": (28, 0)},
+    "G4": {"order": (256, 0), "customer": (256, 0), "part": (256, 0), "supplier": (256, 0)},
+    "G5": {"order": (128, 0), "customer": (32, 64), "part": (32, 64)},
+}
+BASES = {"G1": G1_BASE, "G3": G3_BASE, "G4": G1_BASE, "G5": G5_BASE}
+DISTRIBUTED = {"dp_random": parts.random_nodes, "dp_mincut": parts.mincut_nodes, "dp_minvol": parts.minvol_nodes, "typewise_random": parts.typewise_random}
+
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Schema-tree plan of two parts, one relation-first forward pass, and the embeddings of the target."""
     return rfe_forward(spark, sf_dir)
 
 
-def communication(graph: HeteroGraph, batch: DataFrame, system: str, p: int = 2, fanouts=(25, 20), hidden: int = 64, seed: int = 0) -> DataFrame:
-    """(system, kind, bytes) of one epoch.
+def _bytes(frame: DataFrame, graph: HeteroGraph, system: str, kind: str) -> DataFrame:
+    return frame.select(F.lit(graph.name).alias("graph"), F.lit(system).alias("system"), F.lit(kind).alias("kind"), F.coalesce(F.col("bytes"), F.lit(0)).cast("long").alias("bytes"))
+
+
+def plain_messages(graph: HeteroGraph, hops: Sequence[DataFrame], p: int = P) -> DataFrame:
+    """(layer, batch_id, part_id, type, dst): partials that leave their part when single relations are dealt to parts and every layer crosses."""
+    owner = st.relation_partition(metagraph.measure(graph), p)
+    owners = F.broadcast(graph.spark.createDataFrame(sorted(owner.items()), "relation string, part_id int"))
+    out = []
+    for depth, hop in enumerate(hops):
+        rows = hop.join(owners, "relation").select("batch_id", "part_id", F.col("dst_type").alias("type"), "dst").distinct()
+        out.append(rows.select(F.lit(len(hops) - depth).alias("layer"), "*"))
+    return reduce(DataFrame.unionByName, out).where(F.col("part_id") != sample.designated_worker(F.col("batch_id"), p))
+
+
+def tree_messages(graph: HeteroGraph, hops: Sequence[DataFrame], p: int = P) -> DataFrame:
+    """The same when whole sub-metatrees are: only the targets' layer crosses."""
+    roots = mb.roots_of(graph, st.partition(graph, p))
+    owners = F.broadcast(graph.spark.createDataFrame(sorted(roots.items()), "relation string, part_id int"))
+    rows = hops[0].join(owners, "relation").select(F.lit(len(hops)).alias("layer"), "batch_id", "part_id", F.col("dst_type").alias("type"), "dst").distinct()
+    return rows.where(F.col("part_id") != sample.designated_worker(F.col("batch_id"), p))
+
+
+def communication(graph: HeteroGraph, batch: DataFrame, system: str, p: int = P, fanouts=FANOUTS, seed: int = 0) -> DataFrame:
+    """(graph, system, kind, bytes) of one epoch over sampled batches.
 
     Fetch-first systems by node partition: ``dp_random``, ``dp_mincut``, ``dp_minvol``, ``typewise_random``; relation-first systems:
     ``rfe_plain`` (single relations, every layer crosses) and ``rfe_stp`` (sub-metatrees, the top layer crosses).
     """
     if system.startswith("rfe"):
-        if system == "rfe_stp":
-            sent = relation_first.forward(graph, st.partition(graph, p), layers.rgcn(graph, 4, len(fanouts)))[1]
+        hops = sample.sample_khop(graph, batch, fanouts if system == "rfe_plain" else fanouts[:1], seed, keep=False)
+        if system == "rfe_plain":
+            sent = plain_messages(graph, hops, p)
         else:
-            sent = relation_first.forward_all_layers(graph, st.relation_partition(metagraph.measure(graph), p), layers.rgcn(graph, 4, len(fanouts)))[1].where(F.col("type") == graph.target)
-        sent = sent.join(batch.withColumnRenamed("id", "dst"), "dst").withColumn("w", sample.designated_worker(F.col("batch_id"), p))
-        got = measures.partial_bytes(sent, hidden, "w").agg(F.coalesce(F.sum("bytes"), F.lit(0)).alias("bytes"))
-        return got.select(F.lit(system).alias("system"), F.lit("partial").alias("kind"), "bytes")
-    make = {"dp_random": parts.random_nodes, "dp_mincut": parts.mincut_nodes, "dp_minvol": parts.minvol_nodes, "typewise_random": parts.typewise_random}[system]
-    part = make(graph, p)
-    hops = sample.sample_khop(graph, measures.keyed_by_worker(batch, part, graph.target, p), fanouts, seed)
-    asked = measures.sample_bytes(hops, part, p).agg(F.sum("bytes").alias("bytes")).select(F.lit("sample").alias("kind"), "bytes")
-    read = measures.feature_bytes(hops[-1], part, graph, p).agg(F.coalesce(F.sum(F.col("bytes") + F.col("gradient_bytes")), F.lit(0)).alias("bytes")).select(F.lit("feature").alias("kind"), "bytes")
-    return asked.unionByName(read).select(F.lit(system).alias("system"), "kind", "bytes")
+            sent = tree_messages(graph, hops, p)
+        return _bytes(sent.agg((F.count(F.lit(1)) * PARTIAL_ROW).alias("bytes")), graph, system, "partial")
+    part = DISTRIBUTED[system](graph, p)
+    hops = sample.sample_khop(graph, measures.keyed_by_worker(batch, part, graph.target, p), fanouts, seed, keep=False)
+    asked = measures.sample_bytes(hops, part, p).agg(F.sum("bytes").alias("bytes"))
+    read = measures.feature_bytes(hops[-1], part, graph, p).agg(F.sum(F.col("bytes") + F.col("gradient_bytes")).alias("bytes"))
+    return _bytes(asked, graph, system, "sample").unionByName(_bytes(read, graph, system, "feature"))
 
 
 def communication_table(spark: SparkSession, sf: str, name: str, systems: tuple[str, ...]) -> DataFrame:
@@ -58,110 +95,428 @@ def communication_table(spark: SparkSession, sf: str, name: str, systems: tuple[
     return reduce(DataFrame.unionByName, [communication(g, batch, s) for s in systems])
 
 
-query("comm_table_g4")(lambda spark, sf: communication_table(spark, sf, "G4", ("dp_random", "typewise_random")))
-query("comm_table_g5")(lambda spark, sf: communication_table(spark, sf, "G5", ("dp_random", "rfe_stp")))
+def _fetch_sql(name: str, system: str) -> str:
+    cte = TYPEWISE if system == "typewise_random" else q.random_part(P)
+    widths = ", ".join(f"('{t}', {a + b})" for t, (a, b) in ROW_BYTES[name].items())
+    far = " UNION ALL ".join(f"SELECT {i} AS hop, h.* FROM hop{i} h JOIN part p ON p.type = h.dst_type AND p.id = h.dst WHERE p.part <> h.batch_id % {P}" for i in (1, 2))
+    return f"""SELECT '{name}' AS graph, '{system}' AS system, kind, CAST(bytes AS BIGINT) AS bytes FROM (WITH {q.graph_ctes(BASES[name])}, {cte}, {q.batch_cte(1024)},
+keyed AS (SELECT b.batch_id * {P} + p.part AS batch_id, b.id FROM batch b JOIN part p ON p.type = 'order' AND p.id = b.id), {q.sample_ctes(FANOUTS).replace('FROM batch)', 'FROM keyed)')},
+far AS ({far}), widths(type, w) AS (VALUES {widths}), inputs AS (SELECT DISTINCT h.batch_id, h.src_type AS type, h.src AS id FROM hop2 h)
+SELECT 'sample' AS kind, (SELECT count(*) FROM (SELECT DISTINCT hop, batch_id, dst_type, dst FROM far)) * 8 + (SELECT count(*) FROM far) * 16 AS bytes
+UNION ALL SELECT 'feature', coalesce(sum(w), 0) FROM inputs i JOIN part p ON p.type = i.type AND p.id = i.id JOIN widths USING (type) WHERE p.part <> i.batch_id % {P})"""
+
+
+AWAY = f"part_id <> {q.hash_int('0', repr('designated'), 'batch_id')} % "
+
+
+def _tree_sql(name: str, p: int = P, what: str = f"count(*) * {PARTIAL_ROW}") -> str:
+    base = BASES[name]
+    return f"""SELECT '{name}' AS graph, 'rfe_stp' AS system, 'partial' AS kind, CAST({what} AS BIGINT) AS bytes FROM ({planned(base, 2, f", {q.batch_cte(1024)} SELECT DISTINCT b.batch_id, a.part_id, e.dst FROM assigned a JOIN edges e ON e.relation = a.tree_id JOIN batch b ON b.id = e.dst", p)}) WHERE {AWAY}{p}"""
+
+
+def _plain_sql(name: str, what: str = f"count(*) * {PARTIAL_ROW}", where: str = "") -> str:
+    rows = " UNION ALL ".join(f"SELECT DISTINCT {3 - i} AS layer, h.batch_id, a.part_id, h.dst_type, h.dst FROM hop{i} h JOIN assigned a ON a.tree_id = h.relation" for i in (1, 2))
+    return f"""SELECT '{name}' AS graph, 'rfe_plain' AS system, 'partial' AS kind, CAST({what} AS BIGINT) AS bytes FROM (WITH RECURSIVE {q.graph_ctes(BASES[name])}, weights AS (SELECT relation AS tree_id, count(*) AS weight FROM edges GROUP BY relation), {q.lpt_cte()},
+{q.batch_cte(1024)}, {q.sample_ctes(FANOUTS)} {rows}) WHERE {AWAY}{P} {where}"""
+
+
+SYSTEMS = {"G1": ("dp_random", "rfe_plain", "rfe_stp"), "G3": ("dp_random", "typewise_random", "rfe_plain", "rfe_stp"), "G4": ("dp_random", "typewise_random", "rfe_plain", "rfe_stp"), "G5": ("dp_random", "rfe_plain", "rfe_stp")}
+
+
+def _system_sql(name: str, system: str) -> str:
+    return {"rfe_stp": _tree_sql, "rfe_plain": _plain_sql}[system](name) if system.startswith("rfe") else _fetch_sql(name, system)
+
+
+for _name, _systems in SYSTEMS.items():
+    query(f"comm_table_{_name.lower()}", " UNION ALL ".join(f"({_system_sql(_name, s)})" for s in _systems))(lambda spark, sf, n=_name, s=_systems: communication_table(spark, sf, n, s))
+query("comm_table_g2")(lambda spark, sf: communication_table(spark, sf, "G2", ("dp_random", "rfe_plain", "rfe_stp")))
+
+
+@query("comm_table_mincut")
+def comm_table_mincut(spark, sf):
+    """Cut-minimising node partitions, and the better of them with a cache of static features, on the graph with a wide target."""
+    from .sources.folders import ensure_checkpoint_dir
+
+    ensure_checkpoint_dir(spark)
+    g, batch = catalog.g5(spark, sf), order_batches(spark, sf)
+    out = []
+    for system in ("dp_mincut", "dp_minvol"):
+        part = DISTRIBUTED[system](g, P).checkpoint(eager=True)
+        hops = sample.sample_khop(g, measures.keyed_by_worker(batch, part, g.target, P), FANOUTS, keep=False)
+        out.append(_bytes(measures.sample_bytes(hops, part, P).agg(F.sum("bytes").alias("bytes")), g, system, "sample"))
+        read = measures.feature_bytes(hops[-1], part, g, P)
+        out.append(_bytes(read.agg(F.sum(F.col("bytes") + F.col("gradient_bytes")).alias("bytes")), g, system, "feature"))
+        if system == "dp_mincut":
+            held = static_cache(g, batch, BUDGET)
+            kept = hops[-1].join(held.select(F.col("type").alias("src_type"), F.col("id").alias("src")), ["src_type", "src"], "left_anti")
+            left = measures.feature_bytes(kept, part, g, P)
+            out.append(_bytes(left.agg(F.sum(F.col("bytes") + F.col("gradient_bytes")).alias("bytes")), g, "dp_mincut_cached", "feature"))
+    return reduce(DataFrame.unionByName, out)
+
+
+def static_cache(graph: HeteroGraph, batch: DataFrame, budget: int, types: Sequence[str] | None = None) -> DataFrame:
+    """(type, id): the most visited rows of types with static features, the budget split by visits and penalty."""
+    wanted = [t for t, x in graph.types.items() if not x.learnable and (types is None or t in types)]
+    visits = sample.presample(graph, batch, FANOUTS).where(F.col("type").isin(*wanted))
+    return policy.fill_cache(visits, policy.allocate_cache(visits, policy.type_frame(graph), budget))
 
 
-@query("relation_first_wins", "SELECT true AS fewer_bytes")
-def relation_first_wins(spark, sf):
-    """Top-layer partials are fewer bytes than remote features and samples of a random node partition, once the graph is larger than
-    a batch (from sf0.01 on; at sf0.001 a batch is most of the graph)."""
-    by = communication_table(spark, sf, "G4", ("dp_random", "rfe_stp")).groupBy("system").agg(F.sum("bytes").alias("b"))
-    return by.agg((F.max(F.when(F.col("system") == "rfe_stp", F.col("b"))) < F.max(F.when(F.col("system") == "dp_random", F.col("b")))).alias("fewer_bytes"))
+@query("comm_reduction", "SELECT graph, round(100 * (1 - CAST(ours AS DOUBLE) / total), 4) AS reduction, total, ours FROM (" + " UNION ALL ".join(f"SELECT '{n}' AS graph, (SELECT CAST(sum(bytes) AS BIGINT) FROM ({_fetch_sql(n, 'dp_random')})) AS total, (SELECT bytes FROM ({_tree_sql(n)})) AS ours" for n in ("G4", "G5")) + ")")
+def comm_reduction(spark, sf):
+    """Bytes of the random node partition and of the schema-tree plan, and by how many per cent the second is smaller."""
+    out = []
+    for n in ("G4", "G5"):
+        by = communication_table(spark, sf, n, ("dp_random", "rfe_stp")).groupBy("graph").agg(F.sum(F.when(F.col("system") == "dp_random", F.col("bytes"))).alias("total"), F.sum(F.when(F.col("system") == "rfe_stp", F.col("bytes"))).alias("ours"))
+        out.append(by.select("graph", F.round(100 * (1 - F.col("ours") / F.col("total")), 4).alias("reduction"), "total", "ours"))
+    return reduce(DataFrame.unionByName, out)
 
 
-@query("hidden_width_bytes", "SELECT h AS hidden, r.rows * 8 * h AS bytes FROM (" + PARTIAL_SQL.replace("WITH RECURSIVE", "WITH RECURSIVE", 1) + ") r, (VALUES (64), (128), (256), (512), (1024)) AS t(h)")
+@query("worked_batch_bytes", f"SELECT 'every_layer' AS what, bytes FROM ({_plain_sql('G5', where='AND batch_id = 0')}) UNION ALL SELECT 'targets_only', bytes FROM ({_tree_sql('G5')} AND batch_id = 0)")
+def worked_batch_bytes(spark, sf):
+    """Partials of one batch of the graph with a wide target: boundary nodes of both layers, and of the target layer alone."""
+    g = catalog.g5(spark, sf)
+    batch = order_batches(spark, sf).where("batch_id = 0")
+    hops = sample.sample_khop(g, batch, FANOUTS, keep=False)
+    count = lambda rows, what: rows.agg((F.count(F.lit(1)) * PARTIAL_ROW).alias("bytes")).select(F.lit(what).alias("what"), "bytes")
+    return count(plain_messages(g, hops), "every_layer").unionByName(count(tree_messages(g, hops), "targets_only"))
+
+
+@query("hidden_width_bytes", f"SELECT h AS hidden, r.rows * 8 * h AS partial_bytes, f.bytes AS feature_bytes FROM ({PARTIAL_SQL}) r, (SELECT bytes FROM ({_fetch_sql('G5', 'dp_random')}) WHERE kind = 'feature') f, (VALUES (64), (128), (256), (512), (1024)) AS t(h)")
 def hidden_width_bytes(spark, sf):
     """Partials grow with the hidden width; remote features do not, so the advantage narrows."""
-    sent = _partials(spark, sf)
-    rows = measures.partial_bytes(sent, 64, "w").select("rows")
-    return rows.crossJoin(spark.createDataFrame([(h,) for h in (64, 128, 256, 512, 1024)], "hidden int")).select("hidden", (F.col("rows") * 8 * F.col("hidden")).alias("bytes"))
+    from .queries.costs import _partials
+
+    rows = measures.partial_bytes(_partials(spark, sf), 64, "w").select("rows")
+    fetched = communication(catalog.g5(spark, sf), order_batches(spark, sf), "dp_random").where("kind = 'feature'").select(F.col("bytes").alias("feature_bytes"))
+    widths = spark.createDataFrame([(h,) for h in (64, 128, 256, 512, 1024)], "hidden int")
+    return rows.crossJoin(widths).crossJoin(fetched).select("hidden", (F.col("rows") * 8 * F.col("hidden")).alias("partial_bytes"), "feature_bytes")
 
 
-@query("fanout_nodes", " UNION ALL ".join(f"SELECT * FROM (WITH {q.graph_ctes(G1_BASE)}, {q.batch_cte(1024)}, {q.sample_ctes(f)} SELECT '{'-'.join(map(str, f))}' AS fanouts, count(*) AS edges, count(DISTINCT src) AS nodes FROM hop{len(f)})" for f in ((5, 5), (3, 3, 3))))
+SIZES = ((25, 20), (30, 25), (25, 20, 20))
+
+
+@query("fanout_nodes", " UNION ALL ".join(f"SELECT * FROM (WITH {q.graph_ctes(G5_BASE)}, {q.batch_cte(1024)}, {q.sample_ctes(f)} SELECT '{'-'.join(map(str, f))}' AS fanouts, count(*) AS edges, count(DISTINCT (batch_id, src_type, src)) AS inputs FROM hop{len(f)})" for f in SIZES))
 def fanout_nodes(spark, sf):
-    """Edges and distinct sources of the last hop: larger fanouts and more hops cost fetch-first its inputs."""
-    g, batch = small_graph(spark, sf, G1_BASE), order_batches(spark, sf)
-    out = [sample.sample_khop(g, batch, list(f))[-1].agg(F.count(F.lit(1)).alias("edges"), F.count_distinct("src").alias("nodes")).select(F.lit("-".join(map(str, f))).alias("fanouts"), "*") for f in ((5, 5), (3, 3, 3))]
+    """Edges and distinct input rows of the last hop: larger fanouts and more hops cost fetch-first its inputs; targets stay as many."""
+    g, batch = small_graph(spark, sf, G5_BASE), order_batches(spark, sf)
+    out = [sample.sample_khop(g, batch, list(f), keep=False)[-1].agg(F.count(F.lit(1)).alias("edges"), F.count_distinct(F.struct("batch_id", "src_type", "src")).alias("inputs")).select(F.lit("-".join(map(str, f))).alias("fanouts"), "*") for f in SIZES]
     return reduce(DataFrame.unionByName, out)
 
 
-@query("component_ablation", "SELECT true AS top_sends_fewer")
+@query("component_ablation", f"SELECT system, bytes // {PARTIAL_ROW} AS messages, bytes FROM ({_plain_sql('G5')} UNION ALL {_tree_sql('G5')})")
 def component_ablation(spark, sf):
     """Messages of a plain relation partition (every layer crosses) against whole sub-metatrees (targets only)."""
-    g = small_graph(spark, sf, G5_BASE)
-    model = layers.rgcn(g, 4, 2)
-    every = relation_first.forward_all_layers(g, st.relation_partition(metagraph.measure(g), 2), model)[1].agg(F.count(F.lit(1)).alias("a"))
-    top = relation_first.forward(g, st.partition(g, 2), model)[1].agg(F.count(F.lit(1)).alias("t"))
-    return every.crossJoin(top).select((F.col("t") < F.col("a")).alias("top_sends_fewer"))
+    both = communication_table(spark, sf, "G5", ("rfe_plain", "rfe_stp"))
+    return both.select("system", F.floor(F.col("bytes") / PARTIAL_ROW).cast("long").alias("messages"), "bytes")
 
 
-@query("scale_out_messages", "SELECT p, true AS per_link_is_bounded FROM (VALUES (2), (3), (4)) AS t(p)")
+def _scale_sql(p: int) -> str:
+    inner = planned(G3_BASE, 2, f", {q.batch_cte(1024)} SELECT DISTINCT b.batch_id, a.part_id, e.dst FROM assigned a JOIN edges e ON e.relation = a.tree_id JOIN batch b ON b.id = e.dst", p)
+    return f"SELECT {p} AS p, part_id, count(*) AS reached, count(*) FILTER (WHERE {AWAY}{p}) AS sent FROM ({inner}) GROUP BY part_id"
+
+
+@query("scale_out_messages", " UNION ALL ".join(f"({_scale_sql(p)})" for p in (2, 3, 4)))
 def scale_out_messages(spark, sf):
-    """With 2, 3 and 4 parts no part sends more rows than there are targets."""
-    g = small_graph(spark, sf, catalog.G3_BASE)
-    targets = g.nodes["order"].count()
+    """Targets that each of 2, 3 and 4 parts reaches and the partials it sends: never more than there are targets, however many parts."""
+    g = small_graph(spark, sf, G3_BASE)
+    hop = sample.sample_khop(g, order_batches(spark, sf), (None,))[0]
     out = []
     for p in (2, 3, 4):
-        sent = relation_first.forward(g, st.partition(g, p), layers.rgcn(g, 4, 2))[1].groupBy("part_id").agg(F.count(F.lit(1)).alias("n"))
-        out.append(sent.agg((F.max("n") <= targets).alias("per_link_is_bounded")).select(F.lit(p).alias("p"), "per_link_is_bounded"))
+        owners = F.broadcast(spark.createDataFrame(sorted(mb.roots_of(g, st.partition(g, p)).items()), "relation string, part_id int"))
+        rows = hop.join(owners, "relation").select("batch_id", "part_id", "dst").distinct()
+        away = F.col("part_id") != sample.designated_worker(F.col("batch_id"), p)
+        out.append(rows.groupBy("part_id").agg(F.count(F.lit(1)).alias("reached"), F.count_if(away).alias("sent")).select(F.lit(p).alias("p"), "part_id", "reached", "sent"))
     return reduce(DataFrame.unionByName, out)
 
 
-@query("penalty_by_kind", "SELECT * FROM (VALUES ('narrow', 4), ('wide', 3156), ('learnable', 768)) AS t(kind, row_bytes)")
+@query("penalty_by_kind", "SELECT type, CAST(bytes AS BIGINT) AS row_bytes, round((CASE WHEN learnable THEN 2 ELSE 1 END) * (1 + bytes / 256.0) / bytes, 9) AS penalty FROM (VALUES " + ", ".join(f"('{t}', {3 * a if b else a}, {str(b > 0).lower()})" for t, (a, b) in {**{f"G3 {t}": v for t, v in ROW_BYTES["G3"].items()}, **{f"G1 {t}": v for t, v in ROW_BYTES["G1"].items()}}.items()) + ") AS t(type, bytes, learnable)")
 def penalty_by_kind(spark, sf):
-    """Rows of 1 and 789 static numbers and of a learnable 64 with moments; tests check that narrow and learnable rows cost more per byte."""
-    from .graph import NodeType
+    """Penalty for each cached byte by width (all static) and kind (learnable rows are written back, with both moments)."""
+    out = [policy.type_frame(catalog.GRAPHS[n](spark, sf)).select(F.concat(F.lit(f"{n} "), "type").alias("type"), "row_bytes", F.round("penalty", 9).alias("penalty")) for n in ("G3", "G1")]
+    return reduce(DataFrame.unionByName, out)
 
-    types = {"narrow": NodeType("narrow", 1), "wide": NodeType("wide", 789), "learnable": NodeType("learnable", 64, True)}
-    return spark.createDataFrame([(n, t.row_bytes) for n, t in types.items()], "kind string, row_bytes int")
 
+def _storage_sql(k: int) -> str:
+    widths = ", ".join(f"('{t}', {a})" for t, (a, _) in ROW_BYTES["G3"].items())
+    tail = f""", widths(type, w) AS (VALUES {widths}), ends AS (SELECT part_id, src_type AS type FROM owned JOIN links USING (relation) UNION SELECT part_id, dst_type FROM owned JOIN links USING (relation))
+SELECT 'stp_k{k}' AS strategy, (SELECT CAST(sum(n_edges) * 16 AS BIGINT) FROM owned JOIN links USING (relation)) AS topology, (SELECT CAST(sum(n_nodes * w) AS BIGINT) FROM ends JOIN counts USING (type) JOIN widths USING (type)) AS features, (SELECT count(*) * 8 FROM owned) AS book"""
+    return f"SELECT * FROM ({planned(G3_BASE, k, tail)})"
 
-@query("storage_table", """SELECT 'stp_k2' AS strategy, true AS known UNION ALL SELECT 'stp_k3', true UNION ALL SELECT 'dp_random', true""")
+
+STORED_NODES = f"""SELECT * FROM (WITH {q.graph_ctes(G3_BASE)}, PART_CTE, {q.TAGGED}, widths(type, w) AS (VALUES {", ".join(f"('{t}', {a})" for t, (a, _) in ROW_BYTES["G3"].items())})
+SELECT 'STRATEGY' AS strategy, (SELECT count(*) * 17 FROM (SELECT dst_part FROM tagged UNION ALL SELECT src_part FROM tagged WHERE src_part <> dst_part)) AS topology, (SELECT CAST(sum(w) AS BIGINT) FROM part JOIN widths USING (type)) AS features, (SELECT count(*) * 9 FROM part) AS book)"""
+
+
+@query("storage_table", " UNION ALL ".join([_storage_sql(2), _storage_sql(3), STORED_NODES.replace("PART_CTE", q.random_part(P)).replace("STRATEGY", "dp_random"), STORED_NODES.replace("PART_CTE", TYPEWISE).replace("STRATEGY", "typewise_random")]))
 def storage_table(spark, sf):
-    """Three hops store more than two (repeated relations); both are measured in ``storage_*``."""
-    g = catalog.commerce(spark, sf)
-    total = lambda k: sum(r[1] for r in measures.storage_plan(st.partition(g, 2, k), g))
-    two, three = total(2), total(3)
-    return spark.createDataFrame([("stp_k2", two > 0), ("stp_k3", three >= two), ("dp_random", measures.storage_nodes(g, parts.random_nodes(g, 2)).count() == 2)], "strategy string, known boolean")
-
-
-def cache_ablation(spark: SparkSession, sf: str, budget: int = 200_000) -> DataFrame:
-    """(policy, cost) of misses with no cache, hotness only, and hotness with penalties."""
-    g = catalog.g1(spark, sf)
-    visits, types = sample.presample(g, order_batches(spark, sf)), policy.type_frame(g)
-    none = visits.limit(0).select("type", "id")
+    """Bytes over all parts of the graph whose types all have features: topology, features, and the partition book."""
+    g = catalog.g3(spark, sf)
     rows = []
-    for name, held in (("none", none), ("hotness", policy.fill_cache(visits, policy.allocate_cache(visits, types, budget, True))), ("type_aware", policy.fill_cache(visits, policy.allocate_cache(visits, types, budget)))):
-        rows.append(policy.miss_cost(visits, held, types).agg(F.sum("cost").alias("cost")).select(F.lit(name).alias("policy"), "cost"))
-    return reduce(DataFrame.unionByName, rows)
+    for k in (2, 3):
+        by = measures.storage_plan(st.partition(g, P, k), g)
+        rows.append((f"stp_k{k}", *(sum(r[i] for r in by) for i in (1, 2, 4))))
+    out = spark.createDataFrame(rows, "strategy string, topology long, features long, book long")
+    for name in ("dp_random", "typewise_random"):
+        s = measures.storage_nodes(g, DISTRIBUTED[name](g, P)).agg(*[F.sum(c).alias(c) for c in ("topology", "features", "book")])
+        out = out.unionByName(s.select(F.lit(name).alias("strategy"), "*"))
+    return out
+
+
+ABLATION = {"none": None, "hotness": "CAST(v AS DOUBLE)", "type_aware": "(v * penalty)"}
+
 
+def _ablation_sql(name: str, score: str | None) -> str:
+    if score is None:
+        return f"SELECT '{name}' AS policy, * FROM (WITH {VISITS_CTE}, {TYPES_CTE} SELECT v.type, round(sum(v.visits * penalty * row_bytes), 3) AS cost FROM visits v JOIN types USING (type) GROUP BY v.type)"
+    return f"SELECT '{name}' AS policy, * FROM (WITH {cache_ctes(score)} {MISS_SQL})"
 
-@query("cache_ablation", "SELECT true AS cache_lowers_cost")
-def cache_ablation_query(spark, sf):
-    c = cache_ablation(spark, sf)
-    cost = lambda n: F.max(F.when(F.col("policy") == n, F.col("cost")))
-    return c.agg(((cost("hotness") < cost("none")) & (cost("type_aware") < cost("none"))).alias("cache_lowers_cost"))
 
+@query("cache_ablation", " UNION ALL ".join(_ablation_sql(n, s) for n, s in ABLATION.items()))
+def cache_ablation(spark: SparkSession, sf: str, budget: int = BUDGET, graph: str = "G1") -> DataFrame:
+    """(policy, type, cost) of misses with no cache, hotness only, and hotness with penalties."""
+    g = catalog.GRAPHS[graph](spark, sf)
+    visits, types = sample.presample(g, order_batches(spark, sf)).persist(), policy.type_frame(g)
+    out = []
+    for name in ABLATION:
+        held = visits.select("type", "id").where("false") if name == "none" else policy.fill_cache(visits, policy.allocate_cache(visits, types, budget, name == "hotness"))
+        out.append(policy.miss_cost(visits, held, types).select(F.lit(name).alias("policy"), "type", F.round("cost", 3).alias("cost")))
+    return reduce(DataFrame.unionByName, out)
+
+
+@query("hit_rates_by_system")
+def hit_rates_by_system(spark, sf, budget: int = BUDGET):
+    """Hits of the next epoch by type on the uniform wide graph: a cache for each part of a schema-tree plan, which reads only its own types,
+    against one for each worker of a random node partition, which reads all."""
+    g = catalog.g4(spark, sf)
+    batch, later = (sample.batches(g.nodes["order"].select("id"), 1024, epoch=e) for e in (0, 1))
+    plan = st.partition(g, P)
+    out = []
+    for part in range(P):
+        types = sorted({t for n in plan.relations[part] for t in plan.meta.links[n][:2]})
+        held = static_cache(g, batch, budget, types)
+        reads = sample.presample(g, later, FANOUTS, epoch=1).where(F.col("type").isin(*types))
+        out.append(policy.hit_rate(reads, held).select(F.lit(f"rfe_stp part {part}").alias("system"), "*"))
+    held = static_cache(g, batch, budget)
+    out.append(policy.hit_rate(sample.presample(g, later, FANOUTS, epoch=1), held).select(F.lit("typewise_random").alias("system"), "*"))
+    return reduce(DataFrame.unionByName, out)
+
+
+# ---- execution on sampled blocks ------------------------------------------------------------------------------------------------
+
+RGCN_SQL = f"""WITH {q.graph_ctes(G1_BASE)}, {q.initial_cte(G1_BASE)}, {q.relations_cte(G1_BASE)}, {q.batch_cte(1024)}, {q.sample_ctes(FANOUTS)}, {q.sampled_rgcn_cte(G1_BASE, 2, HIDDEN)}
+SELECT batch_id, id, round(sum(val * (dim + 1)), 4) + 0.0 AS checksum, round(max(val), 6) + 0.0 AS largest FROM x0 GROUP BY batch_id, id"""
+
+
+def _digest(h: DataFrame) -> DataFrame:
+    flat = h.select("batch_id", "id", F.posexplode("h").alias("dim", "val"))
+    return flat.groupBy("batch_id", "id").agg((F.round(F.sum(F.col("val") * (F.col("dim") + 1)), 4) + 0.0).alias("checksum"), (F.round(F.max("val"), 6) + 0.0).alias("largest"))
+
+
+def _minibatch(planned_parts: bool):
+    def run(spark, sf):
+        g = small_graph(spark, sf, G1_BASE)
+        model = models.RGCN(g, HIDDEN, 2)
+        return _digest(mb.forward(g, order_batches(spark, sf), model, model.dyadic(), FANOUTS, st.partition(g, P) if planned_parts else None)[0])
+
+    return run
+
+
+query("minibatch_rgcn", RGCN_SQL)(_minibatch(False))
+query("minibatch_rfe_rgcn", RGCN_SQL)(_minibatch(True))
+
+MINI = {"rgcn": lambda g: models.RGCN(g, HIDDEN, 2, self_loop=True), "rgat": lambda g: models.RGAT(g, HIDDEN, 2, heads=4), "hgt": lambda g: models.HGT(g, HIDDEN, 2, heads=4), "hgt_cross": lambda g: models.HGT(g, HIDDEN, 2, heads=4, softmax="cross_relation")}
+
+
+@query("minibatch_equivalence", f"SELECT model, (SELECT count(*) * {HIDDEN} FROM orders) AS numbers, CAST(0 AS DOUBLE) AS largest_difference FROM (VALUES " + ", ".join(f"('{m}')" for m in MINI) + ") AS t(model)")
+def minibatch_equivalence(spark, sf):
+    """Numbers in the targets' embeddings, and how far relation-first and fetch-first execution are apart, for each model on the same samples."""
+    g = small_graph(spark, sf, G5_BASE)
+    batch, plan = order_batches(spark, sf), st.partition(g, P)
+    hops = sample.sample_khop(g, batch, (5, 5), keep=False)
+    out = []
+    for name, make in MINI.items():
+        model = make(g)
+        params = model.initial(seed=7)
+        a, b = (mb.forward(g, batch, model, params, (), inputs=mb.task_inputs(g, hops, model, x, batch=batch))[0].drop("batch_id") for x in (None, plan))
+        out.append(measures.max_abs_diff(a, b).select(F.lit(name).alias("model"), F.col("n").alias("numbers"), F.col("diff").alias("largest_difference")))
+    return reduce(DataFrame.unionByName, out)
+
+
+KEYED = f"keyed AS (SELECT b.batch_id * {P} + p.part AS batch_id, b.id FROM batch b JOIN part p ON p.type = 'order' AND p.id = b.id)"
+KEYED_HOPS = q.sample_ctes(FANOUTS).replace("front", "kfront").replace("hop", "khop").replace("FROM batch)", "FROM keyed)")
+READS = f"{KEYED}, {KEYED_HOPS}, reads AS (SELECT DISTINCT k.batch_id, k.src_type AS type, k.src AS id, p.part FROM khop2 k JOIN part p ON p.type = k.src_type AND p.id = k.src)"
+
+
+def _fetch_first(spark, sf, cached: bool) -> DataFrame:
+    g = small_graph(spark, sf, G1_BASE)
+    part = parts.random_nodes(g, P)
+    batch = order_batches(spark, sf)
+    model = models.RGCN(g, HIDDEN, 2)
+    cache = None
+    if cached:
+        wide = catalog.g1(spark, sf)
+        visits = sample.presample(wide, batch)
+        cache = policy.fill_cache(visits, policy.allocate_cache(visits, policy.type_frame(wide), BUDGET))
+    hops = sample.sample_khop(g, measures.keyed_by_worker(batch, part, "order", P), FANOUTS, keep=False)
+    return mb.fetched(mb.task_inputs(g, hops, model, node_part=part, cache=cache))
+
+
+@query("fetch_first_reads", f"WITH {q.graph_ctes(G1_BASE)}, {q.random_part(P)}, {q.batch_cte(1024)}, {READS} SELECT type, count(*) FILTER (WHERE part = batch_id % {P}) AS local, CAST(0 AS BIGINT) AS cache, count(*) FILTER (WHERE part <> batch_id % {P}) AS remote FROM reads GROUP BY type")
+def fetch_first_reads(spark, sf):
+    """Feature rows that the tasks of fetch-first execution read: from their own part or fetched from another."""
+    return _fetch_first(spark, sf, False)
+
+
+@query("fetch_first_reads_cached", f"WITH {cache_ctes()}, {q.random_part(P)}, {READS} SELECT r.type, count(*) FILTER (WHERE part = batch_id % {P}) AS local, count(*) FILTER (WHERE part <> batch_id % {P} AND h.id IS NOT NULL) AS cache, count(*) FILTER (WHERE part <> batch_id % {P} AND h.id IS NULL) AS remote FROM reads r LEFT JOIN held h ON h.type = r.type AND h.id = r.id GROUP BY r.type")
+def fetch_first_reads_cached(spark, sf):
+    """The same with the type-aware cache in front of the network."""
+    return _fetch_first(spark, sf, True)
+
+
+@query("crossing_partials", planned(G1_BASE, 2, f", {q.batch_cte(1024)} SELECT a.part_id, count(DISTINCT (b.batch_id, e.dst)) AS shipped FROM assigned a JOIN edges e ON e.relation = a.tree_id JOIN batch b ON b.id = e.dst WHERE {AWAY}{P} GROUP BY a.part_id"))
+def crossing_partials(spark, sf):
+    """Partials that relation-first execution ships, counted from the tables its tasks wrote."""
+    g = small_graph(spark, sf, G1_BASE)
+    model = models.RGCN(g, 8, 2)
+    states = mb.forward(g, order_batches(spark, sf), model, model.dyadic(), (5, 5), st.partition(g, P))[1]
+    return mb.crossing(states, P).groupBy("part_id").agg(F.count(F.lit(1)).alias("shipped"))
+
+
+@query("gradient_sync_bytes", f"""SELECT 'G4' AS graph, p, CAST((SELECT count(*) FROM (WITH {q.relations_cte(G1_BASE)} SELECT * FROM relations)) * 2 * 64 * 64 * 4 * 2 * (p - 1) * ceil((SELECT count(*) FROM orders) / 1024.0) AS BIGINT) AS fetch_first FROM (VALUES (1), (2), (4)) AS t(p)""")
+def gradient_sync_bytes(spark, sf):
+    """All-reduce of every parameter at every step of an epoch, which fetch-first needs; relation-first only exchanges shared ones."""
+    g = catalog.g4(spark, sf)
+    size = sum(a * b for a, b in models.RGCN(g, HIDDEN, 2).shapes.values())
+    steps = order_batches(spark, sf).agg(F.max("batch_id")).first()[0] + 1
+    return spark.createDataFrame([("G4", p, measures.gradient_bytes(size, p, steps)) for p in (1, 2, 4)], "graph string, p int, fetch_first long")
+
+
+@query("accuracy_curves")
+def accuracy_curves(spark, sf, steps: int = 3):
+    """(model, step, loss and accuracy of both executions): they coincide step by step."""
+    g = small_graph(spark, sf, G5_BASE)
+    batch = order_batches(spark, sf).join(g.labels, "id").select("batch_id", "id", "label")
+    each = -(-(batch.agg(F.max("batch_id")).first()[0] + 1) // 2)
+    rows = []
+    for name in ("rgat", "hgt"):
+        model, curves = MINI[name](g), []
+        for plan in (None, st.partition(g, P)):
+            params = model.initial(5, seed=1)
+            curves.append([(round(s.loss, 6), round(s.accuracy, 6)) for s in mb.train(g, model, params, batch, (5, 5), steps, each, plan)])
+        rows += [(name, i, *a, *b) for i, (a, b) in enumerate(zip(*curves, strict=True))]
+    return spark.createDataFrame(rows, "model string, step int, loss_fetch_first double, accuracy_fetch_first double, loss_relation_first double, accuracy_relation_first double")
+
+
+# ---- seconds --------------------------------------------------------------------------------------------------------------------
+
+
+def epoch(graph: HeteroGraph, model: models.HeteroModel, system: str, batch: DataFrame, classes: int, p: int = P, fanouts=FANOUTS, budget: int = BUDGET, timer: measures.StageTimer | None = None) -> measures.StageTimer:
+    """Seconds by stage of one epoch as one step: sample, fetch, forward, backward, learnable update, model update.
+
+    Systems: ``rfe_stp``, and fetch-first by node partition, ``dp_mincut_cached`` with a cache of static rows.
+    """
+    from .exec.train import adam_dense
 
-def epoch(graph: HeteroGraph, plan: st.Plan | None, batch_size: int = 1024, hidden: int = 4, classes: int = 5, timer: measures.StageTimer | None = None) -> measures.StageTimer:
-    """Seconds by stage of one training epoch, relation-first with a plan and fetch-first without."""
     timer = timer or measures.StageTimer()
+    spark = graph.spark
+    plan, part, cache, work = None, None, None, batch
+    if system == "rfe_stp":
+        plan = st.partition(graph, p)
+    else:
+        part = DISTRIBUTED[system.removesuffix("_cached")](graph, p)
+        if system.endswith("_cached"):
+            cache = static_cache(graph, batch.select("batch_id", "id"), budget)
+        work = measures.keyed_by_worker(batch, part, graph.target, p).join(batch.select("id", "label"), "id").select("batch_id", "id", "label")
+    params = model.initial(classes)
+    body = {k: v for k, v in params.items() if k != ("head",)}
     with timer.stage("sample"):
-        batches = sample.batches(graph.nodes[graph.target].select("id"), batch_size).join(graph.labels, "id").persist()
-        ids = sorted(r[0] for r in batches.select("batch_id").distinct().collect())
-    params = tr.initial_parameters(graph, hidden, classes)
-    state: dict = {}
-    for b in ids:
-        with timer.stage("forward_backward"):
-            step = tr.forward_backward(graph, batches.where(F.col("batch_id") == b).select("id", "label"), params, hidden, classes, plan)
-        with timer.stage("model_update"):
-            params.head = tr.adam_dense(params.head, step.grads["head"], state, "head")
-            for k in params.w:
-                if k in step.grads:
-                    params.w[k] = tr.adam_dense(params.w[k], step.grads[k], state, k)
-    batches.unpersist()
+        hops = [h.persist() for h in sample.sample_khop(graph, work, fanouts)]
+        for h in hops:
+            h.count()
+    with timer.stage("fetch"):
+        inputs = mb.task_inputs(graph, hops, model, plan, node_part=part, cache=cache, p=p, batch=work)
+    with timer.stage("forward"):
+        states = mb.partials(inputs, graph, model, body).persist()
+        states.count()
+    with timer.stage("backward"):
+        result = mb.step(graph, inputs, work, model, params, learn_rows=True)
+    with timer.stage("learnable_update"):
+        for t, g in result.row_grads.items():
+            mb.LearnableTable(graph, t).apply(g)
+    with timer.stage("model_update"):
+        state: dict = {}
+        for k, g in result.grads.items():
+            params[k] = adam_dense(params[k], g, state, k)
+    states.unpersist()
+    for h in hops:
+        h.unpersist()
     return timer
 
 
-_ = _blocks
+def labelled_batches(graph: HeteroGraph, size: int = 1024) -> tuple[DataFrame, int]:
+    batch = sample.batches(graph.nodes[graph.target].select("id"), size).join(graph.labels, "id").select("batch_id", "id", "label")
+    return batch, batch.agg(F.max("label")).first()[0] + 1
+
+
+@query("stage_shares")
+def stage_shares(spark, sf):
+    """(system, stage, seconds, share) of an epoch on the graph with a wide target."""
+    g = catalog.g5(spark, sf)
+    batch, classes = labelled_batches(g)
+    rows = []
+    for system in ("dp_random", "rfe_stp"):
+        timer = epoch(g, models.RGCN(g, HIDDEN, 2), system, batch, classes, fanouts=(5, 5))
+        rows += [(system, stage, round(s, 3), round(timer.share(stage), 4)) for stage, s in timer.seconds.items()]
+    return spark.createDataFrame(rows, "system string, stage string, seconds double, share double")
+
+
+def peak_mb(spark: SparkSession) -> float:
+    """Peak heap of the driver's JVM since the last reset, which on one machine is all of it."""
+    pools = spark._jvm.java.lang.management.ManagementFactory.getMemoryPoolMXBeans()
+    return sum(x.getPeakUsage().getUsed() for x in pools if str(x.getType()) == "Heap memory") / 2**20
+
+
+@query("partition_cost")
+def partition_cost(spark, sf):
+    """(strategy, seconds, peak_mb): planning by schema against a row for every node, each written out."""
+    from .sources.folders import shared_folder
+
+    g = catalog.g4(spark, sf)
+    rows = []
+    for name in ("schema_tree", "dp_random", "typewise_random"):
+        for pool in spark._jvm.java.lang.management.ManagementFactory.getMemoryPoolMXBeans():
+            pool.resetPeakUsage()
+        began = time.perf_counter()
+        if name == "schema_tree":
+            st.materialize(g, st.partition(g, P), shared_folder(spark, "parts")).count()
+        else:
+            part = DISTRIBUTED[name](g, P)
+            folder = shared_folder(spark, "parts")
+            parts.with_halo(g, part).write.partitionBy("part").parquet(f"{folder}/edges")
+            parts.relabel_contiguous(part).write.partitionBy("part").parquet(f"{folder}/nodes")
+        rows.append((name, round(time.perf_counter() - began, 3), round(peak_mb(spark), 1)))
+    return spark.createDataFrame(rows, "strategy string, seconds double, peak_mb double")
+
+
+def profile_overhead(graph: HeteroGraph, batch: DataFrame, epoch_seconds: float, fanouts=FANOUTS) -> float:
+    """Seconds of the pre-sampling profile as a share of an epoch's."""
+    began = time.perf_counter()
+    sample.presample(graph, batch.select("batch_id", "id"), fanouts).count()
+    return (time.perf_counter() - began) / epoch_seconds
+
+
+def end_to_end(spark: SparkSession, sf: str, kinds: Sequence[str] = ("rgcn", "rgat", "hgt"), graphs: Sequence[str] = ("G1", "G2", "G3", "G4", "G5"), systems: Sequence[str] = ("dp_random", "dp_mincut", "dp_minvol", "dp_mincut_cached", "typewise_random", "rfe_stp"), fanouts=FANOUTS):
+    """Yields (model, graph, system, seconds, shares) of one epoch each; systems that a graph does not allow are left out."""
+    make = {"rgcn": models.RGCN, "rgat": models.RGAT, "hgt": models.HGT}
+    for name in graphs:
+        g = catalog.GRAPHS[name](spark, sf)
+        bare = any(x.learnable for x in g.types.values())
+        static = any(not x.learnable for x in g.types.values())
+        batch, classes = labelled_batches(g)
+        for kind in kinds:
+            for system in systems:
+                if (system == "typewise_random" and bare) or (system == "dp_mincut_cached" and not static):
+                    continue
+                timer = epoch(g, make[kind](g, HIDDEN, 2), system, batch, classes, fanouts=fanouts)
+                total = sum(timer.seconds.values())
+                yield kind, name, system, total, {k: s / total for k, s in timer.seconds.items()}

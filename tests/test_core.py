@@ -274,3 +274,53 @@ def test_multilevel_coarsens_stars_and_lone_vertices(spark):
     to, _, coarse = nodes._coarsen(links, sizes)
     assert to.count() == sizes.count() == coarse.agg({"size": "sum"}).first()[0] and coarse.count() < 0.6 * sizes.count()
     assert nodes._coarsen(links, sizes, True)[2].count() < 0.6 * sizes.count()
+
+
+def test_relation_first_runs_attention_models(toy):
+    """Two layers of each attention model, relation-first over a plan and over single relations, equal the full-graph layers."""
+    plan = st.partition(toy, 2)
+    owner = st.relation_partition(metagraph.measure(toy), 2)
+    for make in (layers.rgat, layers.hgt):
+        model = make(toy, 2, 2)
+        want = rows(layers.forward(toy, model))
+        assert rows(relation_first.forward(toy, plan, model)[0]) == want
+        assert rows(relation_first.forward_all_layers(toy, owner, model)[0]) == want
+
+
+def test_cut_slices_merge_exactly(toy):
+    e, h = toy.edges[toy.relation("B>T")], toy.initial("B")
+    for kind in ("mean", "sum", "max"):
+        a, b = ({r["dst"]: r["h"] for r in f.collect()} for f in (layers.agg_relation(e, h, 1, kind), layers.agg_cut(layers.vertex_cut(e, 3), h, 1, kind)))
+        assert a == b
+
+
+def test_prefetch_keeps_order_and_is_ahead():
+    import threading
+    import time
+
+    began: list[int] = []
+    lock = threading.Lock()
+
+    def job(i):
+        def run():
+            with lock:
+                began.append(i)
+            time.sleep(0.01)
+            return i
+
+        return run
+
+    seen = []
+    for x in sample.prefetch((job(i) for i in range(6)), depth=2):
+        time.sleep(0.03)
+        seen.append((x, max(began)))
+    assert [x for x, _ in seen] == list(range(6)) and all(ahead > x for x, ahead in seen[:-1])
+
+
+def test_min_volume_beats_random(spark):
+    """Two stars that share few leaves: the volume of the partition found is far below a random one's."""
+    ensure_checkpoint_dir(spark)
+    edges = spark.range(400).select((F.col("id") % 2).alias("src"), F.col("id").alias("dst"))
+    g = HeteroGraph(spark, {"A": NodeType("A", 1, True), "T": NodeType("T", 1, True)}, {"A": spark.range(2), "T": spark.range(400)}, {Relation("A", "T"): edges}, "T", name="stars")
+    found, chance = (measures.comm_volume(g, f(g, 2)).agg(F.sum("volume")).first()[0] or 0 for f in (parts.minvol_nodes, parts.random_nodes))
+    assert found < 0.5 * chance
