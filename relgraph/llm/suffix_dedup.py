@@ -96,7 +96,7 @@ def range_hashes(buf: np.ndarray, start: np.ndarray, end: np.ndarray, which: int
 class Passes:
     """What one chunk knows after the answers it has so far; deterministic, so that later rounds derive the same keys again."""
 
-    def __init__(self, chunk: Chunk, answers: dict[int, pa.Table], plan: Layout, length: int, seed: int, cell: int, upto: int):
+    def __init__(self, chunk: Chunk, answers: dict[int, pa.Table], plan: Layout, length: int, seed: int, cell: int, upto: int, last: bool = False):
         self.chunk, self.plan, self.length = chunk, plan, length
         buf, gram = chunk.buf, min(8, seed)
         if upto == 1:
@@ -137,7 +137,10 @@ class Passes:
         at = np.flatnonzero(send)
         n = self.high[at] - self.low[at] + 1
         self.suffix = np.repeat(self.low[at], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        self.windows, self.back, self.counts = np.unique(range_hashes(buf, self.suffix, self.suffix + length, 12, gram), return_inverse=True, return_counts=True)
+        self.windows, some, self.back, self.counts = np.unique(range_hashes(buf, self.suffix, self.suffix + length, 12, gram), return_index=True, return_inverse=True, return_counts=True)
+        if not last:
+            first = self.suffix[some]
+            self.window_check = range_hashes(buf, first, first + length, 13, gram).astype(np.uint32)
 
     def removed(self, reply: pa.Table | None) -> np.ndarray:
         """Mask over the chunk's bytes."""
@@ -165,6 +168,16 @@ def decide_cells(keys: np.ndarray, owners: np.ndarray, cover: np.ndarray, check:
     return out
 
 
+def decide_suffixes(keys: np.ndarray, owners: np.ndarray, check: np.ndarray) -> np.ndarray:
+    """Whether another chunk has the string (each chunk sends a string once)."""
+    order = np.lexsort((check, keys))
+    k, c = keys[order], check[order]
+    group = np.cumsum(np.r_[True, (k[1:] != k[:-1]) | (c[1:] != c[:-1])]) - 1
+    out = np.zeros(len(keys), bool)
+    out[order] = np.bincount(group)[group] > 1
+    return out
+
+
 def ask_seeds(chunk, answers, plan, shape):
     p = Passes(chunk, answers, plan, *shape, upto=1)
     return remember(ask(chunk.number, p.seeds, {}, plan.buckets, keep_bits=48), chunk.number, p.state)
@@ -177,11 +190,11 @@ def ask_cells(chunk, answers, plan, shape):
 
 def ask_suffixes(chunk, answers, plan, shape):
     p = Passes(chunk, answers, plan, *shape, upto=3)
-    return ask(chunk.number, p.windows, {}, plan.buckets)
+    return ask(chunk.number, p.windows, {"check": p.window_check}, plan.buckets)
 
 
 def cut(chunk, answers, plan, shape):
-    p = Passes(chunk, answers, plan, *shape, upto=3)
+    p = Passes(chunk, answers, plan, *shape, upto=3, last=True)
     gone = p.removed(answers.get(3))
     begins = gone.copy()
     begins[1:] &= ~gone[:-1]
@@ -212,7 +225,7 @@ def remove_repeated_strings(docs: DataFrame, length: int = 200, doc_id: str = "d
     first = answered(per_chunk(source, None, partial(ask_seeds, plan=plan, shape=shape), ASK), 1, [], elsewhere)
     second = answered(per_chunk(source, first, partial(ask_cells, plan=plan, shape=shape), ASK), 2, [np.uint64, np.uint32, np.uint8], decide_cells)
     known = first.unionByName(second)
-    third = answered(per_chunk(source, known, partial(ask_suffixes, plan=plan, shape=shape), ASK), 3, [], elsewhere)
+    third = answered(per_chunk(source, known, partial(ask_suffixes, plan=plan, shape=shape), ASK), 3, [np.uint32], decide_suffixes)
     schema = f"{RESULT.removesuffix('binary')}string, carry {source.schema['carry'].dataType.simpleString()}" if carry else RESULT
     return per_chunk(source, known.unionByName(third), partial(cut, plan=plan, shape=shape), schema)
 
