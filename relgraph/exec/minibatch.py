@@ -343,7 +343,7 @@ def step(graph: HeteroGraph, inputs: DataFrame, batch: DataFrame, model: HeteroM
 def forward(graph: HeteroGraph, batch: DataFrame, model: HeteroModel, params: Params, fanouts: Sequence[int | None], plan: Plan | None = None, seed: int = 0, epoch: int = 0, hops: Sequence[DataFrame] | None = None, inputs: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """((batch_id, id, h), partials (batch_id, part_id, dst, state)) over sampled blocks."""
     if inputs is None:
-        inputs = task_inputs(graph, hops or sample_khop(graph, batch, fanouts, seed, epoch), model, plan, batch=batch)
+        inputs = task_inputs(graph, hops or sample_khop(graph, batch, fanouts, seed, epoch, store=True), model, plan, batch=batch)
     folder = shared_folder(graph.spark, "partials")
     partials(inputs, graph, model, {k: v for k, v in params.items() if k != ("head",)}).write.parquet(folder)
     states = graph.spark.read.schema(STATE).parquet(folder)
@@ -411,7 +411,6 @@ def train(graph: HeteroGraph, model: HeteroModel, params: Params, batch: DataFra
     """
     from .train import adam_dense
 
-    spark = graph.spark
     n = batch.agg(F.max("batch_id")).first()[0] + 1
     rows = {t: LearnableTable(graph, t) for t, x in graph.types.items() if x.learnable} if learn_rows else {}
     state: dict = {}
@@ -421,11 +420,7 @@ def train(graph: HeteroGraph, model: HeteroModel, params: Params, batch: DataFra
     for i in range(steps):
         epoch, first = divmod(i * per_step, n)
         if epoch != drawn:
-            folder = shared_folder(spark, "sample")
-            drawn, hops = epoch, []
-            for k, h in enumerate(sample_khop(graph, batch, fanouts, seed, epoch)):
-                h.write.parquet(f"{folder}/{k}")
-                hops.append(spark.read.schema(h.schema).parquet(f"{folder}/{k}"))
+            drawn, hops = epoch, sample_khop(graph, batch, fanouts, seed, epoch, store=True)
         here = F.col("batch_id").between(first, first + per_step - 1)
         now = {t: r.read() for t, r in rows.items()}
         inputs = task_inputs(graph, [h.where(here) for h in hops], model, plan, now, batch=batch.where(here))

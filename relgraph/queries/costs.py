@@ -117,7 +117,7 @@ def _blocks(spark, sf):
     g = small_graph(spark, sf, G5_BASE)
     part = parts.random_nodes(g, P)
     batch = measures.keyed_by_worker(order_batches(spark, sf), part, "order", P)
-    return g, part, sample.sample_khop(g, batch, [25, 20])
+    return g, part, sample.sample_khop(g, batch, [25, 20], store=True)
 
 
 @query("comm_sample", " UNION ALL ".join(f"""SELECT * FROM (WITH {G5_SAMPLE}, far AS (SELECT h.* FROM hop{i} h JOIN part p ON p.type = h.dst_type AND p.id = h.dst WHERE p.part <> h.batch_id % {P})
@@ -216,7 +216,7 @@ def cache_ctes(score: str = "(v * penalty)") -> str:
 
 def _profile(spark, sf, epoch=0):
     g = catalog.g1(spark, sf)
-    return g, sample.presample(g, order_batches(spark, sf), epoch=epoch).persist(), policy.type_frame(g)  # a row per node, read several times
+    return g, sample.stored(sample.presample(g, order_batches(spark, sf), epoch=epoch), "visits"), policy.type_frame(g)  # a row per node, read several times
 
 
 @query("miss_penalty", f"WITH {TYPES_CTE} SELECT type, CAST(row_bytes AS BIGINT) AS row_bytes, round(penalty, 9) AS penalty, learnable FROM types")

@@ -18,11 +18,19 @@ from pyspark.sql import functions as F
 
 from .graph import HeteroGraph, dense_numbers
 from .partition.nodes import hash_int
+from .sources.folders import shared_folder
 
 
 Item = TypeVar("Item")
 
 
+def stored(frame: DataFrame, purpose: str) -> DataFrame:
+    """The frame as a table in the shared folder, for what is read several times."""
+    folder = shared_folder(frame.sparkSession, purpose)
+    frame.write.parquet(folder)
+    return frame.sparkSession.read.schema(frame.schema).parquet(folder)
+
+
 def split_of(node_id: Column) -> Column:
     """train / valid / test by hash: 8 : 1 : 1."""
     k = F.pmod(hash_int(F.lit("split"), node_id), F.lit(10))
@@ -54,10 +62,10 @@ def sample_hop(edges: DataFrame, relation: str, frontier: DataFrame, fanout: int
     return near.join(wanted, "dst").select("batch_id", "src", "dst")
 
 
-def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | None] = (25, 20), seed: int = 0, epoch: int = 0, scope: str = "per_relation", relations: Sequence[str] | None = None, keep: bool = True) -> list[DataFrame]:
+def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | None] = (25, 20), seed: int = 0, epoch: int = 0, scope: str = "per_relation", relations: Sequence[str] | None = None, keep: bool = True, store: bool = False) -> list[DataFrame]:
     """One frame for each hop: (batch_id, relation, src_type, dst_type, src, dst).
 
-    ``keep`` persists all hops but the last.  ``scope``: a fanout for each relation, or one ``total`` over all relations of a destination.
+    ``keep`` persists all hops but the last; ``store`` writes every hop once in the shared folder instead.  ``scope``: a fanout for each relation, or one ``total`` over all relations of a destination.
     """
     frontier, reached = batch.select("batch_id", F.lit(graph.target).alias("dst_type"), F.col("id").alias("dst")), {graph.target}
     hops = []
@@ -70,7 +78,9 @@ def sample_khop(graph: HeteroGraph, batch: DataFrame, fanouts: Sequence[int | No
             group = ["relation", "dst"] if scope == "per_relation" else ["dst_type", "dst"]
             near = near.withColumn("_rank", F.row_number().over(Window.partitionBy(*group).orderBy(key, "relation", "src"))).where(F.col("_rank") <= fanout)
         block = near.join(frontier, ["dst_type", "dst"]).select("batch_id", "relation", "src_type", "dst_type", "src", "dst")
-        if keep and hop < len(fanouts):
+        if store:
+            block = stored(block, "hop")
+        elif keep and hop < len(fanouts):
             block = block.persist()  # read by the next hop and by what counts this one; the caller unpersists it
         hops.append(block)
         reached = {r.src for r in live}

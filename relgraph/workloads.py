@@ -76,14 +76,14 @@ def communication(graph: HeteroGraph, batch: DataFrame, system: str, p: int = P,
     ``rfe_plain`` (single relations, every layer crosses) and ``rfe_stp`` (sub-metatrees, the top layer crosses).
     """
     if system.startswith("rfe"):
-        hops = sample.sample_khop(graph, batch, fanouts if system == "rfe_plain" else fanouts[:1], seed, keep=False)
+        hops = sample.sample_khop(graph, batch, fanouts if system == "rfe_plain" else fanouts[:1], seed, store=True)
         if system == "rfe_plain":
             sent = plain_messages(graph, hops, p)
         else:
             sent = tree_messages(graph, hops, p)
         return _bytes(sent.agg((F.count(F.lit(1)) * PARTIAL_ROW).alias("bytes")), graph, system, "partial")
-    part = DISTRIBUTED[system](graph, p)
-    hops = sample.sample_khop(graph, measures.keyed_by_worker(batch, part, graph.target, p), fanouts, seed, keep=False)
+    part = sample.stored(DISTRIBUTED[system](graph, p), "part")
+    hops = sample.sample_khop(graph, sample.stored(measures.keyed_by_worker(batch, part, graph.target, p), "keyed"), fanouts, seed, store=True)
     asked = measures.sample_bytes(hops, part, p).agg(F.sum("bytes").alias("bytes"))
     read = measures.feature_bytes(hops[-1], part, graph, p).agg(F.sum(F.col("bytes") + F.col("gradient_bytes")).alias("bytes"))
     return _bytes(asked, graph, system, "sample").unionByName(_bytes(read, graph, system, "feature"))
@@ -91,7 +91,7 @@ def communication(graph: HeteroGraph, batch: DataFrame, system: str, p: int = P,
 
 def communication_table(spark: SparkSession, sf: str, name: str, systems: tuple[str, ...]) -> DataFrame:
     g = catalog.GRAPHS[name](spark, sf)
-    batch = order_batches(spark, sf)
+    batch = sample.stored(order_batches(spark, sf), "batch")
     return reduce(DataFrame.unionByName, [communication(g, batch, s) for s in systems])
 
 
@@ -103,7 +103,7 @@ def _fetch_sql(name: str, system: str) -> str:
 keyed AS (SELECT b.batch_id * {P} + p.part AS batch_id, b.id FROM batch b JOIN part p ON p.type = 'order' AND p.id = b.id), {q.sample_ctes(FANOUTS).replace('FROM batch)', 'FROM keyed)')},
 far AS ({far}), widths(type, w) AS (VALUES {widths}), inputs AS (SELECT DISTINCT h.batch_id, h.src_type AS type, h.src AS id FROM hop2 h)
 SELECT 'sample' AS kind, (SELECT count(*) FROM (SELECT DISTINCT hop, batch_id, dst_type, dst FROM far)) * 8 + (SELECT count(*) FROM far) * 16 AS bytes
-UNION ALL SELECT 'feature', coalesce(sum(w), 0) FROM inputs i JOIN part p ON p.type = i.type AND p.id = i.id JOIN widths USING (type) WHERE p.part <> i.batch_id % {P})"""
+UNION ALL SELECT 'feature', coalesce(sum(w), 0) FROM inputs i JOIN part p ON p.type = i.type AND p.id = i.id JOIN widths ON widths.type = i.type WHERE p.part <> i.batch_id % {P})"""
 
 
 AWAY = f"part_id <> {q.hash_int('0', repr('designated'), 'batch_id')} % "
@@ -141,8 +141,8 @@ def comm_table_mincut(spark, sf):
     g, batch = catalog.g5(spark, sf), order_batches(spark, sf)
     out = []
     for system in ("dp_mincut", "dp_minvol"):
-        part = DISTRIBUTED[system](g, P).checkpoint(eager=True)
-        hops = sample.sample_khop(g, measures.keyed_by_worker(batch, part, g.target, P), FANOUTS, keep=False)
+        part = sample.stored(DISTRIBUTED[system](g, P), "part")
+        hops = sample.sample_khop(g, sample.stored(measures.keyed_by_worker(batch, part, g.target, P), "keyed"), FANOUTS, store=True)
         out.append(_bytes(measures.sample_bytes(hops, part, P).agg(F.sum("bytes").alias("bytes")), g, system, "sample"))
         read = measures.feature_bytes(hops[-1], part, g, P)
         out.append(_bytes(read.agg(F.sum(F.col("bytes") + F.col("gradient_bytes")).alias("bytes")), g, system, "feature"))
@@ -157,7 +157,7 @@ def comm_table_mincut(spark, sf):
 def static_cache(graph: HeteroGraph, batch: DataFrame, budget: int, types: Sequence[str] | None = None) -> DataFrame:
     """(type, id): the most visited rows of types with static features, the budget split by visits and penalty."""
     wanted = [t for t, x in graph.types.items() if not x.learnable and (types is None or t in types)]
-    visits = sample.presample(graph, batch, FANOUTS).where(F.col("type").isin(*wanted))
+    visits = sample.stored(sample.presample(graph, batch, FANOUTS).where(F.col("type").isin(*wanted)), "visits")
     return policy.fill_cache(visits, policy.allocate_cache(visits, policy.type_frame(graph), budget))
 
 
@@ -275,7 +275,7 @@ def _ablation_sql(name: str, score: str | None) -> str:
 def cache_ablation(spark: SparkSession, sf: str, budget: int = BUDGET, graph: str = "G1") -> DataFrame:
     """(policy, type, cost) of misses with no cache, hotness only, and hotness with penalties."""
     g = catalog.GRAPHS[graph](spark, sf)
-    visits, types = sample.presample(g, order_batches(spark, sf)).persist(), policy.type_frame(g)
+    visits, types = sample.stored(sample.presample(g, order_batches(spark, sf)), "visits"), policy.type_frame(g)
     out = []
     for name in ABLATION:
         held = visits.select("type", "id").where("false") if name == "none" else policy.fill_cache(visits, policy.allocate_cache(visits, types, budget, name == "hotness"))
@@ -289,15 +289,15 @@ def hit_rates_by_system(spark, sf, budget: int = BUDGET):
     against one for each worker of a random node partition, which reads all."""
     g = catalog.g4(spark, sf)
     batch, later = (sample.batches(g.nodes["order"].select("id"), 1024, epoch=e) for e in (0, 1))
-    plan = st.partition(g, P)
+    profile, trace = (sample.stored(sample.presample(g, b, FANOUTS, epoch=e), "visits") for e, b in enumerate((batch, later)))
+    plan, frame = st.partition(g, P), policy.type_frame(g)
+    fill = lambda seen: policy.fill_cache(seen, policy.allocate_cache(seen, frame, budget))
     out = []
     for part in range(P):
         types = sorted({t for n in plan.relations[part] for t in plan.meta.links[n][:2]})
-        held = static_cache(g, batch, budget, types)
-        reads = sample.presample(g, later, FANOUTS, epoch=1).where(F.col("type").isin(*types))
-        out.append(policy.hit_rate(reads, held).select(F.lit(f"rfe_stp part {part}").alias("system"), "*"))
-    held = static_cache(g, batch, budget)
-    out.append(policy.hit_rate(sample.presample(g, later, FANOUTS, epoch=1), held).select(F.lit("typewise_random").alias("system"), "*"))
+        mine = F.col("type").isin(*types)
+        out.append(policy.hit_rate(trace.where(mine), fill(profile.where(mine))).select(F.lit(f"rfe_stp part {part}").alias("system"), "*"))
+    out.append(policy.hit_rate(trace, fill(profile)).select(F.lit("typewise_random").alias("system"), "*"))
     return reduce(DataFrame.unionByName, out)
 
 
@@ -331,8 +331,8 @@ MINI = {"rgcn": lambda g: models.RGCN(g, HIDDEN, 2, self_loop=True), "rgat": lam
 def minibatch_equivalence(spark, sf):
     """Numbers in the targets' embeddings, and how far relation-first and fetch-first execution are apart, for each model on the same samples."""
     g = small_graph(spark, sf, G5_BASE)
-    batch, plan = order_batches(spark, sf), st.partition(g, P)
-    hops = sample.sample_khop(g, batch, (5, 5), keep=False)
+    batch, plan = sample.stored(order_batches(spark, sf), "batch"), st.partition(g, P)
+    hops = sample.sample_khop(g, batch, (5, 5), store=True)
     out = []
     for name, make in MINI.items():
         model = make(g)
@@ -350,14 +350,14 @@ READS = f"{KEYED}, {KEYED_HOPS}, reads AS (SELECT DISTINCT k.batch_id, k.src_typ
 def _fetch_first(spark, sf, cached: bool) -> DataFrame:
     g = small_graph(spark, sf, G1_BASE)
     part = parts.random_nodes(g, P)
-    batch = order_batches(spark, sf)
+    batch = sample.stored(order_batches(spark, sf), "batch")
     model = models.RGCN(g, HIDDEN, 2)
     cache = None
     if cached:
         wide = catalog.g1(spark, sf)
-        visits = sample.presample(wide, batch)
+        visits = sample.stored(sample.presample(wide, batch), "visits")
         cache = policy.fill_cache(visits, policy.allocate_cache(visits, policy.type_frame(wide), BUDGET))
-    hops = sample.sample_khop(g, measures.keyed_by_worker(batch, part, "order", P), FANOUTS, keep=False)
+    hops = sample.sample_khop(g, measures.keyed_by_worker(batch, part, "order", P), FANOUTS, store=True)
     return mb.fetched(mb.task_inputs(g, hops, model, node_part=part, cache=cache))
 
 
