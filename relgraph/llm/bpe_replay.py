@@ -42,8 +42,8 @@ from .textbytes import U64, give_back
 
 BLOCK_CHARS = 2 << 20
 CHUNK_CHARS = 8 << 20
-BUCKET_BYTES, MOST_BUCKETS = 64 << 20, 1 << 16
-REPLAY_BYTES = 16 << 20
+BUCKET_BYTES, MOST_BUCKETS = 16 << 20, 1 << 16
+REPLAY_BYTES = 4 << 20
 ASKED = "bucket int, part int, chunk int, words binary"
 ASKED_ARROW = pa.schema([("bucket", pa.int32()), ("part", pa.int32()), ("chunk", pa.int32()), ("words", pa.binary())])
 ANSWERED = "part int, chunk int, words binary, ids binary"
