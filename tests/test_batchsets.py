@@ -7,6 +7,8 @@ import pyarrow as pa
 
 from relgraph import batchsets as bs
 from relgraph import catalog, sample
+from relgraph.metrics import measures
+from relgraph.partition import nodes
 from relgraph.queries.methods import order_batches
 
 SF = "/root/testdata/sf0.001"
@@ -49,3 +51,14 @@ def test_a_node_goes_on_over_frames_and_slices(monkeypatch):
         for i, block, x, y in zip(b["id"].to_pylist(), b["block"].to_pylist(), np.r_[0, ends[:-1]], ends):
             sets.setdefault(i, []).extend((block * bs.BLOCK + numbers[x:y]).tolist())
     assert {i: sorted(vs) for i, vs in want.items()} == sets
+
+
+def test_bytes_of_sets_are_those_of_rows(spark):
+    g, p = catalog.g5(spark, SF), 2
+    batch, part = order_batches(spark, SF, 256), nodes.random_nodes(g, 2)
+    keyed = measures.keyed_by_worker(batch, part, "order", p)
+    hops, reads = sample.sample_khop(g, keyed, (3, 4), keep=False), bs.levels(g, keyed, (3, 4))
+    want = {r["hop"]: r["bytes"] for r in measures.sample_bytes(hops, part, p).collect()}
+    assert {r["hop"]: r["bytes"] for r in bs.asked_bytes(g, reads, part, (3, 4), p, 8, 16).collect()} == want
+    edges, inputs = hops[-1].count(), hops[-1].select("batch_id", "src_type", "src").distinct().count()
+    assert tuple(bs.last_hop(g, keyed, (3, 4)).first()) == (edges, inputs)
