@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 from functools import reduce
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -107,7 +108,73 @@ def corpus_near_copies(t):
  FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id) WHERE rk <= 3""")
 def knn_edges(t):
     """Three nearest vectors by inner product within a label's block."""
-    v = t["embeddings"].select("vec_id", "label", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    a, b = v.select(F.col("vec_id").alias("dst"), "label", F.col("v").alias("x")), v.select(F.col("vec_id").alias("src"), "label", F.col("v").alias("y"))
-    pairs = a.join(b, "label").where("src <> dst").withColumn("s", F.round(dot(F.col("x"), F.col("y")), 9))
-    return pairs.withColumn("rk", F.row_number().over(Window.partitionBy("dst").orderBy(F.desc("s"), "src"))).where("rk <= 3").select("src", "dst")
+    return nearest(t["embeddings"].select("vec_id", "label", "embedding"), 3)
+
+
+#: Vectors of a label that one task holds, and how many of the label it compares them with at once.
+KNN_HELD, KNN_CHUNK = 4096, 2048
+
+
+def nearest(vectors: DataFrame, k: int) -> DataFrame:
+    """(src, dst): the ``k`` nearest others of each vector with its label, by the inner product to nine digits, then by id.
+
+    A task holds some vectors of a label and all of the label stream past them.  Matrix products find, for each held vector, all that can be among
+    the nearest; only those get the sum in order of dimensions that decides.  Vectors with nulls or without finite numbers meet the others as rows.
+    """
+    known = vectors.where("label IS NOT NULL AND vec_id IS NOT NULL").select(F.col("vec_id").cast("long").alias("id"), "label", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
+    plain = F.coalesce(F.forall("v", lambda x: x.isNotNull() & (F.abs(x) < 1e150)), F.lit(False))
+    tagged = known.withColumn("plain", plain)
+    v, odd = tagged.where("plain"), tagged.where("NOT plain")
+    tasks = v.groupBy("label").agg(F.ceil(F.count(F.lit(1)) / KNN_HELD).cast("int").alias("n"))
+    placed = v.join(tasks, "label")
+    held = placed.select("label", F.pmod(F.xxhash64("id"), F.col("n")).cast("int").alias("block"), F.lit(0).alias("past"), "id", "v")
+    past = placed.select("label", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("block"), F.lit(1).alias("past"), "id", "v")
+    rows = held.unionByName(past).select(F.concat_ws("|", F.col("block").cast("string"), F.col("label").cast("string")).alias("task"), "past", "id", "v")
+    near = rows.repartition("task").sortWithinPartitions("task", "past").mapInArrow(lambda frames: _near(frames, k), "dst long, src long, s double")
+    one = lambda x, dst: x.select(F.col("id").alias(dst), "label", F.col("v").alias(f"v_{dst}"))
+    apart = one(odd, "dst").join(one(tagged, "src"), "label").unionByName(one(v, "dst").join(one(odd, "src"), "label")).where("src <> dst").select("dst", "src", dot(F.col("v_dst"), F.col("v_src")).alias("s"))
+    pairs = near.unionByName(apart).withColumn("s", F.round("s", 9))
+    return pairs.withColumn("rk", F.row_number().over(Window.partitionBy("dst").orderBy(F.desc("s"), "src"))).where(F.col("rk") <= k).select("src", "dst")
+
+
+def _near(frames: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+    """Candidates (dst, src, s) of tasks whose held vectors come before those that stream past."""
+    task, ids, rows, best = None, [], [], None
+
+    def vectors(frame: pa.RecordBatch) -> np.ndarray:
+        flat = frame.column(3)
+        return flat.flatten().to_numpy(zero_copy_only=False).reshape(len(flat), -1)
+
+    for frame in frames:
+        tasks, pasts = (frame.column(i).to_numpy(zero_copy_only=False) for i in range(2))
+        cuts = np.flatnonzero(np.r_[True, (tasks[1:] != tasks[:-1]) | (pasts[1:] != pasts[:-1])])
+        for a, z in zip(cuts.tolist(), [*cuts[1:].tolist(), frame.num_rows]):
+            part = frame.slice(a, z - a)
+            if not pasts[a]:
+                if tasks[a] != task:
+                    task, ids, rows = tasks[a], [], []
+                ids.append(part.column(2).to_numpy(zero_copy_only=False))
+                rows.append(vectors(part))
+                best = None
+                continue
+            if best is None:
+                ids, rows = [np.concatenate(ids)], [np.concatenate(rows)]
+                best = np.full((len(ids[0]), k), -np.inf)
+                norms = np.linalg.norm(rows[0], axis=1)
+            for b in range(a, z, KNN_CHUNK):
+                some = frame.slice(b, min(KNN_CHUNK, z - b))
+                src, y = some.column(2).to_numpy(zero_copy_only=False), vectors(some)
+                s = rows[0] @ y.T
+                s[ids[0][:, None] == src[None, :]] = -np.inf
+                best = -np.partition(-np.concatenate([best, s if s.shape[1] <= k else -np.partition(-s, k - 1, axis=1)[:, :k]], axis=1), k - 1, axis=1)[:, :k]
+                slack = 2e-9 + 1e-12 * norms * np.linalg.norm(y, axis=1).max()  # what rounding and the order of a sum can move
+                i, j = np.nonzero((s >= (best.min(axis=1) - slack)[:, None]) & (s > -np.inf))
+                exact = np.zeros(len(i))
+                for d in range(y.shape[1]):
+                    exact += rows[0][i, d] * y[j, d]
+                order = np.lexsort((src[j], -exact, i))  # of equal products within a chunk only the first k ids can be among the nearest
+                i, j, exact = i[order], j[order], exact[order]
+                first = np.flatnonzero(np.r_[True, (i[1:] != i[:-1]) | (exact[1:] != exact[:-1])]) if len(i) else np.zeros(0, np.int64)
+                size = np.diff(first, append=len(i))
+                kept = np.arange(len(i)) - np.repeat(first, size) < k
+                yield pa.RecordBatch.from_arrays([pa.array(ids[0][i[kept]]), pa.array(src[j[kept]]), pa.array(exact[kept])], ["dst", "src", "s"])
