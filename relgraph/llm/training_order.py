@@ -44,6 +44,11 @@ PLACE_DOCS = 4096
 SHARD_BYTES, MANY_SHARDS = (16 << 20, 256 << 20), 1 << 16
 LONG_RUN = 1 << 15
 LONG_SPACE = re.compile(f"[{WHITE}]{{{LONG_RUN}}}")
+#: A pattern that looks ahead only at the end of a run of white space, and the same where every run before a word is one character long.
+LOOKING = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+PLAIN = LOOKING.replace(r"|\s+(?!\S)", "")
+RUN = re.compile(f"[{WHITE}]{{2}}")
+RUN_END = re.compile(f"(?<=[{WHITE}])(?=[{WHITE}][^{WHITE}])")
 ENCODED = "part int, first long, doc_id long, n_tokens long, n_sequences long"
 PLACED = "shard int, head binary, data binary"
 HEAD = (np.uint32, np.int64, np.uint8, np.uint32, np.uint32)
@@ -97,19 +102,25 @@ class Manifest:
 
 
 class Library:
-    """Ids by the tokenizer library, which this operator only needs ids from."""
+    """Ids by the tokenizer library, which this operator only needs ids from.
+
+    Without a lookahead its pattern engine need not go back; runs of white space are then cut here, before their last character, where a match ends anyway.
+    """
 
     def __init__(self, path: str, pattern: str):
         import tiktoken
 
         self.table = merge_table(path, pattern)
-        self.library = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=self.table.ranks, special_tokens={})
+        self.cuts_runs = pattern == LOOKING
+        self.library = tiktoken.Encoding("ranks", pat_str=PLAIN if self.cuts_runs else pattern, mergeable_ranks=self.table.ranks, special_tokens={})
 
     def encode(self, text: str | None) -> np.ndarray:
         if not text:
             return np.zeros(0, np.uint32)
         if len(text) >= LONG_RUN and (LONG_SPACE.search(text) or max(map(len, text.split()), default=0) >= LONG_RUN):
             return np.frombuffer(self.table.encode([text])[0], "<u4")  # the library's pattern engine gives up on runs of a million characters
+        if self.cuts_runs and RUN.search(text):
+            return np.concatenate([self.library.encode_to_numpy(x) for x in RUN_END.split(text)])
         return self.library.encode_to_numpy(text)
 
 

@@ -157,6 +157,19 @@ def test_training_order_round_trip(spark, tmp_path):
     assert empty.count() == 0
 
 
+def test_training_order_ids_without_lookahead():
+    """The pattern that the library gets has no lookahead, and the ids are those of the pattern as it is."""
+    import tiktoken
+
+    library = training_order.Library(RANKS, tokenizers.PATTERN)
+    assert "(?!" in tokenizers.PATTERN and "(?!" not in library.library._pat_str
+    whole = tiktoken.Encoding("whole", pat_str=tokenizers.PATTERN, mergeable_ranks=library.table.ranks, special_tokens={})
+    rng = random.Random(6)
+    parts = ["a", "foo", "'s", "12", "é", "漢字", "!", "--", "\n", "\t", "\r\n", "\xa0", "\x1c", "\x85", "\u2003", "\u3000", "x\u0301", *[" "] * 6]
+    texts = ["".join(rng.choice(parts) for _ in range(rng.randrange(14))) for _ in range(30_000)]
+    assert all(np.array_equal(library.encode(t), whole.encode_to_numpy(t)) for t in texts)
+
+
 def test_viterbi_is_the_best_path(spark):
     model = chat_format.fit(spark.read.parquet("/root/testdata/sf0.001/conversations.parquet"))
     rng = random.Random(4)
